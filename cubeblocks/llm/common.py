@@ -49,7 +49,7 @@ def bind(value: Column, body) -> Column:
 
 def words_of(text: Column) -> Column:
     """Words of a text as an array; empty for null."""
-    return F.filter(F.split(F.coalesce(text, F.lit("")), SEPARATOR_RUN), lambda w: w != "")
+    return F.array_remove(F.split(F.coalesce(text, F.lit("")), SEPARATOR_RUN), "")
 
 
 def n_words_of(text: Column) -> Column:

@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SEPARATOR_RUN, WORD_SEPARATORS, bind, documents, materialise
+from .common import SEPARATOR_RUN, WORD_SEPARATORS, documents, materialise
 
 #: Rule name -> cutoffs, from the mildest to the sharpest. A document is rejected when its value is above the cutoff.
 LADDERS: dict[str, tuple[float, ...]] = {
@@ -27,40 +27,46 @@ ERROR = 0.05
 SYMBOLS = "#*$%&|<>"
 
 
-def text_counts(text: Column) -> Column:
-    """Struct of n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_capitals (long) of a text; zeros for null."""
-    t = F.coalesce(text, F.lit(""))
-    lines = F.filter(F.split(t, "\n"), lambda x: F.translate(x, WORD_SEPARATORS, "") != "")
-    words = F.filter(F.split(t, SEPARATOR_RUN), lambda w: w != "")
+def with_counts(docs: DataFrame, text_col: str, keep: list[Column]) -> DataFrame:
+    """keep and the struct _c: n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_capitals (long); zeros for null text.
 
-    def covered(h: Column) -> Column:
-        """Words inside windows whose hash occurs again, from the windows' hashes in text order."""
-        tagged = F.sort_array(F.transform(h, lambda x, i: F.struct(x.alias("h"), i.alias("i"))))
-
-        def again(s: Column) -> Column:
-            same = lambda i, j: F.get(s, j)["h"] == F.get(s, i)["h"]
-            return F.filter(s, lambda x, i: F.coalesce(same(i, i - 1), F.lit(False)) | F.coalesce(same(i, i + 1), F.lit(False)))
-
-        at = bind(tagged, lambda s: F.flatten(F.transform(again(s), lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2))))
-        return F.when(F.size(F.array_distinct(h)) == F.size(h), F.lit(0)).otherwise(F.size(F.array_distinct(at)))
-
-    def repeats(w: Column) -> Column:
-        windows = F.transform(F.sequence(F.lit(0), F.size(w) - 3), lambda i: F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2)))
-        return F.when(F.size(w) < 4, F.lit(0)).otherwise(bind(windows, covered))
-
-    def gathered(x: Column) -> Column:
-        w, ln = x["w"], x["l"]
-        return F.struct(
-            F.size(w).cast("long").alias("n_words"),
-            F.length(F.translate(t, WORD_SEPARATORS, "")).cast("long").alias("word_chars"),
-            (F.length(t) - F.length(F.translate(t, SYMBOLS, ""))).cast("long").alias("n_symbols"),
-            (F.size(ln) - F.size(F.array_distinct(ln))).cast("long").alias("n_dup_lines"),
-            repeats(w).cast("long").alias("n_repeat_words"),
-            F.size(ln).cast("long").alias("n_lines"),
-            (F.length(t) - F.length(F.translate(t, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", ""))).cast("long").alias("n_capitals"),
-        )
-
-    return bind(F.struct(words.alias("w"), lines.alias("l")), gathered)
+    The steps are projections of their own, so that each array is made once and sorted as primitive values. A three-word window is a
+    64-bit hash. To find the windows that occur again, hashes and positions are packed into one long (the position in as many low bits
+    as the text needs), sorted, and neighbours with equal upper bits compared by their full hashes.
+    """
+    t = F.col("_t")
+    names = [f"_keep{i}" for i in range(len(keep))]
+    x = docs.select(*[k.alias(n) for k, n in zip(keep, names, strict=True)], F.coalesce(F.col(text_col), F.lit("")).alias("_t"))
+    x = x.select(*names, t, F.array_remove(F.split(t, SEPARATOR_RUN), "").alias("_w"), F.filter(F.split(t, "\n"), lambda x: F.translate(x, WORD_SEPARATORS, "") != "").alias("_l"))
+    plain = [
+        F.size("_w").cast("long").alias("n_words"),
+        F.length(F.translate(t, WORD_SEPARATORS, "")).cast("long").alias("word_chars"),
+        (F.length(t) - F.length(F.translate(t, SYMBOLS, ""))).cast("long").alias("n_symbols"),
+        (F.size("_l") - F.size(F.array_distinct("_l"))).cast("long").alias("n_dup_lines"),
+        F.size("_l").cast("long").alias("n_lines"),
+        (F.length(t) - F.length(F.translate(t, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", ""))).cast("long").alias("n_capitals"),
+    ]
+    w = F.col("_w")
+    windows = F.when(F.size(w) < 4, F.array().cast("array<bigint>")).otherwise(F.slice(F.transform(w, lambda x, i: F.xxhash64(x, F.get(w, i + 1), F.get(w, i + 2))), F.lit(1), F.size(w) - 2))
+    x = x.select(*names, F.struct(*plain).alias("_p"), windows.alias("_h"))
+    left = lambda v: F.call_function("shiftleft", v, F.col("_bits"))
+    right = lambda v: F.call_function("shiftright", v, F.col("_bits"))
+    bits = F.length(F.bin(F.size("_h")))
+    low = left(F.lit(1).cast("long")) - 1
+    x = x.select(*names, "_p", "_h", bits.alias("_bits"), (F.size(F.array_distinct("_h")) < F.size("_h")).alias("_again"))
+    packed = F.transform("_h", lambda v, i: left(right(v)).bitwiseOR(i.cast("long")))
+    x = x.select(*names, "_p", "_h", "_bits", F.when(F.col("_again"), F.sort_array(packed)).otherwise(F.array().cast("array<bigint>")).alias("_s"))
+    s, h = F.col("_s"), F.col("_h")
+
+    def meets(v: Column, other: Column) -> Column:
+        at = lambda y: F.get(h, y.bitwiseAND(low).cast("int"))
+        return F.coalesce((right(v) == right(other)) & (at(v) == at(other)), F.lit(False))
+
+    again = F.filter(s, lambda v, i: meets(v, F.get(s, i - 1)) | meets(v, F.get(s, i + 1)))
+    x = x.select(*names, "_p", F.transform(again, lambda v: v.bitwiseAND(low)).alias("_at"), F.size(s).alias("_n"))
+    covered = F.when(F.col("_n") == 0, F.lit(0)).otherwise(F.size(F.array_distinct(F.flatten(F.transform("_at", lambda v: F.array(v, v + 1, v + 2))))))
+    counts = F.struct(*[F.col("_p")[n].alias(n) for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines")], covered.cast("long").alias("n_repeat_words"), *[F.col("_p")[n].alias(n) for n in ("n_lines", "n_capitals")])
+    return x.select(*names, counts.alias("_c"))
 
 
 def rule_values(c: Column) -> dict[str, Column]:
@@ -130,7 +136,8 @@ def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
     carried = [n for n in docs.columns if keep_text or n != text_col]
     c = F.col("_c")
     # the counts are the costly part: made once, in one pass over the texts
-    counted = materialise(docs.select(*[F.col(f"`{n}`") for n in carried], F.coalesce(F.col(stratum_col), F.lit("\u0000null")).alias("_stratum"), text_counts(F.col(text_col)).alias("_c")), "quality-counts")
+    kept = [F.col(f"`{n}`") for n in carried] + [F.coalesce(F.col(stratum_col), F.lit("\u0000null"))]
+    counted = materialise(with_counts(docs, text_col, kept).toDF(*carried, "_stratum", "_c"), "quality-counts")
     values = rule_values(c)
     scored = counted.select(F.col(id_col).alias("_id"), "_stratum", base_failed(c).alias("_failed"), F.array(*values.values()).alias("_v"))
     # strata are languages, but their number isn't proven, so no broadcast hint
