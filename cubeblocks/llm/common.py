@@ -42,6 +42,16 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def shielded(docs: DataFrame) -> tuple[DataFrame, dict[str, Column], list[Column]]:
+    """docs under internal column names, its columns by their own names, and the list that restores names and order. Operators that pass
+    columns through work on the internal names, so no name in the input can clash with theirs."""
+    inner = docs.toDF(*[f"__in{i}" for i in range(len(docs.columns))])
+    by_name: dict[str, Column] = {}
+    for i, n in enumerate(docs.columns):
+        by_name.setdefault(n, F.col(f"__in{i}"))
+    return inner, by_name, [F.col(f"__in{i}").alias(n) for i, n in enumerate(docs.columns)]
+
+
 def bind(value: Column, body) -> Column:
     """body(value) with value computed once, even where body uses it inside other lambdas."""
     return F.transform(F.array(value), body)[0]

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_SEPARATORS, documents
+from .common import WORD_SEPARATORS, documents, shielded
 
 RATIO = 0.1
 MIN_PAGES = 3
@@ -45,25 +45,27 @@ def _lines(pages: DataFrame) -> DataFrame:
     return pages.select(*rest, F.explode(bare).alias("_line")).select(*rest, _mark(F.col("_line")).alias("_mark"))
 
 
-def drop_boilerplate(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host: Column | None = None, ratio: float = RATIO, min_pages: int = MIN_PAGES, report: bool = False) -> DataFrame:
+def drop_boilerplate(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host=None, ratio: float = RATIO, min_pages: int = MIN_PAGES, report: bool = False) -> DataFrame:
     """docs with the boilerplate lines of each host taken out of the text; with report, also _n_lines and _n_dropped.
 
+    host: a function from docs' columns (by name) to the host's column; by default the column source.
     A null text stays null, a text of which nothing is left becomes empty; pages without host form a host of their own; every
     row counts as a page, repeated rows too; other columns pass through whatever their names.
     """
-    host = F.coalesce(host if host is not None else F.col("source"), F.lit(_NO_HOST))
-    pages = docs.select(F.col(id_col).alias("_id"), host.alias("_host"), F.col(text_col).alias("_text"))
+    names = docs.columns
+    docs, own, restored = shielded(docs)
+    text, key = own[text_col], own[id_col]
+    host = F.coalesce(host(own) if host is not None else own["source"], F.lit(_NO_HOST))
+    pages = docs.select(key.alias("_id"), host.alias("_host"), text.alias("_text"))
     bad = boilerplate(pages.select("_host", "_text"), ratio, min_pages)
     hits = _lines(pages).join(bad, (F.col("_host") == F.col("_bhost")) & (F.col("_mark") == F.col("_bmark")), "left_semi")
     per_page = hits.groupBy(F.col("_id").alias("_hid"), F.col("_host").alias("_hhost")).agg(F.collect_set("_mark").alias("_drop"))
-    joined = docs.withColumn("_host", host).join(per_page, F.col(id_col).eqNullSafe(F.col("_hid")) & (F.col("_host") == F.col("_hhost")), "left")
-    text = F.col(text_col)
+    joined = docs.withColumn("_host", host).join(per_page, key.eqNullSafe(F.col("_hid")) & (F.col("_host") == F.col("_hhost")), "left")
     kept = F.filter(F.split(text, "\n"), lambda x: ~F.array_contains(F.col("_drop"), _mark(_bare(x))))
     clean = F.when(F.col("_drop").isNull(), text).otherwise(F.array_join(kept, "\n"))
-    out = [clean.alias(n) if n == text_col else F.col(f"`{n}`") for n in docs.columns]
+    out = [clean.alias(n) if n == text_col else c for n, c in zip(names, restored, strict=True)]
     if report:
-        n = lambda t: F.coalesce(F.size(F.split(t, "\n")), F.lit(0)).cast("long")
-        before = F.when(text.isNull(), F.lit(0).cast("long")).otherwise(n(text))
+        before = F.when(text.isNull(), F.lit(0)).otherwise(F.size(F.split(text, "\n"))).cast("long")
         after = F.when(F.col("_drop").isNull(), before).otherwise(F.size(kept).cast("long"))
         out += [before.alias("_n_lines"), (before - after).alias("_n_dropped")]
     return joined.select(*out)

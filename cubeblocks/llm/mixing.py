@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import documents, materialise, n_words_of
+from .common import documents, materialise, n_words_of, shielded
 
 WEIGHTS = (1, 2, 3)
 MAX_EPOCHS = 3
@@ -54,20 +54,21 @@ def mix(docs: DataFrame, labels: DataFrame | None = None, *, id_col: str = "doc_
     Null text has size 0 and is never taken; null is a source of its own; labels: doc_id, quality (several labels of an id: the
     best counts); repeated rows are documents of their own; other columns pass through whatever their names.
     """
-    base = docs.withColumn("_size", n_words_of(F.col(text_col)))
+    docs, own, restored = shielded(docs)
+    text, key_of, src = own[text_col], own[id_col], own[source_col]
+    base = docs.withColumn("_size", n_words_of(text))
     q = F.lit(QUALITY[2])
     if labels is not None:
         marks = labels.where(F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").alias("_lid")).agg(F.max("quality").alias("_q"))
         q = F.when(F.col("_q") >= 1, QUALITY[0]).when(F.col("_q") < 1, QUALITY[1]).otherwise(QUALITY[2])
-        base = base.join(marks, F.col(id_col) == F.col("_lid"), "left")
-    u = uniform(F.col(id_col))
+        base = base.join(marks, key_of == F.col("_lid"), "left")
+    u = uniform(key_of)
     # u rises with the key only within a weight, so slices are cut by the key itself, at the same quantiles of the exponential law
     key = -F.log(u) / q
     slice_ = F.floor((F.lit(1.0) - F.exp(-key)) * SLICES).cast("int")
-    tie = F.xxhash64(F.col(text_col))
+    tie = F.xxhash64(text)
     keyed = base.withColumn("_key", key).withColumn("_slice", slice_).withColumn("_tie", tie)
     keyed = keyed.drop("_lid", "_q")
-    src = F.col(source_col)
     slices = keyed.groupBy(src.alias("_src"), F.col("_slice").alias("_sl")).agg(F.sum("_size").alias("_ssize"))
     slices = materialise(slices, "mix-slices")
     goal = targets(slices.groupBy("_src").agg(F.sum("_ssize").alias("source_size")))
@@ -75,14 +76,14 @@ def mix(docs: DataFrame, labels: DataFrame | None = None, *, id_col: str = "doc_
     started = slices.withColumn("_start", F.coalesce(F.sum("_ssize").over(run), F.lit(0).cast("long"))).withColumnRenamed("_src", "_src2")
     plan = started.join(goal, F.col("_src2").eqNullSafe(F.col("_src"))).select(F.col("_src2"), "_sl", "_start", "source_size", "target")
     placed = keyed.join(plan, src.eqNullSafe(F.col("_src2")) & (F.col("_slice") == F.col("_sl")))
-    within = W.partitionBy(source_col, "_slice").orderBy("_key", F.col(id_col), "_tie", "_size").rowsBetween(W.unboundedPreceding, -1)
+    within = W.partitionBy(src, "_slice").orderBy("_key", key_of, "_tie", "_size").rowsBetween(W.unboundedPreceding, -1)
     placed = placed.withColumn("_before", F.col("_start") + F.coalesce(F.sum("_size").over(within), F.lit(0).cast("long")))
     epochs = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     rest = F.col("target") - epochs * F.col("source_size")
     # once more, if the target's end lies beyond the document's middle
     extra = F.when((F.col("_before") + F.col("_size") / 2) < rest, 1).otherwise(0)
     taken = F.col("_size") * (epochs + extra)
-    return placed.select(*[F.col(f"`{n}`") for n in docs.columns], F.struct(F.col("_size").alias("size"), "source_size", "target", taken.cast("long").alias("taken")).alias("_mix"))
+    return placed.select(*restored, F.struct(F.col("_size").alias("size"), "source_size", "target", taken.cast("long").alias("taken")).alias("_mix"))
 
 
 def mixed(docs: DataFrame, labels: DataFrame | None = None, **names) -> DataFrame:

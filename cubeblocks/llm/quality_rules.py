@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SEPARATOR_RUN, WORD_SEPARATORS, documents, materialise
+from .common import SEPARATOR_RUN, WORD_SEPARATORS, documents, materialise, shielded
 
 #: Rule name -> cutoffs, from the mildest to the sharpest. A document is rejected when its value is above the cutoff.
 LADDERS: dict[str, tuple[float, ...]] = {
@@ -27,7 +27,7 @@ ERROR = 0.05
 SYMBOLS = "#*$%&|<>"
 
 
-def with_counts(docs: DataFrame, text_col: str, keep: list[Column]) -> DataFrame:
+def with_counts(docs: DataFrame, text: Column, keep: list[Column]) -> DataFrame:
     """keep and the struct _c: n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_capitals (long); zeros for null text.
 
     The steps are projections of their own, so that each array is made once and sorted as primitive values. A three-word window is a
@@ -36,7 +36,7 @@ def with_counts(docs: DataFrame, text_col: str, keep: list[Column]) -> DataFrame
     """
     t = F.col("_t")
     names = [f"_keep{i}" for i in range(len(keep))]
-    x = docs.select(*[k.alias(n) for k, n in zip(keep, names, strict=True)], F.coalesce(F.col(text_col), F.lit("")).alias("_t"))
+    x = docs.select(*[k.alias(n) for k, n in zip(keep, names, strict=True)], F.coalesce(text, F.lit("")).alias("_t"))
     x = x.select(*names, t, F.array_remove(F.split(t, SEPARATOR_RUN), "").alias("_w"), F.filter(F.split(t, "\n"), lambda x: F.translate(x, WORD_SEPARATORS, "") != "").alias("_l"))
     plain = [
         F.size("_w").cast("long").alias("n_words"),
@@ -133,13 +133,15 @@ def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
     Null text counts as empty and fails the base rules; a null stratum is a stratum of its own ("\\u0000null"); repeated rows are
     judged alike; other columns pass through whatever their names.
     """
-    carried = [n for n in docs.columns if keep_text or n != text_col]
-    c = F.col("_c")
+    c, names = F.col("_c"), docs.columns
+    docs, own, restored = shielded(docs)
+    kept = [i for i, n in enumerate(names) if keep_text or n != text_col]
     # the counts are the costly part: made once, in one pass over the texts
-    kept = [F.col(f"`{n}`") for n in carried] + [F.coalesce(F.col(stratum_col), F.lit("\u0000null"))]
-    counted = materialise(with_counts(docs, text_col, kept).toDF(*carried, "_stratum", "_c"), "quality-counts")
+    keys = F.struct(own[id_col].alias("id"), F.coalesce(own[stratum_col], F.lit("\u0000null")).alias("stratum"))
+    counted = with_counts(docs, own[text_col], [keys, *[F.col(f"__in{i}") for i in kept]]).toDF("_own", *[f"__in{i}" for i in kept], "_c")
+    counted = materialise(counted.withColumn("_stratum", F.col("_own.stratum")), "quality-counts")
     values = rule_values(c)
-    scored = counted.select(F.col(id_col).alias("_id"), "_stratum", base_failed(c).alias("_failed"), F.array(*values.values()).alias("_v"))
+    scored = counted.select(F.col("_own.id").alias("_id"), "_stratum", base_failed(c).alias("_failed"), F.array(*values.values()).alias("_v"))
     # strata are languages, but their number isn't proven, so no broadcast hint
     cut = materialise(certified_cutoffs(scored, labels, risk, error), "quality-cutoffs").withColumnRenamed("_stratum", "_cut_stratum")
     over = F.lit(False)
@@ -147,7 +149,7 @@ def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
         over = over | F.coalesce(value > F.element_at(F.col("_cutoffs"), rule), F.lit(False))
     joined = counted.join(cut, F.col("_stratum") == F.col("_cut_stratum"), "left")
     verdict = F.struct(*[c[n].alias(n) for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")], base_failed(c).alias("base_failed"), (~base_failed(c) & ~over).alias("kept"))
-    return joined.select(*[F.col(f"`{n}`") for n in carried], verdict.alias("_quality"))
+    return joined.select(*[restored[i] for i in kept], verdict.alias("_quality"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
