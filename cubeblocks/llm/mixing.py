@@ -56,7 +56,8 @@ def mix(docs: DataFrame, labels: DataFrame | None = None, *, id_col: str = "doc_
     """
     docs, own, restored = shielded(docs)
     text, key_of, src = own[text_col], own[id_col], own[source_col]
-    base = docs.withColumn("_size", n_words_of(text))
+    # what depends on the text is made before any join, so that a caller who needs no texts moves none
+    base = docs.withColumn("_size", n_words_of(text)).withColumn("_tie", F.xxhash64(text))
     q = F.lit(QUALITY[2])
     if labels is not None:
         marks = labels.where(F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").alias("_lid")).agg(F.max("quality").alias("_q"))
@@ -66,8 +67,7 @@ def mix(docs: DataFrame, labels: DataFrame | None = None, *, id_col: str = "doc_
     # u rises with the key only within a weight, so slices are cut by the key itself, at the same quantiles of the exponential law
     key = -F.log(u) / q
     slice_ = F.floor((F.lit(1.0) - F.exp(-key)) * SLICES).cast("int")
-    tie = F.xxhash64(text)
-    keyed = base.withColumn("_key", key).withColumn("_slice", slice_).withColumn("_tie", tie)
+    keyed = base.withColumn("_key", key).withColumn("_slice", slice_)
     keyed = keyed.drop("_lid", "_q")
     slices = keyed.groupBy(src.alias("_src"), F.col("_slice").alias("_sl")).agg(F.sum("_size").alias("_ssize"))
     slices = materialise(slices, "mix-slices")
