@@ -18,14 +18,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import documents, hash_words, materialise, mix64, shielded, text_chunks
+from .common import documents, hash_words, materialise, mix64, release, shielded, text_chunks
 from .components import connected
 
 WORDS = 5
 PERCENT = 80
 #: Cells of the count sketch (2^SKETCH_BITS, 4 MB of ranks on each worker) and of the filter in front of text reads.
 SKETCH_BITS = 22
-FILTER_BITS = 26
+FILTER_BITS = 28
 _CHUNK = 1 << 16
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
@@ -139,22 +139,23 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The pairs (a, b) of ids whose sets reach the similarity. Sets are made anew from the texts of the ids in question only."""
     spark = pairs.sparkSession
     pairs = materialise(pairs, "join-pairs")
-    ids = pairs.select(F.col("a").alias("want")).union(pairs.select(F.col("b").alias("want"))).distinct()
-    cells = 1 << FILTER_BITS
-    byte = F.shiftright(F.pmod(F.xxhash64("want"), F.lit(cells)), 3).cast("int")
-    bit = F.pmod(F.pmod(F.xxhash64("want"), F.lit(cells)), F.lit(8)).cast("int")
-    held = ids.select(byte.alias("at"), bit.alias("bit")).groupBy("at").agg(F.bit_or(F.call_function("shiftleft", F.lit(1), F.col("bit"))).alias("bits")).toArrow()  # at most cells / 8 rows
+    n = pairs.count()
+    bits = min(FILTER_BITS, max(16, (32 * n).bit_length()))
+    cells = 1 << bits
+    cell = F.pmod(F.xxhash64("want"), F.lit(cells))
+    ids = pairs.select(F.col("a").alias("want")).union(pairs.select(F.col("b").alias("want")))
+    held = ids.select(F.shiftright(cell, 3).cast("int").alias("at"), F.call_function("shiftleft", F.lit(1), F.pmod(cell, F.lit(8)).cast("int")).alias("bit")).groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()  # at most cells / 8 rows
     table = np.zeros(cells // 8, np.uint8)
     table[held.column("at").to_numpy()] = held.column("bits").to_numpy().astype(np.uint8)
-    shared = spark.sparkContext.broadcast(table)  # cells / 8 bytes
+    shared = spark.sparkContext.broadcast(table)  # cells / 8 bytes, 32 MB at most
 
     @F.pandas_udf("boolean")
     def maybe(cell):
         x = cell.to_numpy()
         return cell.__class__((shared.value[x >> 3] >> (x & 7)) & 1 == 1)
 
-    few = texts.where(maybe(F.pmod(F.xxhash64("id"), F.lit(cells))))
-    wanted = few.join(ids, few["id"] == ids["want"], "left_semi")
+    # a text too many makes a set that no pair asks for
+    wanted = texts.where(maybe(F.pmod(F.xxhash64("id"), F.lit(cells))))
 
     def sets(batches):
         for batch in batches:
@@ -162,7 +163,7 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             for i, s in shingle_sets(batch.column(1)):
                 yield pa.RecordBatch.from_arrays([pa.array([col[i]], pa.int64()), pa.array([s.astype("<u8").tobytes()], pa.binary())], names=["id", "held"])
 
-    made = materialise(wanted.mapInArrow(sets, "id long, held binary").dropDuplicates(["id"]), "join-sets")
+    made = materialise(wanted.mapInArrow(sets, "id long, held binary"), "join-sets")
 
     def check(batches):
         for batch in batches:
@@ -174,8 +175,26 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     left, right = made.select(F.col("id").alias("a"), F.col("held").alias("ha")), made.select(F.col("id").alias("b"), F.col("held").alias("hb"))
-    joined = pairs.join(left, "a").join(right, "b").select("a", "b", "ha", "hb")
-    return joined.mapInArrow(check, "a long, b long")
+    # a is the star of many pairs, b of few: the sets of all meet their pairs first, then the few stars' sets come to those
+    stars = left.join(pairs.select(F.col("a").alias("_a")).distinct().hint("merge"), F.col("a") == F.col("_a"), "left_semi")
+    joined = pairs.hint("merge").join(right, "b").hint("merge").join(stars, "a").select("a", "b", "ha", "hb")
+    found = materialise(joined.mapInArrow(check, "a long, b long").distinct(), "join-links")
+    shared.unpersist()
+    release(spark, pairs, made)
+    return found
+
+
+def _shared_least(m, n):
+    """Shingles that two sets of m and n must share at least among the first n - ceil(t max) + 1 (m - ceil(t max) + 1) of each: where one of
+    them ends first, that set has ceil(t max) - 1 shingles left, while the overlap must be t / (1 + t) (m + n)."""
+    overlap = F.ceil(PERCENT * (m + n) / (100 + PERCENT) - 1e-9)
+    return F.greatest(F.lit(1), overlap - F.ceil(PERCENT * F.greatest(m, n) / 100 - 1e-9) + 1)
+
+
+def _within(n: str, room: str):
+    """A shingle at a place that leaves `room` shingles of its set, itself included, can be among the shared ones counted by _shared_least with
+    a set of size n only then."""
+    return PERCENT * F.col(n) <= 100 * F.col(room)
 
 
 def _fits(m, n):
@@ -193,32 +212,36 @@ def join_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     group = W.partitionBy("p1", "p2", "n")
     members = materialise(classes.select("rep", "n", F.min("rep").over(group).alias("gid"), F.count(F.lit(1)).over(group).alias("size")), "join-members")
     leaders = members.where("rep = gid").select(F.col("gid").alias("lead"))
-    posted = sig.select("id", "n", "prefix").join(leaders, F.col("id") == F.col("lead"), "left_semi").select(F.col("id").alias("gid"), "n", F.explode("prefix").alias("token"))
+    posted = sig.select("id", "n", "prefix").join(leaders.hint("merge"), F.col("id") == F.col("lead"), "left_semi").select(F.col("id").alias("gid"), "n", F.posexplode("prefix").alias("at", "token"))
     token = W.partitionBy("token")
-    shared_by = posted.select("token", "gid", "n", F.count(F.lit(1)).over(token).alias("times"), F.min(F.struct("gid", "n")).over(token).alias("star")).where("times > 1")
-    postings = materialise(shared_by.select("token", "gid", "n", F.col("star.gid").alias("star"), F.col("star.n").alias("star_n")), "join-postings")
+    shared_by = posted.select("token", "gid", "n", (F.col("n") - F.col("at")).alias("room"), F.count(F.lit(1)).over(token).alias("times"), F.min(F.struct("gid", "n")).over(token).alias("star")).where("times > 1")
+    postings = materialise(shared_by.select("token", "gid", "n", "room", F.col("star.gid").alias("star"), F.col("star.n").alias("star_n")), "join-postings")
+    release(spark)
 
-    # round 1: stars
-    ties = postings.where((F.col("gid") != F.col("star")) & _fits(F.col("n"), F.col("star_n"))).select(F.col("star").alias("a"), F.col("gid").alias("b")).distinct()
+    # round 1: each group to the star with which it shares most shingles, members to their group's first
+    counted = postings.where((F.col("gid") != F.col("star")) & _fits(F.col("n"), F.col("star_n"))).groupBy("gid", "star", "n", "star_n").agg(F.count(F.lit(1)).alias("shared"))
+    ties = counted.where(F.col("shared") >= _shared_least(F.col("n"), F.col("star_n"))).groupBy(F.col("gid").alias("b")).agg(F.min(F.struct(-F.col("shared"), "star"))["star"].alias("a")).select("a", "b")
     inner = members.where("rep <> gid").select(F.col("gid").alias("a"), F.col("rep").alias("b"))
-    links = materialise(verified(ties.union(inner), texts), "join-links")
+    links = verified(ties.union(inner), texts)
     comp = connected(links)
     placed = materialise(members.join(comp, F.col("rep") == F.col("id"), "left").select("rep", "n", "gid", "size", F.coalesce("comp", "rep").alias("comp")), "join-placed")
 
     # round 2: what shares a token across components, members expanded
-    by_token = postings.select("token", F.col("gid").alias("_g")).join(placed, F.col("_g") == F.col("gid")).select("token", "rep", "n", "comp")
-    by_group = placed.where("size > 1").select(F.xxhash64("gid", F.lit("group")).alias("token"), "rep", "n", "comp")
+    by_token = postings.select("token", F.col("gid").alias("_g"), "room").join(placed, F.col("_g") == F.col("gid")).select("token", "rep", placed["n"], "comp", "room", F.lit(1).alias("weight"))
+    by_group = placed.where("size > 1").select(F.xxhash64("gid", F.lit("group")).alias("token"), "rep", "n", "comp", F.col("n").alias("room"), F.col("n").alias("weight"))
     spots = by_token.union(by_group)
-    parts = spots.groupBy("token", "comp").agg(F.min("n").alias("least"), F.max("n").alias("most"))
+    parts = spots.groupBy("token", "comp").agg(F.min("n").alias("least"), F.max("room").alias("room"))
     open_ = materialise(parts.withColumn("parts", F.count(F.lit(1)).over(W.partitionBy("token"))).where("parts > 1").drop("parts"), "join-open")
-    other = open_.select(F.col("token").alias("token2"), F.col("comp").alias("comp2"), F.col("least").alias("least2"), F.col("most").alias("most2"))
-    near = (100 * F.col("most") >= PERCENT * F.col("least2")) & (100 * F.col("most2") >= PERCENT * F.col("least"))
+    other = open_.select(F.col("token").alias("token2"), F.col("comp").alias("comp2"), F.col("least").alias("least2"), F.col("room").alias("room2"))
+    near = _within("least2", "room") & _within("least", "room2")
     across = open_.join(other, (F.col("token") == F.col("token2")) & (F.col("comp") < F.col("comp2")) & near).select(F.col("token").alias("t"), F.col("comp").alias("c1"), F.col("comp2").alias("c2"))
     open_spots = materialise(spots.join(open_.select(F.col("token").alias("t"), F.col("comp").alias("c")), (F.col("token") == F.col("t")) & (F.col("comp") == F.col("c")), "left_semi"), "join-spots")
-    one = open_spots.select(F.col("token").alias("t1"), F.col("comp").alias("k1"), F.col("rep").alias("a"), F.col("n").alias("na"))
-    two = open_spots.select(F.col("token").alias("t2"), F.col("comp").alias("k2"), F.col("rep").alias("b"), F.col("n").alias("nb"))
-    rest = across.join(one, (F.col("t") == F.col("t1")) & (F.col("c1") == F.col("k1"))).join(two, (F.col("t") == F.col("t2")) & (F.col("c2") == F.col("k2")) & _fits(F.col("na"), F.col("nb")))
-    more = verified(rest.select("a", "b").distinct(), texts)
+    one = open_spots.select(F.col("token").alias("t1"), F.col("comp").alias("k1"), F.col("rep").alias("a"), F.col("n").alias("na"), F.col("room").alias("room_a"), "weight")
+    two = open_spots.select(F.col("token").alias("t2"), F.col("comp").alias("k2"), F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("room").alias("room_b"))
+    rest = across.join(one, (F.col("t") == F.col("t1")) & (F.col("c1") == F.col("k1"))).join(two, (F.col("t") == F.col("t2")) & (F.col("c2") == F.col("k2")) & _within("nb", "room_a") & _within("na", "room_b"))
+    # pairs of one group share all their prefix: their pseudo-shingle stands for as many as are needed
+    met = rest.groupBy("a", "b", "na", "nb").agg(F.sum("weight").alias("shared")).where(F.col("shared") >= _shared_least(F.col("na"), F.col("nb")))
+    more = verified(met.select("a", "b"), texts)
     final = connected(links.union(more))
     done = placed.select("rep").join(final, F.col("rep") == F.col("id"), "left").select(F.col("rep").alias("_rep"), F.coalesce("comp", "rep").alias("comp"))
     return sig, classes.join(done, F.col("rep") == F.col("_rep")).select("f1", "f2", "n", "rep", "comp")
