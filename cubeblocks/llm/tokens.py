@@ -7,14 +7,15 @@ string of a special token go to the library whole. A worker keeps the ids of the
 
 from __future__ import annotations
 
+import itertools
 import os
 import re
 
 import numpy as np
 
 #: Worker memory for known pieces; beyond it the table starts anew.
-KNOWN_PIECES = 300_000
-KNOWN_CHARS = 8_000_000
+KNOWN_PIECES = 800_000
+KNOWN_CHARS = 24_000_000
 
 _PIECE = re.compile("[ \t\n\x0b\x0c\r]*[^ \t\n\x0b\x0c\r]+|[ \t\n\x0b\x0c\r]+")
 _WORD = re.compile("[^ \t\n\x0b\x0c\r]+")
@@ -57,18 +58,22 @@ class PieceEncoder:
 
     def _learn(self, pieces: list[str]) -> None:
         encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-        for i in range(0, len(pieces), 4096):
-            for piece, e in zip(pieces[i : i + 4096], encode(pieces[i : i + 4096], add_special_tokens=False), strict=True):
-                ids, at = e.ids, len(self.known)
-                while self.used + len(ids) > len(self.flat):
-                    self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-                if at >= len(self.begin):
-                    self.begin, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.count))
-                self.flat[self.used : self.used + len(ids)] = ids
-                self.begin[at], self.count[at] = self.used, len(ids)
-                self.used += len(ids)
-                self.chars += len(piece)
-                self.known[piece] = at
+        for i in range(0, len(pieces), 8192):
+            part = pieces[i : i + 8192]
+            lists = [e.ids for e in encode(part, add_special_tokens=False)]
+            sizes = np.fromiter(map(len, lists), np.int64, len(lists))
+            ids = np.fromiter(itertools.chain.from_iterable(lists), np.uint32, int(sizes.sum()))
+            at = len(self.known)
+            while self.used + len(ids) > len(self.flat):
+                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+            while at + len(part) > len(self.begin):
+                self.begin, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.count))
+            self.flat[self.used : self.used + len(ids)] = ids
+            self.begin[at : at + len(part)] = self.used + np.cumsum(sizes) - sizes
+            self.count[at : at + len(part)] = sizes
+            self.used += len(ids)
+            self.chars += sum(map(len, part))
+            self.known.update(zip(part, range(at, at + len(part)), strict=True))
 
     def pieces(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Piece numbers of all texts in a row, and n+1 offsets of the texts in them."""
