@@ -27,9 +27,11 @@ def shipped_rows(df: DataFrame, graph: MeasureGraph, key: BlockKey, cf: int) ->
 
 def exchanges(df: DataFrame) -> dict[str, int]:
     """Shuffles of the executed plan: real ones and reused ones."""
-    df.write.format("noop").mode("overwrite").save()
-    plan = df._jdf.queryExecution().executedPlan().toString()
-    return {"real": len(re.findall(r"(?<!Reused)(?<!Broadcast)Exchange (?:hash|range|single|round)", plan, re.I)), "reused": plan.count("ReusedExchange"), "cartesian": plan.count("CartesianProduct")}
+    query = df._jdf.queryExecution()
+    query.toRdd().count()
+    plan = query.executedPlan().toString().split("== Initial Plan ==")[0]
+    nodes = [re.sub(r"^[\s:|+*-]*(\(\d+\) )?", "", line) for line in plan.splitlines()]
+    return {"real": sum(x.startswith("Exchange ") for x in nodes), "reused": sum(x.startswith("ReusedExchange") for x in nodes), "cartesian": sum("CartesianProduct" in x for x in nodes)}
 
 
 def timed(df: DataFrame) -> float:
