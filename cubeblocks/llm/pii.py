@@ -19,7 +19,7 @@ KEY = "surrogates-1"
 
 #: The detectors, tried in this order at each place of a text.
 DETECTORS: dict[str, str] = {
-    "email": r"[A-Za-z0-9._%+-]*[A-Za-z0-9_%+-]@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
+    "email": r"[\p{L}0-9._%+-]*[\p{L}0-9_%+-]@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
     "secret": r"(?<![0-9A-Za-z])(?:AKIA[0-9A-Z]{16}|(?:[0-9a-f]{32,64}|[0-9A-F]{32,64}))(?![0-9A-Za-z])",
     "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])",
     "phone": r"(?<![0-9A-Za-z+])(?:\+[0-9]{1,3}[ .-]?)?\([0-9]{2,4}\)[ .-]?[0-9]{3,4}[ .-]?[0-9]{3,4}(?![0-9])|(?<![0-9A-Za-z+])\+[0-9]{1,3}(?:[ .-][0-9]{2,4}){2,4}(?![0-9])|(?<![0-9A-Za-z.-])[0-9]{3}[.-][0-9]{3}[.-][0-9]{4}(?![0-9])",
@@ -83,7 +83,7 @@ def _letters(text: Column, stream: Column) -> Column:
 
     def one(c: Column, i: Column) -> Column:
         b = _nibble(stream, i)
-        return F.when(c.rlike("[a-z]"), F.substring(F.lit("abcdefghijklmnopqrstuvwxyz"), b % 26 + 1, F.lit(1))).when(c.rlike("[A-Z]"), F.substring(F.lit("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), b % 26 + 1, F.lit(1))).when(c.rlike("[0-9]"), (b % 10).cast("string")).otherwise(c)
+        return F.when(c.rlike(r"\p{Ll}"), F.substring(F.lit("abcdefghijklmnopqrstuvwxyz"), b % 26 + 1, F.lit(1))).when(c.rlike(r"\p{Lu}"), F.substring(F.lit("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), b % 26 + 1, F.lit(1))).when(c.rlike("[0-9]"), (b % 10).cast("string")).otherwise(c)
 
     return F.array_join(F.transform(_chars(text), one), "")
 
