@@ -29,6 +29,11 @@ def top_regions(measure: DataFrame, k: int, per: list[str] | None = None, value:
     return measure.withColumn("_rank", F.row_number().over(W.partitionBy(*per).orderBy(*order))).where(F.col("_rank") <= k).drop("_rank")
 
 
+def full_windows(measure: DataFrame, ordinal: str, lo: int, hi: int, first: int, last: int) -> DataFrame:
+    """Only the regions whose whole range [x + lo, x + hi] lies in the domain first..last."""
+    return measure.where((F.col(ordinal) + lo >= first) & (F.col(ordinal) + hi <= last))
+
+
 def having(measure: DataFrame, condition: str) -> DataFrame:
     return measure.where(F.expr(condition))
 
