@@ -14,8 +14,8 @@ import re
 import numpy as np
 
 #: Worker memory for known pieces; beyond it the table starts anew.
-KNOWN_PIECES = 800_000
-KNOWN_CHARS = 24_000_000
+KNOWN_PIECES = 1_500_000
+KNOWN_CHARS = 45_000_000
 
 _PIECE = re.compile("[ \t\n\x0b\x0c\r]*[^ \t\n\x0b\x0c\r]+|[ \t\n\x0b\x0c\r]+")
 _WORD = re.compile("[^ \t\n\x0b\x0c\r]+")
@@ -56,6 +56,10 @@ class PieceEncoder:
         self.count = np.zeros(1 << 12, np.int64)
         self.used = 0
 
+    def odd(self, text: str) -> bool:
+        """Must go to the library whole."""
+        return bool(_OTHER_SPACE.search(text)) or any(s in text for s in self.special)
+
     def _learn(self, pieces: list[str]) -> None:
         encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
         for i in range(0, len(pieces), 8192):
@@ -81,15 +85,17 @@ class PieceEncoder:
             self._clear()
         found, ends = [], [0]
         for text in texts:
-            if _OTHER_SPACE.search(text) or any(s in text for s in self.special):
+            if self.odd(text):
                 found.append(text)
             else:
                 found += self.find(text)
             ends.append(len(found))
-        new = set(found).difference(self.known)
+        at = np.fromiter(map(self.known.get, found, itertools.repeat(-1)), np.int64, len(found))
+        new = np.flatnonzero(at < 0).tolist()
         if new:
-            self._learn(list(new))
-        return np.fromiter(map(self.known.__getitem__, found), np.int64, len(found)), np.asarray(ends, np.int64)
+            self._learn(list(dict.fromkeys(map(found.__getitem__, new))))
+            at[new] = np.fromiter((self.known[found[i]] for i in new), np.int64, len(new))
+        return at, np.asarray(ends, np.int64)
 
     def ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """All ids (uint32) in a row, and n+1 offsets of the texts in them."""

@@ -284,7 +284,6 @@ def test_plan_uses_histogram_up():
 def test_media_round_trip(spark):
     import hashlib
 
-    got = media_columns.op7_avi_motion_jpeg.__wrapped__ if hasattr(media_columns.op7_avi_motion_jpeg, "__wrapped__") else None
     got = media_columns.carried_digests(media_columns.text_to_avi(frame(spark))).collect()
     want = {d[0]: (d[1] or "").encode() for d in rows()}
     assert len(got) == len(rows())
