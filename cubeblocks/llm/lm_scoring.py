@@ -1,14 +1,14 @@
 """Language-model scoring with a weighted backoff automaton, learnt from the corpus itself.
 
 Tokens are words (A-Z lower-cased) and one end per document. The lowest order is the smoothed unigram (c + 0.5) / (N + 0.5 (V + 1)) over
-*all* training words. States of the automaton are the start and the words with at least STATE_SHARE of all training tokens (so at
-most 1 / STATE_SHARE of them, whatever the corpus); an arc is a pair of such words with at least ARC_SHARE of all training tokens (at most 1 / ARC_SHARE).
-An arc weighs log10 of the interpolated, absolutely discounted bigram; a state's failure arc weighs log10 of the mass left for the
-root. The probabilities of a state sum to 1. One pass from left to right carries the state and adds up the weights.
+*all* training words. States of the automaton are the start and every training word; an arc is every pair seen in training, however
+large the corpus. An arc weighs log10 of the interpolated, absolutely discounted bigram; a state's failure arc weighs log10 of the mass left for the
+root, which is DISCOUNT times its arcs by its count. The probabilities of a state sum to 1.
 
 Data flow: texts are read once into blocks (a row holds the word numbers of some thousand documents, its different words and their
-training counts). Counts per word are summed over the blocks; each block then asks for the counts of its own words and gets them
-back in one row group, so neither vocabulary nor texts have to fit anywhere as a whole.
+training counts). The automaton is a table dealt by hash ranges. Two rounds ask it: each block sends its different pairs with their training counts, range by
+range, and gets the corpus' counts back in the same order; one block of those with a pair is told that it owns it. The second round does so
+for words, with their owned pairs. Neither vocabulary, arcs nor texts have to fit anywhere as a whole. Words and pairs are 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -17,19 +17,22 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, hash_words, materialise, text_chunks
+from .common import documents, hash_words, materialise, mix64, release, text_chunks
 
-STATE_SHARE = 1e-5
-ARC_SHARE = 1e-6
+#: No least share of the training tokens: every training word is a state, every training pair an arc.
+STATE_SHARE = ARC_SHARE = 0.0
 DISCOUNT = 0.75
 FOLDS, HELD_OUT = 5, 1
 #: Text bytes and documents of a block.
 BLOCK_BYTES, BLOCK_DOCS = 24 << 20, 16_384
-END = np.uint64(0xE17D_0000_0000_E17D)
+END, START = np.uint64(0xE17D_0000_0000_E17D), np.uint64(0x57A7_0000_0000_57A7)
+#: Hash ranges: about so many tokens in each, so many at least.
+RANGE_TOKENS, RANGES = 1 << 21, 64
 
 
 def fold_of(doc_id) -> int:
@@ -97,105 +100,117 @@ def blocks_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return slim.mapInArrow(run, f"block long, ids array<{kind}>, ends binary, words binary, train binary, small binary, large binary")
 
 
-class BackoffAutomaton:
-    """States 0..S-1 are the words `states` (sorted hashes), S is the start, S+1 the root.
+class Pairs:
+    """A block's different pairs by rising hash: before, word: their word numbers (`start` for the start); n: training counts; of: the pair of each token."""
 
-    arcs: sorted keys state * S + word; weight: log10 of each; fail: log10 of the mass a state leaves to the root.
-    """
+    def __init__(self, ids: list, ends: np.ndarray, words: np.ndarray, at: np.ndarray):
+        self.start = len(words)
+        before = np.empty_like(at)
+        before[1:] = at[:-1]
+        before[np.append(0, ends[:-1])] = self.start
+        key, of = np.unique(before * max(1, self.start) + at, return_inverse=True)
+        before, word = np.divmod(key, max(1, self.start))
+        hashes = np.append(words, START)
+        mixed = mix64(hashes[before] + mix64(hashes[word]) * np.uint64(0x9FB21C651E98DF25))
+        order = np.argsort(mixed)
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        self.hashes, self.before, self.word, self.of = mixed[order], before[order], word[order], rank[of]
+        learn = np.repeat(np.array([fold_of(i) != HELD_OUT for i in ids]), np.diff(ends, prepend=0))
+        self.n = np.bincount(self.of[learn], minlength=len(order))
 
-    def __init__(self, states: np.ndarray, counts: np.ndarray, starts: int, keys: np.ndarray, pairs: np.ndarray, tokens: int, words: int):
-        order = np.argsort(states)
-        remap = np.empty(len(order) + 1, np.int64)
-        remap[order], remap[-1] = np.arange(len(order)), len(order)
-        s = max(1, len(states))
-        self.states, self.counts = states[order], counts[order].astype(np.int64)
-        self.total = tokens + 0.5 * (words + 1)
-        source, word = remap[keys // s], remap[keys % s]
-        keys = source * s + word
-        order = np.argsort(keys)
-        self.arcs, source, word, pairs = keys[order], source[order], word[order], pairs[order].astype(float)
-        seen = np.append(self.counts, starts).astype(float)
-        held = np.maximum(pairs - DISCOUNT, 0.0) / np.maximum(seen[source], 1.0)
-        left = 1.0 - np.bincount(source, weights=held, minlength=len(seen)) if len(source) else np.ones(len(seen))
-        left = np.maximum(left, 1e-12)
-        self.fail = np.append(np.log10(left), 0.0)  # the root leaves everything to itself
-        self.weight = np.log10(held + left[source] * self.unigram(self.counts[word])) if len(source) else np.zeros(0)
-
-    def unigram(self, counts: np.ndarray) -> np.ndarray:
-        return (counts + 0.5) / self.total
-
-    def state_of(self, words: np.ndarray) -> np.ndarray:
-        """A word's state, the root for others."""
-        if not len(self.states):
-            return np.full(len(words), 1, np.int64)
-        at = np.minimum(np.searchsorted(self.states, words), len(self.states) - 1)
-        return np.where(self.states[at] == words, at, len(self.states) + 1)
-
-    def walk(self, state: np.ndarray, root: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """log10 probability of each token: state: the tokens' own states, root: their weights at the root, first: documents' first tokens."""
-        s = len(self.states)
-        before = np.empty_like(state)
-        before[1:] = state[:-1]
-        before[first] = s
-        weight = self.fail[before] + root
-        if len(self.arcs):
-            maybe = np.flatnonzero((before <= s) & (state < s))
-            key = before[maybe] * s + state[maybe]
-            at = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
-            hit = self.arcs[at] == key
-            weight[maybe[hit]] = self.weight[at[hit]]
-        return weight
-
-
-def _signed(x: np.ndarray) -> pa.Array:
-    return pa.array(x.view(np.int64))
-
-
-def learn(blocks: DataFrame) -> tuple[BackoffAutomaton, DataFrame, int]:
-    """The automaton, all training counts (word, c) and the number of training tokens."""
-    spark = blocks.sparkSession
-
-    def counts(batches):
-        for batch in batches:
-            for words, train in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                w, n = np.frombuffer(words, "<u8"), np.frombuffer(train, "<i4").astype(np.int64)
-                on = np.flatnonzero(n)
-                for i in range(0, len(on), 65_536):
-                    yield pa.RecordBatch.from_arrays([_signed(w[on[i : i + 65_536]]), pa.array(n[on[i : i + 65_536]])], names=["word", "n"])
-
-    vocabulary = materialise(blocks.select("words", "train").mapInArrow(counts, "word long, n long").groupBy("word").agg(F.sum("n").alias("c")), "lm-words")
-    tokens, words = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
-    frequent = vocabulary.where(F.col("c") >= STATE_SHARE * tokens).toArrow()  # at most 1 / STATE_SHARE rows
-    states = frequent.column("word").to_numpy().astype(np.int64).view(np.uint64)
-    seen = frequent.column("c").to_numpy()
-    order = np.argsort(states)
-    states, seen = states[order], seen[order]
-    ends = vocabulary.where(F.col("word") == int(END.astype(np.int64))).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
-    shared = spark.sparkContext.broadcast(states)
+
+def _block(columns) -> tuple:
+    """ids, ends, words, train and word numbers of tokens from the columns ids, ends, words, train, small, large of a block."""
+    ids, ends, words, train, small, large = columns
+    return ids, np.frombuffer(ends, "<i8"), np.frombuffer(words, "<u8"), np.frombuffer(train, "<i4").astype(np.int64), _unpack(small, large)
+
+
+_BLOCK = ["ids", "ends", "words", "train", "small", "large"]
+_SENT = "range long, block long, hashes binary, n binary, arcs binary"
+_REPLY = "block long, kind int, range long, size int, n binary, owned binary, arcs binary, tokens long, words long"
+
+
+def _squeezed(x: np.ndarray) -> bytes:
+    """Whole numbers in planes of bytes, compressed; nothing for zeros only."""
+    return zlib.compress(np.ascontiguousarray(x.astype("<i8").view(np.uint8).reshape(-1, 8).T).tobytes(), 1) if x.any() else b""
+
+
+def _loosened(data: bytes, n: int) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(zlib.decompress(data), np.uint8).reshape(8, -1).T).view("<i8").reshape(-1) if data else np.zeros(n, np.int64)
+
+
+def _sent(block: int, hashes: np.ndarray, n: np.ndarray, arcs: np.ndarray, ranges: int) -> pa.Table:
+    """Rows of _SENT: rising hashes cut into ranges, with training counts and owned pairs."""
+    of = ((hashes >> np.uint64(32)) * np.uint64(ranges)) >> np.uint64(32)
+    first = np.flatnonzero(np.diff(of, prepend=np.uint64(ranges)))
+    cuts = list(zip(first.tolist(), [*first[1:].tolist(), len(hashes)], strict=True))
+    hashes = hashes.astype("<u8")
+    # differences in planes of bytes, so that the high zeros go when the shuffle is compressed
+    planes = [np.diff(hashes[a:b], prepend=np.uint64(0)).view(np.uint8).reshape(-1, 8).T.tobytes() for a, b in cuts]
+    values = [pa.array(of[first].astype(np.int64)), pa.array(np.full(len(first), block, np.int64)), pa.array(planes, pa.binary())]
+    values += [pa.array([_squeezed(x[a:b]) for a, b in cuts], pa.binary()) for x in (n, arcs)]
+    return pa.Table.from_arrays(values, names=["range", "block", "hashes", "n", "arcs"])
+
+
+def _replies(kind: int):
+    """For the rows of a range: the corpus' counts and arcs of each hash, whether the row owns it (the first that saw it in training does), and on the
+    range's first row its training tokens and different training words."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("block")
+        hashes = [np.cumsum(np.frombuffer(x, np.uint8).reshape(8, -1).T.copy().view("<u8").reshape(-1), dtype=np.uint64) for x in table.column("hashes").to_pylist()]
+        cuts = np.cumsum([len(x) for x in hashes])[:-1]
+        n, arcs = (np.concatenate([_loosened(x, len(h)) for x, h in zip(table.column(c).to_pylist(), hashes, strict=True)]) for c in ("n", "arcs"))
+        distinct, of = np.unique(np.concatenate(hashes), return_inverse=True)
+        count, t = (np.bincount(of, weights=x, minlength=len(distinct)).astype(np.int64) for x in (n, arcs))
+        learnt = np.flatnonzero(n)
+        owned = np.zeros(len(of), np.uint8)
+        owned[learnt[np.unique(of[learnt], return_index=True)[1]]] = 1
+        split = lambda x, pack: pa.array([pack(p) for p in np.split(x, cuts)], pa.binary())
+        bits = lambda x: np.packbits(x).tobytes()
+        sums = [pa.array([x] + [0] * (len(table) - 1), pa.int64()) for x in (int(count.sum()), int((count > 0).sum()))]
+        values = [table.column("block"), pa.array(np.full(len(table), kind, np.int32)), table.column("range"), pa.array([len(x) for x in hashes], pa.int32()), split(count[of], _squeezed), split(owned, bits), split(t[of], _squeezed), *sums]
+        return pa.Table.from_arrays(values, names=["block", "kind", "range", "size", "n", "owned", "arcs", "tokens", "words"])
+
+    return run
+
+
+def _answer(replies: pa.Table, kind: int) -> list[np.ndarray]:
+    """n, owned and arcs of a block's hashes of a kind, in the order in which they were sent."""
+    rows = replies.filter(pa.compute.equal(replies.column("kind"), kind)).sort_by("range")
+    sizes, packed = rows.column("size").to_pylist(), [rows.column(c).to_pylist() for c in ("n", "owned", "arcs")]
+    bits = lambda x, n: np.unpackbits(np.frombuffer(x, np.uint8), count=n)
+    return [np.concatenate([read(x, n) for x, n in zip(column, sizes, strict=True)]) for column, read in zip(packed, (_loosened, bits, _loosened), strict=True)]
+
+
+def learn(blocks: DataFrame) -> DataFrame:
+    """Rows of _REPLY: kind 0 answers the blocks' pairs, kind 1 their words and, as the last of them, the start."""
+    size = blocks.agg(F.coalesce(F.sum(F.length("small")), F.lit(0))).first()[0] // 2
+    ranges = max(RANGES, -(-size // RANGE_TOKENS))
 
     def pairs(batches):
-        states = shared.value
-        s = len(states)
         for batch in batches:
-            for ids, ends, words, small, large in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                ends, w = np.frombuffer(ends, "<i8"), np.frombuffer(words, "<u8")
-                at = np.minimum(np.searchsorted(states, w), max(0, s - 1))
-                own = np.where(states[at] == w, at, -1) if s else np.full(len(w), -1)
-                state = own[_unpack(small, large)]
-                before = np.empty_like(state)
-                before[1:] = state[:-1]
-                before[ends[:-1]] = s
-                before[:1] = s
-                learn = np.repeat(np.array([fold_of(i) != HELD_OUT for i in ids]), np.diff(ends, prepend=0))
-                on = learn & (state >= 0) & (before >= 0)
-                key, n = np.unique(before[on] * max(1, s) + state[on], return_counts=True)
-                for i in range(0, len(key), 65_536):
-                    yield pa.RecordBatch.from_arrays([pa.array(key[i : i + 65_536]), pa.array(n[i : i + 65_536].astype(np.int64))], names=["key", "n"])
-
-    found = blocks.select("ids", "ends", "words", "small", "large").mapInArrow(pairs, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
-    arcs = found.where(F.col("n") >= ARC_SHARE * tokens).toArrow()  # at most 1 / ARC_SHARE rows
-    automaton = BackoffAutomaton(states, seen, int(ends), arcs.column("key").to_numpy().astype(np.int64), arcs.column("n").to_numpy().astype(np.int64), int(tokens), int(words))
-    return automaton, vocabulary, int(tokens)
+            for row in range(len(batch)):
+                block, *columns = (c[row].as_py() for c in batch.columns)
+                ids, ends, words, _, at = _block(columns)
+                found = Pairs(ids, ends, words, at)
+                yield from _sent(block, found.hashes, found.n, np.zeros(len(found.n)), ranges).to_batches()
+
+    def words_of(left: pa.Table, right: pa.Table) -> pa.Table:
+        ids, ends, words, train, at = _block([left.column(c)[0].as_py() for c in _BLOCK])
+        found = Pairs(ids, ends, words, at)
+        arcs = np.bincount(found.before[_answer(right, 0)[1] == 1], minlength=len(words) + 1)
+        hashes = np.append(words, START)
+        order = np.argsort(hashes)
+        return _sent(left.column("block")[0].as_py(), hashes[order], np.append(train, 0)[order], arcs[order], ranges)
+
+    spark, slim = blocks.sparkSession, blocks.select("block", *_BLOCK)
+    of_pairs = materialise(slim.mapInArrow(pairs, _SENT).groupBy("range").applyInArrow(_replies(0), _REPLY), "lm-pairs")
+    release(spark)
+    of_words = materialise(slim.groupBy("block").cogroup(of_pairs.groupBy("block")).applyInArrow(words_of, _SENT).groupBy("range").applyInArrow(_replies(1), _REPLY), "lm-words")
+    release(spark)
+    return of_pairs.unionAll(of_words)
 
 
 def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -203,53 +218,40 @@ def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
 
     Null text counts as empty (its one token is the end); repeated rows are learnt and scored each; an empty table gives no rows.
     """
-    spark = docs.sparkSession
     blocks = materialise(blocks_of(docs, id_col, text_col), "lm-blocks")
-    automaton, vocabulary, tokens = learn(blocks)
-    shared = spark.sparkContext.broadcast(automaton)  # at most 1 / STATE_SHARE states and 1 / ARC_SHARE arcs
-
-    def asks(batches):
-        known = shared.value
-        for batch in batches:
-            for block, words in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                w = np.frombuffer(words, "<u8")
-                rare = np.flatnonzero(known.state_of(w) > len(known.states))
-                for i in range(0, len(rare), 65_536):
-                    part = rare[i : i + 65_536]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), block)), pa.array(part.astype(np.int32)), _signed(w[part])], names=["block", "at", "word"])
-
-    asked = blocks.select("block", "words").mapInArrow(asks, "block long, at int, word long")
-    answers = asked.join(vocabulary, "word").select("block", "at", "c")
+    replies = learn(blocks)
+    tokens, vocabulary = (int(x) for x in replies.where("kind = 1").agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("tokens", "words")]).first())
     kind = docs.schema[id_col].dataType.simpleString()
 
     def scored(left: pa.Table, right: pa.Table) -> pa.Table:
-        known = shared.value
-        ids, ends, words, small, large = (left.column(n)[0].as_py() for n in ("ids", "ends", "words", "small", "large"))
-        ends, w = np.frombuffer(ends, "<i8"), np.frombuffer(words, "<u8")
-        state = known.state_of(w)
-        c = np.zeros(len(w), np.int64)
-        own = np.flatnonzero(state < len(known.states))
-        c[own] = known.counts[state[own]]
-        c[right.column("at").to_numpy()] = right.column("c").to_numpy()
-        root = np.log10(known.unigram(c))
-        at = _unpack(small, large)
+        ids, ends, words, _, at = _block([left.column(c)[0].as_py() for c in _BLOCK])
+        found, pair = Pairs(ids, ends, words, at), _answer(right, 0)[0]
+        order = np.argsort(np.append(words, START))
+        c, arcs = np.zeros(len(order), np.int64), np.zeros(len(order), np.int64)
+        c[order], _, arcs[order] = _answer(right, 1)
+        unigram = (c[:-1] + 0.5) / (tokens + 0.5 * (vocabulary + 1))
+        seen = c.copy()
+        seen[-1] = c[np.flatnonzero(words == END)[0]]  # a training document has one start and one end
+        a = found.before
+        # a state without arcs leaves everything to the root
+        rest = np.where(arcs > 0, DISCOUNT * arcs / np.maximum(seen, 1), 1.0)
+        held = np.maximum(pair - DISCOUNT, 0.0) / np.maximum(seen[a], 1)
+        weight = np.log10(held + rest[a] * unigram[found.word])[found.of]
         first = np.concatenate([[0], ends[:-1]])
-        weight = known.walk(state[at], root[at], first)
         total = lambda x: np.add.reduceat(x, first)
         return pa.table(
             {
                 "_id": pa.array(ids, left.schema.field("ids").type.value_type),
                 "held_out": pa.array([fold_of(i) == HELD_OUT for i in ids]),
                 "n_tokens": pa.array((ends - first).astype(np.int64)),
-                "n_known": pa.array(total((c > 0)[at].astype(np.int64))),
+                "n_known": pa.array(total((c[:-1] > 0)[at].astype(np.int64))),
                 "train_tokens": pa.array(np.full(len(ids), tokens)),
-                "base_score": pa.array(total(root[at])),
+                "base_score": pa.array(total(np.log10(unigram)[at])),
                 "score": pa.array(total(weight)),
             }
         )
 
-    slim = blocks.select("block", "ids", "ends", "words", "small", "large")
-    out = slim.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(scored, f"_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    out = blocks.select("block", *_BLOCK).groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(scored, f"_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
     return out.withColumnRenamed("_id", id_col)
 
 
