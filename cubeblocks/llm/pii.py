@@ -17,21 +17,25 @@ from .common import bind, documents, materialise, shielded
 
 KEY = "surrogates-1"
 
+#: Titles before a name; M only with its point.
+TITLES = r"(?:(?:Mrs|Mr|Ms|Miss|Dr|Prof|Herr|Frau|Señora|Señor|Srta|Sra|Sr|Monsieur|Madame|Mme|Mlle|Господин|Госпожа|Κύριος|Κυρία)\.? |M\. )+"
 #: The detectors, tried in this order at each place of a text.
 DETECTORS: dict[str, str] = {
     "email": r"[\p{L}0-9._%+-]*[\p{L}0-9_%+-]@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
     "secret": r"(?<![0-9A-Za-z])(?:AKIA[0-9A-Z]{16}|(?:[0-9a-f]{32,64}|[0-9A-F]{32,64}))(?![0-9A-Za-z])",
     "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])",
-    "phone": r"(?<![0-9A-Za-z+])(?:\+[0-9]{1,3}[ .-]?)?\([0-9]{2,4}\)[ .-]?[0-9]{3,4}[ .-]?[0-9]{3,4}(?![0-9])|(?<![0-9A-Za-z+])\+[0-9]{1,3}(?:[ .-][0-9]{2,4}){2,4}(?![0-9])|(?<![0-9A-Za-z.-])[0-9]{3}[.-][0-9]{3}[.-][0-9]{4}(?![0-9])",
+    # 7 to 15 digits after a plus in any groups; an area code in brackets; 3-3-4; a leading 0 with groups, but no dates and no SSN
+    "phone": r"(?<![0-9A-Za-z+])\+[0-9](?:\)?[ ./-]?\(?[0-9]){6,14}(?![0-9])|(?<![0-9A-Za-z+])\([0-9]{2,5}\)(?:[ ./-]?[0-9]){5,10}(?![0-9])|(?<![0-9A-Za-z.,+-])(?:1[ .-])?(?:\([0-9]{3}\)|[0-9]{3})[ .-][0-9]{3}[ .-][0-9]{4}(?![ -]?[0-9])|(?<![0-9A-Za-z.,:/+-])(?![0-9]{1,2}[./-][0-9]{1,2}[./-][0-9]{4})(?![0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-]))0[0-9]{1,4}[ ./-][0-9](?:[ ./-]?[0-9]){4,9}(?![ -]?[0-9])",
     "ssn": r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])(?![0-9]|\.[0-9])",
-    "card": r"(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){3}[0-9]{1,7}(?![0-9])|(?<![0-9A-Za-z])[0-9]{13,19}(?![0-9])",
-    "person": r"(?<!\p{L})(?:Mr|Mrs|Ms|Miss|Herr|Frau|Señor|Señora|Monsieur|Madame|Господин|Госпожа|Κύριος|Κυρία)\.? \p{Lu}\p{L}+(?:[ -]\p{Lu}\p{L}+)?",
+    "ipv6": r"(?<![0-9A-Za-z:.])(?:(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?=[0-9A-Fa-f:]*[0-9])(?:[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){0,6})?::(?:[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){0,6})?)(?![0-9A-Za-z:])",
+    "card": r"(?<![0-9A-Za-z])[0-9]{4}[ -][0-9]{6}[ -][0-9]{4,5}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){4}[0-9]{3}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){3}[0-9]{1,7}(?![0-9])|(?<![0-9A-Za-z])[0-9]{13,19}(?![0-9])",
+    "person": rf"(?<!\p{{L}}){TITLES}\p{{Lu}}\p{{L}}+(?:[ -]\p{{Lu}}\p{{L}}+)?",
 }
 ANY = "|".join(f"(?:{p})" for p in DETECTORS.values())
 
 #: Titles of women, and given names by gender.
-WOMEN = r"^(?:Mrs|Ms|Miss|Frau|Señora|Madame|Госпожа|Κυρία)"
+WOMEN = r"^(?:Mrs|Ms|Miss|Frau|Señora|Srta|Sra|Madame|Mme|Mlle|Госпожа|Κυρία)"
 GIVEN = {
     "f": ["Anna", "Clara", "Elena", "Irene", "Julia", "Laura", "Maria", "Nora", "Olga", "Paula", "Rosa", "Sofia", "Tamara", "Vera", "Linda", "Petra"],
     "m": ["Adam", "Boris", "Daniel", "Emil", "Felix", "Hugo", "Ivan", "Karl", "Leon", "Martin", "Oscar", "Paul", "Robert", "Simon", "Tomas", "Victor"],
@@ -58,7 +62,7 @@ def normal_form(kind: Column, entity: Column) -> Column:
     return (
         F.when(kind.isin("phone", "ssn", "card"), digits)
         .when(kind == "iban", F.regexp_replace(entity, " ", ""))
-        .when(kind == "person", F.concat(F.when(entity.rlike(WOMEN), "f ").otherwise("m "), F.lower(F.regexp_replace(entity, r"^\p{L}+\.? ", ""))))
+        .when(kind == "person", F.concat(F.when(entity.rlike(WOMEN), "f ").otherwise("m "), F.lower(F.regexp_replace(entity, f"^{TITLES}", ""))))
         .otherwise(F.lower(entity))
     )
 
@@ -109,6 +113,9 @@ def surrogate(kind: Column, norm: Column, attempt: Column) -> Column:
     mail = F.concat(_letters(local, s), F.lit("@"), _letters(host, _stream(F.lit("domain"), domain, F.lit(0))), top)
     octets = F.concat_ws(".", (_nibble(s, F.lit(0)) % 112 + 11).cast("string"), *[(_nibble(s, F.lit(i)) % 254 + 1).cast("string") for i in (1, 2, 3)])
     hexes = F.when(norm.rlike("^akia"), F.concat(F.lit("akia"), _letters(F.substring(norm, 5, 100), s))).otherwise(F.substring(s, F.lit(1), F.length(norm)))
+    # hexadecimal digits in the groups of the address, all eight groups where that has clashed often
+    groups = F.array_join(F.transform(_chars(norm), lambda c, i: F.when(c == ":", c).otherwise(F.substring(s, i + 1, F.lit(1)))), "")
+    ipv6 = F.when(attempt < 8, groups).otherwise(F.concat_ws(":", *[F.substring(s, 4 * i + 1, 4) for i in range(8)]))
     iban = F.concat(F.substring(norm, 1, 2), F.substring(drawn, 3, 100))
     pick = lambda names: F.element_at(F.array(*map(F.lit, names)), _nibble(s, F.lit(0)) % len(names) + 1)
     syllable = lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, F.lit(i)) % len(SYLLABLES) + 1)
@@ -117,7 +124,7 @@ def surrogate(kind: Column, norm: Column, attempt: Column) -> Column:
     name = F.concat(F.substring(norm, 1, 2), F.when(parts > 1, F.concat(F.lower(F.when(norm.startswith("f "), pick(GIVEN["f"])).otherwise(pick(GIVEN["m"]))), F.lit(" "), family)).otherwise(family))
     script = F.when(norm.rlike(r"\p{IsCyrillic}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, CYRILLIC))).when(norm.rlike(r"\p{IsGreek}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, GREEK))).otherwise(name)
     return (
-        F.when(kind == "email", mail).when(kind == "secret", hexes).when(kind == "iban", iban).when(kind == "ip", octets).when(kind == "person", script)
+        F.when(kind == "email", mail).when(kind == "secret", hexes).when(kind == "iban", iban).when(kind == "ip", octets).when(kind == "ipv6", ipv6).when(kind == "person", script)
         .when((kind == "card") & (_luhn(norm) == 0), valid).otherwise(number)
     )
 
@@ -127,7 +134,7 @@ def in_form_of(kind: Column, entity: Column, core: Column) -> Column:
     seps = F.split(entity, "[0-9]")
     digits = F.concat(F.array_join(F.transform(_chars(core), lambda c, i: F.concat(F.get(seps, i), c)), ""), F.get(seps, F.size(seps) - 1))
     spaced = F.regexp_replace(core, "(.{4})(?=.)", "$1 ")
-    title = F.regexp_extract(entity, r"^(\p{L}+\.? )", 1)
+    title = F.regexp_extract(entity, f"^({TITLES})", 1)
     named = F.concat(title, F.initcap(F.substring(core, 3, 200)))
     upper = (F.upper(entity) == entity) & (F.lower(entity) != entity)
     cased = F.when(upper, F.upper(core)).otherwise(core)
