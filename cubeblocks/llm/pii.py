@@ -119,7 +119,9 @@ def surrogate(kind: Column, norm: Column, attempt: Column) -> Column:
     iban = F.concat(F.substring(norm, 1, 2), F.substring(drawn, 3, 100))
     pick = lambda names: F.element_at(F.array(*map(F.lit, names)), _nibble(s, F.lit(0)) % len(names) + 1)
     syllable = lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, F.lit(i)) % len(SYLLABLES) + 1)
-    family = F.concat(*[syllable(i) for i in range(1, 5)])
+    # a syllable more at each attempt, so that the space has no end
+    more = F.when(attempt > 0, F.array_join(F.transform(F.sequence(F.lit(5), attempt + 4), lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, i) % len(SYLLABLES) + 1)), "")).otherwise(F.lit(""))
+    family = F.concat(*[syllable(i) for i in range(1, 5)], more)
     parts = F.size(F.split(norm, "[ -]")) - 1
     name = F.concat(F.substring(norm, 1, 2), F.when(parts > 1, F.concat(F.lower(F.when(norm.startswith("f "), pick(GIVEN["f"])).otherwise(pick(GIVEN["m"]))), F.lit(" "), family)).otherwise(family))
     script = F.when(norm.rlike(r"\p{IsCyrillic}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, CYRILLIC))).when(norm.rlike(r"\p{IsGreek}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, GREEK))).otherwise(name)
