@@ -98,7 +98,7 @@ class Avi:
         if data[:4] != b"RIFF" or data[8:12] != b"AVI ":
             raise ValueError("not an AVI file")
         self.data, self.fps, self.width, self.height = data, float(FPS), 0, 0
-        self.stream, streams, movi, index = None, 0, None, None
+        self.stream, streams, movi, index, more = None, 0, None, None, []
         todo = [(12, min(len(data), 8 + struct.unpack_from("<I", data, 4)[0]))]
         while todo:
             at, end = todo.pop()
@@ -124,6 +124,13 @@ class Avi:
                 elif name == b"idx1":
                     index = np.frombuffer(data[body : body + size // 16 * 16], [("id", "S4"), ("flags", "<u4"), ("offset", "<u4"), ("size", "<u4")])
                 at = stop + size % 2
+        at = 8 + struct.unpack_from("<I", data, 4)[0]
+        at += at % 2
+        while at + 12 <= len(data) and data[at : at + 4] == b"RIFF":  # OpenDML: later RIFF chunks hold more frames
+            size = struct.unpack_from("<I", data, at + 4)[0]
+            if data[at + 8 : at + 12] == b"AVIX":
+                more.append((at + 8, min(at + 8 + size, len(data))))
+            at += 8 + size + size % 2
         if movi is None:
             raise ValueError("an AVI file without frames")
         tags = (f"{self.stream or 0:02d}dc".encode(), f"{self.stream or 0:02d}db".encode())
@@ -133,15 +140,22 @@ class Avi:
             base = movi[0] if data[movi[0] + first : movi[0] + first + 4] in tags else 0  # offsets count from movi or from the file's start
             self.frames = [(base + int(o) + 8, int(s)) for o, s in zip(own["offset"], own["size"], strict=True)]
         else:
-            self.frames, at = [], movi[0] + 4
-            while at + 8 <= movi[1]:
-                name, size = struct.unpack_from("<4sI", data, at)
-                if name == b"LIST":
-                    at += 12
-                    continue
-                if name in tags:
-                    self.frames.append((at + 8, size))
-                at += 8 + size + size % 2
+            self.frames = self._walk(*movi, tags)
+        for span in more:
+            self.frames += self._walk(*span, tags)
+
+    def _walk(self, at: int, end: int, tags: tuple[bytes, bytes]) -> list[tuple[int, int]]:
+        """Frames in the chunks of a list; at is the place of the list's kind."""
+        found, at = [], at + 4
+        while at + 8 <= end:
+            name, size = struct.unpack_from("<4sI", self.data, at)
+            if name == b"LIST":
+                at += 12
+                continue
+            if name in tags:
+                found.append((at + 8, size))
+            at += 8 + size + size % 2
+        return found
 
     def carried(self) -> bool:
         return bool(self.frames) and all(self.data.startswith(HEAD, at) for at, _ in self.frames)
@@ -158,12 +172,28 @@ class Avi:
         return ((coded[:, :8] << np.arange(1, 9, dtype=np.uint16)) | (coded[:, 1:] >> np.arange(7, -1, -1, dtype=np.uint16))).astype(np.uint8).reshape(-1, FRAME)
 
     def luma(self) -> np.ndarray:
-        """Decoded frames as frames x pixels (uint8)."""
+        """Decoded frames as frames x pixels (uint8). An empty chunk repeats the frame before; so does one that cannot be decoded, which is listed in
+        `undecoded`. Without a frame before, both are black and listed."""
+        self.undecoded = []
         if self.carried():
             units = self.units().astype(np.int64)
             levels = np.where(units < 128, units - 255, units).reshape(-1, 64)
             return _pixels(levels, np.ones(64, np.int64)).reshape(-1, FRAME)  # the order of blocks does not matter to histograms
-        return np.stack([decode_jpeg(self.data[at : at + size])[: self.height, : self.width].reshape(-1) for at, size in self.frames]) if self.frames else np.zeros((0, 1), np.uint8)
+        out = []
+        for i, (at, size) in enumerate(self.frames):
+            frame = out[-1] if out else None
+            if size:
+                try:
+                    frame = decode_jpeg(self.data[at : at + size])[: self.height, : self.width].reshape(-1)
+                    if len(frame) != self.width * self.height:
+                        raise ValueError("a frame of another size")
+                except (ValueError, IndexError, KeyError, StopIteration, struct.error):
+                    frame = out[-1] if out else None
+                    self.undecoded.append(i)
+            elif frame is None:
+                self.undecoded.append(i)
+            out.append(np.zeros(self.width * self.height, np.uint8) if frame is None else frame)
+        return np.stack(out) if out else np.zeros((0, 1), np.uint8)
 
 
 def _basis() -> np.ndarray:
@@ -196,9 +226,26 @@ def _standard(bits: list[int], symbols: bytes) -> dict:
     return out
 
 
+#: The format's usual Huffman tables by class and number, for frames that bring none.
+_AC_0 = bytes.fromhex(
+    "01020300041105122131410613516107227114328191a1082342b1c11552d1f02433627282090a161718191a25262728292a3435363738393a434445464748494a535455565758595a636465666768696a"
+    "737475767778797a838485868788898a92939495969798999aa2a3a4a5a6a7a8a9aab2b3b4b5b6b7b8b9bac2c3c4c5c6c7c8c9cad2d3d4d5d6d7d8d9dae1e2e3e4e5e6e7e8e9eaf1f2f3f4f5f6f7f8f9fa"
+)
+_AC_1 = bytes.fromhex(
+    "000102031104052131061241510761711322328108144291a1b1c109233352f0156272d10a162434e125f11718191a262728292a35363738393a434445464748494a535455565758595a636465666768696a"
+    "737475767778797a82838485868788898a92939495969798999aa2a3a4a5a6a7a8a9aab2b3b4b5b6b7b8b9bac2c3c4c5c6c7c8c9cad2d3d4d5d6d7d8d9dae2e3e4e5e6e7e8e9eaf2f3f4f5f6f7f8f9fa"
+)
+USUAL = {
+    0x00: _standard([0, 1, 5, *[1] * 6, *[0] * 7], bytes(range(12))),
+    0x01: _standard([0, 3, *[1] * 9, *[0] * 5], bytes(range(12))),
+    0x10: _standard([0, 2, 1, 3, 3, 2, 4, 3, 5, 5, 4, 4, 0, 0, 1, 125], _AC_0),
+    0x11: _standard([0, 2, 1, 2, 4, 4, 3, 4, 7, 5, 4, 4, 0, 1, 2, 119], _AC_1),
+}
+
+
 def decode_jpeg(data: bytes) -> np.ndarray:
     """Luma of a baseline JPEG as rows x columns, padded to whole units. All components are parsed; only the first is rebuilt."""
-    quant, huff, parts, restart, at = {}, {}, [], 0, 2
+    quant, huff, parts, restart, at = {}, dict(USUAL), [], 0, 2
     while True:
         while data[at] == 0xFF and data[at + 1] == 0xFF:
             at += 1

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import struct
 import zlib
 
 import pyarrow as pa
@@ -13,11 +14,13 @@ from .avi import Avi, histograms, padded, shots, write_avi
 from .common import documents
 from .tokens import slices_of
 
-_CLIP = "struct<clip: int, first_frame: int, n_frames: int, start_s: double, end_s: double>"
+_CLIP = "struct<clip: int, first_frame: int, n_frames: int, start_s: double, end_s: double, undecoded: int>"
 
 
 def clips_of(avi: Avi) -> list[dict]:
-    return [{"clip": i, "first_frame": a, "n_frames": n, "start_s": a / avi.fps, "end_s": (a + n) / avi.fps} for i, (a, n) in enumerate(shots(histograms(avi.luma())))]
+    found = shots(histograms(avi.luma()))
+    bad = getattr(avi, "undecoded", [])
+    return [{"clip": i, "first_frame": a, "n_frames": n, "start_s": a / avi.fps, "end_s": (a + n) / avi.fps, "undecoded": sum(a <= x < a + n for x in bad)} for i, (a, n) in enumerate(found)]
 
 
 def text_to_avi(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -34,7 +37,7 @@ def text_to_avi(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
 
 
 def clip_rows(media: DataFrame, *, id_col: str, media_col: str = "media") -> DataFrame:
-    """One row per shot: id, clip, first_frame, n_frames, start_s, end_s. Null, empty and broken files give no rows."""
+    """One row per shot: id, clip, first_frame, n_frames, start_s, end_s, undecoded (its frames that cannot be decoded). Null, empty and broken files give no rows."""
 
     def run(batches):
         for batch in batches:
@@ -42,9 +45,9 @@ def clip_rows(media: DataFrame, *, id_col: str, media_col: str = "media") -> Dat
             for data in batch.column(1).to_pylist():
                 try:
                     rows.append(clips_of(Avi(data)) if data else [])
-                except (ValueError, IndexError, KeyError):
+                except (ValueError, IndexError, KeyError, struct.error):
                     rows.append([])
-            kind = pa.list_(pa.struct([("clip", pa.int32()), ("first_frame", pa.int32()), ("n_frames", pa.int32()), ("start_s", pa.float64()), ("end_s", pa.float64())]))
+            kind = pa.list_(pa.struct([("clip", pa.int32()), ("first_frame", pa.int32()), ("n_frames", pa.int32()), ("start_s", pa.float64()), ("end_s", pa.float64()), ("undecoded", pa.int32())]))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, kind)], names=["_id", "clips"])
 
     kind = media.schema[id_col].dataType.simpleString()
