@@ -17,11 +17,26 @@ from .common import bind, documents, materialise, shielded
 
 KEY = "surrogates-1"
 
+#: Letters by script, as character ranges, and the letters drawn for them (small ones where there are two cases).
+SCRIPTS = {
+    "latin": ("A-Za-zªºÀ-ÖØ-öø-ʯḀ-ỿ", "abcdefghijklmnopqrstuvwxyz"),
+    "cyrillic": ("Ѐ-ԯ", "абвгдежзиклмнопрстуфхцчшщэюя"),
+    "greek": ("Ͱ-Ͽἀ-῿", "αβγδεζηθικλμνξοπρστυφχψω"),
+    "han": ("々㐀-䶿一-鿿", "".join(chr(0x4E00 + i) for i in range(256))),
+    "hiragana": ("ぁ-ゖ", "あいうえおかきくけこさしすせそたちつてとなにぬねのはひふへほまみむめもやゆよらりるれろわん"),
+    "katakana": ("ァ-ヺー", "アイウエオカキクケコサシスセソタチツテトナニヌネノハヒフヘホマミムメモヤユヨラリルレロワン"),
+    "hangul": ("가-힣", "".join(chr(0xAC00 + 28 * i) for i in range(256))),
+    "arabic": ("ؠ-يٱ-ۓ", "ابتثجحخدذرزسشصضطظعغفقكلمنهوي"),
+    "hebrew": ("א-ת", "אבגדהוזחטיכלמנסעפצקרשת"),
+}
+REST = r"\p{L}&&[^" + "".join(r for r, _ in SCRIPTS.values()) + "]"
+LOCAL = "|".join(f"[{r}0-9._%+-]*[{r}0-9_%+-]" for r, _ in [*SCRIPTS.values(), ("", "")][:-1]) + f"|(?:[{REST}]|[0-9._%+-])*(?:[{REST}]|[0-9_%+-])"
 #: Titles before a name; M only with its point.
 TITLES = r"(?:(?:Mrs|Mr|Ms|Miss|Dr|Prof|Herr|Frau|Señora|Señor|Srta|Sra|Sr|Monsieur|Madame|Mme|Mlle|Господин|Госпожа|Κύριος|Κυρία)\.? |M\. )+"
 #: The detectors, tried in this order at each place of a text.
 DETECTORS: dict[str, str] = {
-    "email": r"[\p{L}0-9._%+-]*[\p{L}0-9_%+-]@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
+    # the local part ends where the script changes
+    "email": rf"(?:{LOCAL})" + r"@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
     "secret": r"(?<![0-9A-Za-z])(?:AKIA[0-9A-Z]{16}|(?:[0-9a-f]{32,64}|[0-9A-F]{32,64}))(?![0-9A-Za-z])",
     "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])",
     # 7 to 15 digits after a plus in any groups; an area code in brackets; 3-3-4; a leading 0 with groups, but no dates and no SSN
@@ -87,7 +102,12 @@ def _letters(text: Column, stream: Column) -> Column:
 
     def one(c: Column, i: Column) -> Column:
         b = _nibble(stream, i)
-        return F.when(c.rlike(r"\p{Ll}"), F.substring(F.lit("abcdefghijklmnopqrstuvwxyz"), b % 26 + 1, F.lit(1))).when(c.rlike(r"\p{Lu}"), F.substring(F.lit("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), b % 26 + 1, F.lit(1))).when(c.rlike("[0-9]"), (b % 10).cast("string")).otherwise(c)
+        small = F.when(c.rlike("[0-9]"), F.lit("0123456789"))
+        for letters, drawn in SCRIPTS.values():
+            small = small.when(c.rlike(f"[{letters}]"), F.lit(drawn))
+        small = small.otherwise(F.lit(SCRIPTS["latin"][1]))
+        new = bind(F.when(c.rlike(r"\p{Lu}"), F.upper(small)).otherwise(small), lambda a: F.substring(a, b % F.length(a) + 1, F.lit(1)))
+        return F.when(c.rlike(r"[\p{L}0-9]"), new).otherwise(c)
 
     return F.array_join(F.transform(_chars(text), one), "")
 
@@ -109,8 +129,11 @@ def surrogate(kind: Column, norm: Column, attempt: Column) -> Column:
     local, domain = F.substring_index(norm, "@", 1), F.substring_index(norm, "@", -1)
     host = F.regexp_replace(domain, r"\.[a-z]+$", "")
     top = F.regexp_extract(domain, r"(\.[a-z]+)$", 1)
-    # a domain's surrogate does not depend on the address, so that addresses of one domain stay together
-    mail = F.concat(_letters(local, s), F.lit("@"), _letters(host, _stream(F.lit("domain"), domain, F.lit(0))), top)
+    # a domain's surrogate does not depend on the address, so that addresses of one domain stay together; an address that has clashed often
+    # draws its own host and gets longer
+    often = F.greatest(attempt - 7, F.lit(0))
+    longer = F.concat(_letters(local, s), F.substring(F.translate(F.sha2(s, 256), "0123456789", "ghijklmnop"), F.lit(1), often))
+    mail = F.concat(longer, F.lit("@"), _letters(host, _stream(F.lit("domain"), domain, often)), top)
     octets = F.concat_ws(".", (_nibble(s, F.lit(0)) % 112 + 11).cast("string"), *[(_nibble(s, F.lit(i)) % 254 + 1).cast("string") for i in (1, 2, 3)])
     hexes = F.when(norm.rlike("^akia"), F.concat(F.lit("akia"), _letters(F.substring(norm, 5, 100), s))).otherwise(F.substring(s, F.lit(1), F.length(norm)))
     # hexadecimal digits in the groups of the address, all eight groups where that has clashed often
