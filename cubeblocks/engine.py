@@ -12,6 +12,7 @@ from .keys import BlockKey, is_feasible, minimal_key
 from .plans import native, scan
 from .plans.blocks import assign_blocks, block_columns, home_only, level_columns, redistribute, restore, session_conf
 from .plans.early import early_gain, eligible, partial_states
+from .plans.optimizer import BlockPlan, KeyStore, explain_plan, plan_for, split_components
 from .schema import Grain
 
 
@@ -23,6 +24,11 @@ class Answer:
     key: BlockKey
     cf: int
     wide: dict[Grain, DataFrame]
+    plan: BlockPlan | None = None
+
+    def explain(self) -> str:
+        """The plan in words."""
+        return explain_plan(self.graph, self.plan or BlockPlan(self.key, self.cf, 0, 0.0, 0.0, "given"))
 
     def measure(self, name: str) -> DataFrame:
         m = self.graph.measures[name]
@@ -40,15 +46,52 @@ class Answer:
         return out
 
 
-def run(df: DataFrame, graph: MeasureGraph, *, key: BlockKey | None = None, cf: int = 1, m: int | None = None, mode: str = "native", early: bool | str = False, scan_sort: str = "merged", home_filter: str = "early", check: bool = True, bounds: dict[str, tuple[int, int]] | None = None) -> Answer:
+class SplitAnswer:
+    """The answers of unconnected parts of a graph, each with a plan of its own."""
+
+    def __init__(self, graph: MeasureGraph, parts: list[Answer]):
+        self.graph, self.parts = graph, parts
+
+    def measure(self, name: str) -> DataFrame:
+        return next(p for p in self.parts if name in p.graph.measures).measure(name)
+
+    def tall(self, names: list[str] | None = None) -> DataFrame:
+        out = None
+        for p in self.parts:
+            own = [n for n in names or self.graph.measures if n in p.graph.measures]
+            if own:
+                out = p.tall(own) if out is None else out.unionByName(p.tall(own))
+        return out
+
+    def explain(self) -> str:
+        return "\n".join(p.explain() for p in self.parts)
+
+
+def run_split(df: DataFrame, graph: MeasureGraph, *, m: int | None = None, **options) -> SplitAnswer:
+    """Run unconnected parts of the graph apart, where their own plans ship less to the fullest reducer than one plan for all; else as one."""
+    from .plans.optimizer import collect_stats
+
+    reducers = m or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = split_components(graph, collect_stats(df, graph, *[graph.restricted(names) for names in graph.components()]), reducers)
+    return SplitAnswer(graph, [run(df, p, m=m, plan="model", **options) for p in parts])
+
+
+def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = None, x: int = 2, fraction: float = 0.1, dataset: str = "default", key: BlockKey | None = None, cf: int = 1, m: int | None = None, mode: str = "native", early: bool | str = False, scan_sort: str = "merged", home_filter: str = "early", check: bool = True, bounds: dict[str, tuple[int, int]] | None = None) -> Answer:
     """Evaluate all measures of the graph over the records df with one redistribution.
 
+    plan: "model", "min_blocks" (at least x blocks per reducer), "sampling" (a share `fraction` of the rows) or a KeyStore choose key, clustering factor
+    and the blocks that own no region (one job for statistics); without it key and cf hold.
     key: by default the minimal one; an infeasible key is refused unless check is off. m: number of reducers (default: the session's).
     mode: "native" (Catalyst operators) or "scan" (sort and scan in Arrow batches). early: ship partial states (True, False, "auto" by a sample).
     home_filter: "early"; "late" keeps copies from all blocks and removes them by a second shuffle; "off" keeps them (for tests).
     """
     graph.validate()
     session_conf(df.sparkSession)
+    chosen = None
+    if plan is not None:
+        m = m or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        chosen, stats = plan_for(df, graph, plan, m, x=x, fraction=fraction, dataset=dataset)
+        key, cf, bounds = chosen.key, chosen.cf, bounds or stats.bounds(chosen.key)
     if key is None:
         key = minimal_key(graph)
     elif check and not is_feasible(key, graph):
@@ -64,7 +107,7 @@ def run(df: DataFrame, graph: MeasureGraph, *, key: BlockKey | None = None, cf:
     if mode == "scan":
         found = scan.evaluate(blocks, graph, key, cf, scan_sort)
         wide = {g: found.where(F.col("_grain") == i) for i, g in enumerate(grains)}
-        return Answer(graph, key, cf, wide)
+        return Answer(graph, key, cf, wide, chosen)
     wide = native.evaluate(blocks, graph, key, states)
     for g in grains:
         if home_filter == "early":
@@ -75,4 +118,4 @@ def run(df: DataFrame, graph: MeasureGraph, *, key: BlockKey | None = None, cf:
             homes = home_only(flagged, key, cf).select(*block_columns(key), *graph.identity_of(g), "_home")
             on = [*block_columns(key), *graph.identity_of(g)]
             wide[g] = wide[g].repartition(*(graph.identity_of(g) or [F.lit(0)])).join(homes, on, "left_semi") if owned else wide[g]
-    return Answer(graph, key, cf, wide)
+    return Answer(graph, key, cf, wide, chosen)

@@ -24,16 +24,32 @@ AGGREGATES: dict[str, tuple[str, str]] = {
     "count_distinct": ("count(distinct {x})", "count(distinct {x})"),
     "bool_or": ("bool_or({x})", "bool_or({x})"),
     "bool_and": ("bool_and({x})", "bool_and({x})"),
+    "count_if": ("count(case when {x} then 1 end)", "count(case when {x} then 1 end)"),
+    "p10": ("percentile({x}, 0.1)", "quantile_cont({x}, 0.1)"),
+    "p99": ("percentile({x}, 0.99)", "quantile_cont({x}, 0.99)"),
+    "stddev_pop": ("stddev_pop({x})", "stddev_pop({x})"),
+    "variance_pop": ("var_pop({x})", "var_pop({x})"),
+    # the other engine's own skewness is the sample's, Spark's the population's
+    "skewness": ("skewness({x})", "(avg({x} ** 3) - 3 * avg({x}) * avg({x} ** 2) + 2 * avg({x}) ** 3) / nullif(var_pop({x}), 0) ** 1.5"),
+    "kurtosis_pop": ("kurtosis({x})", "kurtosis_pop({x})"),
+    "geo_mean": ("exp(avg(ln({x})))", "exp(avg(ln({x})))"),
+    "bit_and": ("bit_and({x})", "bit_and({x})"),
+    "bit_or": ("bit_or({x})", "bit_or({x})"),
+    "bit_xor": ("bit_xor({x})", "bit_xor({x})"),
 }
+#: Aggregates whose results are doubles.
+REAL = {"sum", "avg", "median", "p10", "p90", "p99", "stddev", "variance", "stddev_pop", "variance_pop", "skewness", "kurtosis_pop", "geo_mean"}
 #: Added before rounding, so that exact halves fall to one side in every engine.
 NUDGE = "1e-9"
+#: Aggregates that Spark has over a window of ordinals.
+WINDOWED = {"count", "sum", "avg", "min", "max", "stddev", "variance", "stddev_pop", "variance_pop"}
 DISTRIBUTIVE = {"count", "sum", "min", "max", "bool_or", "bool_and"}
 ALGEBRAIC = {"avg", "stddev", "variance"}
 
 
 def aggregate_sql(name: str, x: str, dialect: str) -> str:
     out = AGGREGATES[name][dialect == "duckdb"].format(x=x)
-    return f"cast({out} as double)" if name in ("sum", "avg", "median", "p90", "stddev", "variance") else out
+    return f"cast({out} as double)" if name in REAL else out
 
 
 @dataclass(frozen=True)
@@ -175,7 +191,7 @@ class MeasureGraph:
         return f"with {', '.join(ctes)} select {', '.join([*keys, f'{value} as value'])} from {name}"
 
     def _whole(self, m: Measure) -> bool:
-        return m.kind == "basic" and m.agg in ("count", "count_distinct", "bool_or", "bool_and")
+        return m.kind == "basic" and m.agg in ("count", "count_distinct", "count_if", "bool_or", "bool_and", "bit_and", "bit_or", "bit_xor")
 
     def _select(self, m: Measure, dialect: str) -> str:
         cols = self.columns_of(m.grain)
@@ -194,6 +210,8 @@ class MeasureGraph:
             if any(not o.include_self for _, o in m.offsets):
                 between += " and not (" + " and ".join(f"s.{a}_{m.grain.level(a)} = x.{a}_{m.grain.level(a)}" for a, _ in m.offsets) + ")"
             x = ", ".join(f"x.{c}" for c in cols)
+            if dialect == "spark" and len(m.offsets) == 1 and m.offsets[0][1].include_self and m.agg in WINDOWED:
+                return self._window(m, on, lead)
             return f"select {x}, {aggregate_sql(m.agg, 's.value', dialect)} as value from {m.sources[0]} x left join {m.sources[0]} s on {same('x', 's', on)} and {between} group by {x}"
         # same, parent, combine: regions of the grain, joined with each source
         text = f"(select distinct {listed or '1 as one'} from r) g"
@@ -211,6 +229,17 @@ class MeasureGraph:
         g = ", ".join(f"g.{c}" for c in cols)
         return f"select {lead}{expr} as value from (select {g + ', ' if cols else ''}{', '.join(values)} from {text})"
 
+    def _window(self, m: Measure, on: list[str], lead: str) -> str:
+        """Siblings along one attribute as a window, which is dealt out by the other attributes, where a self-join would compare all pairs of them."""
+        (a, o), x = m.offsets[0], f"{m.offsets[0][0]}_{m.grain.level(m.offsets[0][0])}"
+        end = lambda n: "current row" if n == 0 else f"{abs(n)} {'preceding' if n < 0 else 'following'}"
+        part = f"partition by {', '.join(on)} " if on else ""
+        framed = aggregate_sql(m.agg, "value", "spark").removeprefix("cast(").removesuffix(" as double)")
+        over = f"{framed} over ({part}order by {x} range between {end(o.lo)} and {end(o.hi)})"
+        empty = "0" if m.agg == "count" else "null"
+        value = f"case when {x} is null then {empty} else {over} end"
+        return f"select {lead}{f'cast({value} as double)' if m.agg in REAL else value} as value from {m.sources[0]}"
+
     def to_dot(self) -> str:
         """Graphviz text of the graph."""
         nodes = [f'  {m.name} [label="{m.name}\\n{m.grain}\\n{m.agg or m.expr or m.kind}"];' for m in self.topo()]

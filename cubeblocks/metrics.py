@@ -62,7 +62,3 @@ def sweep_cf(df: DataFrame, graph: MeasureGraph, m: int, factors: list[int], n_r
     for cf in factors:
         out.append({"cf": cf, "seconds": timed(run(df, graph, cf=cf, m=m).measure(graph.topo()[-1].name)), "shipped": shipped_rows(df, graph, key, cf), "peak": peak_load(df, graph, key, cf, m), "model": cost.model_peak(rows, n_regions, m, d, cf)})
     return out
-
-
-def explain_plan(graph: MeasureGraph, plan) -> str:
-    return f"key {plan.key} (minimal {minimal_key(graph)}), cf {plan.cf}, {plan.m} reducers, about {plan.blocks:.0f} blocks, expected peak {plan.peak:.0f} rows, policy {plan.policy}. {plan.note}".strip()

@@ -21,14 +21,18 @@ def session_conf(spark: SparkSession) -> None:
 
 
 def floor_div(x: Column, n: int) -> Column:
-    """Whole-number division towards minus infinity, exact for longs."""
-    return x if n == 1 else ((x - F.pmod(x, F.lit(n).cast("long"))) / n).cast("long")
-
-
-def level_columns(df: DataFrame, graph: MeasureGraph, key: BlockKey) -> DataFrame:
-    """The used levels as columns (attribute_level, nulls replaced) and each basic measure's value as v_<measure>; nothing else is shipped."""
-    used = graph.used_levels(key.grain)
-    named = {f"{h.name}_{x.name}": F.expr(x.spark) for h in graph.schema.hierarchies for x in h.levels if x.name in used[h.name]}
+    """Whole-number division towards minus infinity, exact for longs (`/` would divide doubles)."""
+    if n == 1:
+        return x
+    by = F.lit(n).cast("long")
+    return F.call_function("div", x - F.pmod(x, by), by)
+
+
+def level_columns(df: DataFrame, graph: MeasureGraph, *keys: BlockKey) -> DataFrame:
+    """The levels that the graph and the keys use as columns (attribute_level, nulls replaced) and each basic measure's value as v_<measure>; nothing
+    else is shipped."""
+    used = {f"{a}_{x}" for k in keys for a, xs in graph.used_levels(k.grain).items() for x in xs}
+    named = {f"{h.name}_{x.name}": F.expr(x.spark) for h in graph.schema.hierarchies for x in h.levels if f"{h.name}_{x.name}" in used}
     kinds = dict(df.select(*[c.alias(n) for n, c in named.items()]).dtypes)
     out = []
     for n, c in named.items():
@@ -42,6 +46,18 @@ def block_columns(key: BlockKey) -> list[str]:
     return [f"b_{a}" for a, _ in key.grain.levels]
 
 
+def readers(key: BlockKey, attribute: str, level: str, cf: int, bounds: dict[str, tuple[int, int]] | None = None) -> Column:
+    """The ordinals of the blocks that read a row, for an attribute with a range."""
+    t, o = F.col(f"{attribute}_{level}"), key.range(attribute)
+    first, last = floor_div(t - o.hi, cf), floor_div(t - o.lo, cf)
+    if not bounds or attribute not in bounds:
+        return F.sequence(first, last)
+    lo, hi = (b // cf for b in bounds[attribute])
+    own = t == NULL_NUMBER
+    first, last = F.when(own, first).otherwise(F.greatest(first, F.lit(lo))), F.when(own, last).otherwise(F.least(last, F.lit(hi)))
+    return F.when(first <= last, F.sequence(first, last)).otherwise(F.array().cast("array<bigint>"))
+
+
 def assign_blocks(rows: DataFrame, key: BlockKey, cf: int = 1, bounds: dict[str, tuple[int, int]] | None = None) -> DataFrame:
     """Every row once per block that reads it. cf neighbouring regions of an attribute with a range share a block.
 
@@ -49,21 +65,24 @@ def assign_blocks(rows: DataFrame, key: BlockKey, cf: int = 1, bounds: dict[str,
     """
     out = rows
     for a, x in key.grain.levels:
-        t, o = F.col(f"{a}_{x}"), key.range(a)
-        if not o:
-            out = out.withColumn(f"b_{a}", t)
-            continue
-        first, last = floor_div(t - o.hi, cf), floor_div(t - o.lo, cf)
-        if bounds and a in bounds:
-            lo, hi = (b // cf for b in bounds[a])
-            own = t == NULL_NUMBER
-            first, last = F.when(own, first).otherwise(F.greatest(first, F.lit(lo))), F.when(own, last).otherwise(F.least(last, F.lit(hi)))
-            out = out.withColumn(f"b_{a}", F.explode(F.when(first <= last, F.sequence(first, last)).otherwise(F.array().cast("array<bigint>"))))
-        else:
-            out = out.withColumn(f"b_{a}", F.explode(F.sequence(first, last)))
+        out = out.withColumn(f"b_{a}", F.explode(readers(key, a, x, cf, bounds)) if key.range(a) else F.col(f"{a}_{x}"))
     return out
 
 
+def destinations(key: BlockKey, cf: int, m: int, bounds: dict[str, tuple[int, int]] | None = None) -> Column:
+    """The reducers (of m) to which a row with level columns goes, one per block that reads it: the shuffle's own placement."""
+
+    def over(levels: list[tuple[str, str]], chosen: list[Column]) -> Column:
+        if not levels:
+            return F.array(F.pmod(F.hash(*chosen), F.lit(m)) if chosen else F.lit(0))
+        (a, x), rest = levels[0], levels[1:]
+        if not key.range(a):
+            return over(rest, [*chosen, F.col(f"{a}_{x}")])
+        return F.flatten(F.transform(readers(key, a, x, cf, bounds), lambda b: over(rest, [*chosen, b])))
+
+    return over(list(key.grain.levels), [])
+
+
 def home_only(df: DataFrame, key: BlockKey, cf: int = 1) -> DataFrame:
     """Rows whose region the block owns; without a range every row is at home."""
     for a, x in key.grain.levels:

@@ -20,8 +20,9 @@ from .early import merged_sql
 
 def same_columns(df: DataFrame) -> DataFrame:
     """Keep all columns in every branch that reads df: branches then ask for the same exchange, and it runs once. The condition always
-    holds; it is not deterministic, so it neither moves below the exchange nor folds away."""
-    return df.where((F.rand(1) + F.pmod(F.hash(*df.columns), F.lit(2))) >= 0.0)
+    holds by its first half, so the second, which names the columns, is never computed; it is not deterministic, so it neither moves below the
+    exchange nor folds away."""
+    return df.where((F.rand(1) >= 0.0) | (F.hash(*df.columns) == 0))
 
 
 def evaluate(blocks: DataFrame, graph: MeasureGraph, key: BlockKey, states: bool = False) -> dict[Grain, DataFrame]:

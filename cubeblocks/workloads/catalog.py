@@ -34,7 +34,8 @@ def measure(make, name: str, **options):
 
     def query(spark, sf_dir):
         graph = make()
-        answer = engine.run(_source(graph)(spark, sf_dir), graph, **options)
+        how = {k: v for k, v in options.items() if k != "split"}
+        answer = (engine.run_split if options.get("split") else engine.run)(_source(graph)(spark, sf_dir), graph, **how)
         return rounded(answer.measure(name), graph._whole(graph.measures[name]))
 
     return query
@@ -53,15 +54,19 @@ GRAPHS = [
     ("", graphs.q2, {}),
     ("", graphs.q3, {}),
     ("", graphs.q4, {}),
-    ("", graphs.q5, {"cf": 8}),
-    ("", graphs.q6, {"cf": 24}),
+    ("", graphs.q5, {"plan": "model"}),
+    ("", graphs.q6, {"plan": "model"}),
     ("", lambda: graphs.ds(0), {}),
     ("", lambda: graphs.ds(1), {}),
     ("", lambda: graphs.ds(2), {}),
-    ("", graphs.docs_quality, {"cf": 2}),
-    ("", graphs.conv_trend, {"cf": 2}),
-    ("", graphs.part_sizes, {"cf": 5}),
-    ("", graphs.two_ranges, {"cf": 2}),
+    ("", graphs.docs_quality, {"plan": "model"}),
+    ("", graphs.conv_trend, {"plan": "model"}),
+    ("", graphs.part_sizes, {"plan": "model"}),
+    ("", graphs.two_ranges, {"plan": "model"}),
+    ("", graphs.ds_events, {}),
+    ("", graphs.more_aggregates, {}),
+    ("", graphs.value_bands, {}),
+    ("", graphs.apart, {"split": True}),
 ]
 
 #: Plan variants of one measure: name -> (graph, measure, options).
@@ -81,8 +86,14 @@ VARIANTS = {
     "early_ds1": (lambda: graphs.ds(1), "ds1_share", {"early": True}),
     "early_ds2": (lambda: graphs.ds(2), "ds2_share", {"early": True}),
     "early_auto_ds0": (lambda: graphs.ds(0), "ds0_share", {"early": "auto"}),
+    "early_ds_events": (graphs.ds_events, "dse2_share", {"early": True}),
+    "plan_min_blocks_q6_top": (graphs.q6, "q6_top", {"plan": "min_blocks", "x": 4}),
+    "plan_sampling_q6_top": (graphs.q6, "q6_top", {"plan": "sampling"}),
+    "plan_model_scan_ex_m4": (graphs.running_example, "m4", {"plan": "model", "mode": "scan"}),
+    "scan_two_ranges": (graphs.two_ranges, "tr_near", {"mode": "scan"}),
+    "scan_q5_prev": (graphs.q5, "q5_prev", {"mode": "scan", "cf": 8}),
     "home_late_ex_m4": (graphs.running_example, "m4", {"cf": 4, "home_filter": "late"}),
-    "q5_prev_24": (lambda: graphs.q5(24), "q5_prev", {"cf": 24}),
+    "q5_prev_24": (lambda: graphs.q5(24), "q5_prev", {"plan": "model"}),
 }
 
 

@@ -107,6 +107,49 @@ def ds(i: int) -> MeasureGraph:
     return g.from_children(f"ds{i}_max", top, "max", f"ds{i}_sum").from_parent(f"ds{i}_of", grain, f"ds{i}_max").combine(f"ds{i}_share", grain, f"ds{i}_sum / nullif(ds{i}_of, 0)", [("same", f"ds{i}_sum"), ("same", f"ds{i}_of")])
 
 
+def ds_events() -> MeasureGraph:
+    """The three granularities of early aggregation on events: per day, hour and minute."""
+    g = MeasureGraph(EV)
+    for i, at in enumerate(("day", "hour", "minute")):
+        grain = Grain.of(E="type", T=at)
+        g = g.basic(f"dse{i}_sum", grain, "sum", "value").from_children(f"dse{i}_max", Grain.of(E="type"), "max", f"dse{i}_sum").from_parent(f"dse{i}_of", grain, f"dse{i}_max")
+        g = g.combine(f"dse{i}_share", grain, f"dse{i}_sum / nullif(dse{i}_of, 0)", [("same", f"dse{i}_sum"), ("same", f"dse{i}_of")])
+    return g
+
+
+def more_aggregates() -> MeasureGraph:
+    """The remaining aggregates that have one answer in every engine."""
+    return parse_graph(
+        """
+        ag_skew @ E:type,T:day = skewness(value)
+        ag_kurt @ E:type,T:day = kurtosis_pop(value)
+        ag_varp @ E:type,T:day = variance_pop(value)
+        ag_stdp @ E:type,T:day = stddev_pop(value)
+        ag_p10 @ E:type,T:day = p10(value)
+        ag_p99 @ E:type,T:day = p99(value)
+        ag_prod @ E:type,T:day = geo_mean(value + 1)
+        ag_band @ E:type,T:day = count_if(value > 100)
+        ag_xor @ E:type,T:day = bit_xor(k)
+        ag_and @ E:type,T:day = bit_and(k)
+        ag_or @ E:type,T:day = bit_or(k)
+        ag_users @ E:type,T:day = count_distinct(user_id)
+        """,
+        EV,
+    )
+
+
+def value_bands() -> MeasureGraph:
+    """A level of bands: records of a band per type and day, and the band's share of the day."""
+    g = parse_graph("vb_n @ E:type,T:day,V:band = count(1)\nvb_all @ E:type,T:day = sum children vb_n\n", EV)
+    return g.from_parent("vb_of", Grain.of(E="type", T="day", V="band"), "vb_all").combine("vb_share", Grain.of(E="type", T="day", V="band"), "vb_n / nullif(vb_of, 0)", [("same", "vb_n"), ("same", "vb_of")])
+
+
+def apart() -> MeasureGraph:
+    """Two unconnected parts: a window over hours of each type, and a count per user."""
+    g = parse_graph("pa_n @ E:type,T:hour = count(1)\npu_n @ U:user = count(1)\npu_sum @ U:u16 = sum children pu_n\n", EV)
+    return g.from_siblings("pa_near", "avg", "pa_n", {"T": Offset(-2, 2)})
+
+
 def docs_quality() -> MeasureGraph:
     g = parse_graph("dq_sum @ G:lang,N:k = sum(quality)\ndq_n @ G:lang,N:k = count(quality)\n", DOCS)
     o = {"N": Offset(-1, 1)}

@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import engine
 from ..keys import BlockKey, minimal_key
 from ..metrics import peak_load
 from ..plans import cost, optimizer
 from ..plans.blocks import assign_blocks, block_accounting, home_only, level_columns
 from ..sources import tables
-from . import graphs
+from . import catalog, cubes, graphs
 
 KEY = BlockKey.of({"T": (0, 1)}, E="type", T="hour")
 FACTORS = (1, 2, 4, 5, 8, 10, 16, 25, 50, 100)
@@ -73,8 +74,23 @@ def _policies(skewed: bool):
     return query
 
 
+#: Policies of the runs under skew: options of engine.run.
+POLICIES = {"normal": {"plan": "model"}, "floor_2": {"plan": "min_blocks", "x": 2}, "floor_4": {"plan": "min_blocks", "x": 4}, "sampling": {"plan": "sampling", "fraction": 0.5}}
+
+
+def _answers(skewed: bool, options: dict):
+    """The last measure of the six-step graph on uniform or squeezed events, with the plan that a policy chooses for eight reducers."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        df, graph = tables.events(spark, sf_dir), graphs.q6()
+        answer = engine.run(tables.squeezed(df) if skewed else df, graph, m=8, **options)
+        return catalog.rounded(answer.measure("q6_top"))
+
+    return query
+
+
 def queries() -> dict:
-    return {
+    return {f"skew_{data}_{policy}": _answers(data == "squeezed", options) for data in ("uniform", "squeezed") for policy, options in POLICIES.items()} | {
         "cost_model": cost_model,
         "block_counts": block_counts,
         "replication": replication,
@@ -86,7 +102,8 @@ def queries() -> dict:
 
 
 _HOUR = "cast(floor(epoch_us(ts) / 3600000000.0) as bigint)"
-SQL = {
+_SQUEEZED = f"""(select * exclude (f) replace (make_timestamp(f + (epoch_us(ts) - f) // 4) as ts) from (select *, (select min(epoch_us(ts)) from events) as f from {cubes.EV.source}))"""
+SQL = {f"skew_{data}_{policy}": graphs.q6().to_sql("q6_top", source=_SQUEEZED if data == "squeezed" else None) for data in ("uniform", "squeezed") for policy in POLICIES} | {
     "cost_model": f"""
 with c as (select sqrt(2 * ln(50)) - (ln(ln(50)) + ln(4 * pi()) - 2 * {cost.GAMMA}) / (2 * sqrt(2 * ln(50))) as c),
 f as (select unnest([{", ".join(map(str, FACTORS))}])::bigint as cf),
