@@ -4,10 +4,12 @@ A document is the set of its five-word shingles (64-bit hashes). Equal sets coll
 ones first: by a count sketch of bounded size over the whole corpus, then by hash. Two sets with Jaccard similarity t share a shingle among
 their first n - ceil(t n) + 1. Classes with the same prefix and size form a group; only groups are posted by prefix shingle.
 
-Finding the links of large near-copy groups takes two rounds, none of which emits all pairs of a group. First every posted
-shingle ties its groups to the smallest one (a star), and every group its members; the ties that hold when verified give components. Then the pairs left to
-decide are those across components; shingles all of whose sets already lie in one component emit nothing. Every pair of sets that shares a prefix
-shingle, fits in size and isn't joined already is verified on the full sets, so the components are those of the exact join.
+Neither round emits all pairs of a near-copy group. First every shared prefix shingle ties its groups to the smallest one (a star), and every group
+its members; the ties that hold when verified give components. Then the group pairs left to decide are those across components, found in two ways. A
+shingle of few groups emits their pairs; those that share enough shingles of their prefixes are expanded to members and verified. A shingle of
+many groups emits none: their members are packed into blocks by the most common such shingle and by size, blocks that share a shingle meet as
+wholes, and a worker counts the shared shingles of all their pairs, verifies those that share enough and returns one link for each two components
+that meet. Every pair of sets that shares a prefix shingle, fits in size and isn't joined already is decided, so the components are those of the exact join.
 """
 
 from __future__ import annotations
@@ -15,7 +17,6 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import documents, hash_words, materialise, mix64, release, shielded, text_chunks
@@ -27,6 +28,10 @@ PERCENT = 80
 SKETCH_BITS = 22
 FILTER_BITS = 28
 _CHUNK = 1 << 16
+#: Most groups of a shingle whose pairs are emitted as rows; beyond it blocks meet.
+FEW = 32
+#: Bytes and documents of a block, about.
+BLOCK_BYTES, BLOCK_DOCS = 1 << 20, 1024
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 
 
@@ -135,55 +140,192 @@ def signatures(texts: DataFrame, ranks) -> DataFrame:
     return texts.mapInArrow(run, "id long, n int, f1 long, f2 long, p1 long, p2 long, prefix array<long>")
 
 
-def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """The pairs (a, b) of ids whose sets reach the similarity. Sets are made anew from the texts of the ids in question only."""
-    spark = pairs.sparkSession
-    pairs = materialise(pairs, "join-pairs")
-    n = pairs.count()
-    bits = min(FILTER_BITS, max(16, (32 * n).bit_length()))
+def wanted_sets(ids: DataFrame, texts: DataFrame) -> DataFrame:
+    """(id, held) for the ids of `ids` (want): their sets, made anew from the texts, as bytes. Repeated ids have one row each. A bitmap of bounded
+    size keeps most other texts from being read into sets; what it lets through too many is asked for by nothing."""
+    spark = texts.sparkSession
+    bits = min(FILTER_BITS, max(16, (16 * ids.count()).bit_length()))
     cells = 1 << bits
     cell = F.pmod(F.xxhash64("want"), F.lit(cells))
-    ids = pairs.select(F.col("a").alias("want")).union(pairs.select(F.col("b").alias("want")))
-    held = ids.select(F.shiftright(cell, 3).cast("int").alias("at"), F.call_function("shiftleft", F.lit(1), F.pmod(cell, F.lit(8)).cast("int")).alias("bit")).groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()  # at most cells / 8 rows
-    table = np.zeros(cells // 8, np.uint8)
-    table[held.column("at").to_numpy()] = held.column("bits").to_numpy().astype(np.uint8)
+    one = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(cell, F.lit(64)).cast("int"))
+    held = ids.select(F.shiftright(cell, 6).cast("int").alias("at"), one.alias("bit")).groupBy("at").agg(F.bit_or("bit").alias("bits")).toArrow()  # at most cells / 64 rows, 4.2 million
+    table = np.zeros(cells // 64, np.int64)
+    table[held.column("at").to_numpy()] = held.column("bits").to_numpy()
     shared = spark.sparkContext.broadcast(table)  # cells / 8 bytes, 32 MB at most
 
     @F.pandas_udf("boolean")
     def maybe(cell):
         x = cell.to_numpy()
-        return cell.__class__((shared.value[x >> 3] >> (x & 7)) & 1 == 1)
-
-    # a text too many makes a set that no pair asks for
-    wanted = texts.where(maybe(F.pmod(F.xxhash64("id"), F.lit(cells))))
+        return cell.__class__((shared.value[x >> 6] >> (x & 63)) & 1 == 1)
 
     def sets(batches):
         for batch in batches:
-            col = batch.column(0).to_pylist()
+            col, out, size = batch.column(0).to_pylist(), [], 0
+            rows = lambda out: pa.RecordBatch.from_arrays([pa.array([i for i, _ in out], pa.int64()), pa.array([s for _, s in out], pa.binary())], names=["id", "held"])
             for i, s in shingle_sets(batch.column(1)):
-                yield pa.RecordBatch.from_arrays([pa.array([col[i]], pa.int64()), pa.array([s.astype("<u8").tobytes()], pa.binary())], names=["id", "held"])
+                out.append((col[i], s.astype("<u8").tobytes()))
+                size += len(out[-1][1])
+                if size >= BLOCK_BYTES:
+                    yield rows(out)
+                    out, size = [], 0
+            if out:
+                yield rows(out)
+
+    made = texts.where(maybe(F.pmod(F.xxhash64("id"), F.lit(cells)))).mapInArrow(sets, "id long, held binary")
+    made = materialise(made, "join-sets")
+    shared.unpersist()
+    return made
 
-    made = materialise(wanted.mapInArrow(sets, "id long, held binary"), "join-sets")
+
+def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) of ids whose sets reach the similarity; a is an id of many pairs, b of few."""
+    spark = pairs.sparkSession
+    pairs = materialise(pairs, "join-pairs")
+    made = wanted_sets(pairs.select(F.col("a").alias("want")).union(pairs.select(F.col("b").alias("want"))), texts)
 
     def check(batches):
         for batch in batches:
             keep = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                x, y = np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8")
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(100 * both >= PERCENT * (len(x) + len(y) - both))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     left, right = made.select(F.col("id").alias("a"), F.col("held").alias("ha")), made.select(F.col("id").alias("b"), F.col("held").alias("hb"))
-    # a is the star of many pairs, b of few: the sets of all meet their pairs first, then the few stars' sets come to those
+    # the sets of all meet their pairs first, then the few stars' sets come to those
     stars = left.join(pairs.select(F.col("a").alias("_a")).distinct().hint("merge"), F.col("a") == F.col("_a"), "left_semi")
     joined = pairs.hint("merge").join(right, "b").hint("merge").join(stars, "a").select("a", "b", "ha", "hb")
     found = materialise(joined.mapInArrow(check, "a long, b long").distinct(), "join-links")
-    shared.unpersist()
     release(spark, pairs, made)
     return found
 
 
+# ---- blocks of documents that meet as wholes -----------------------------------------------------------------------
+
+
+def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many values each set on the left shares with each on the right."""
+    shape = len(left), len(right)
+    total = np.zeros(shape, np.float32)  # whole numbers below 2^24
+    sizes = [len(x) for x in left], [len(x) for x in right]
+    tokens, of = np.unique(np.concatenate([*left, *right]), return_inverse=True)
+    cut = sum(sizes[0])
+    row = [np.repeat(np.arange(n), x) for n, x in zip(shape, sizes, strict=True)]
+    at = [of[:cut], of[cut:]]
+    times = [np.bincount(x, minlength=len(tokens)) for x in at]
+    product = times[0] * times[1]
+    common = np.flatnonzero(product * 16 >= shape[0] * shape[1])
+    for i in range(0, len(common), 512):
+        part = common[i : i + 512]
+        place = np.full(len(tokens), -1)
+        place[part] = np.arange(len(part))
+        sides = []
+        for k in (0, 1):
+            has = np.zeros((shape[k], len(part)), np.float32)
+            here = place[at[k]] >= 0
+            has[row[k][here], place[at[k][here]]] = 1
+            sides.append(has)
+        total += sides[0] @ sides[1].T
+    product[common] = 0
+    here = [product[x] > 0 for x in at]
+    (lrow, lat), (rrow, rat) = ((row[k][here[k]], at[k][here[k]]) for k in (0, 1))
+    order = np.argsort(rat, kind="stable")
+    rrow, first = rrow[order], np.concatenate([[0], np.cumsum(np.bincount(rat, minlength=len(tokens)))])
+    n = first[lat + 1] - first[lat]
+    ends = np.cumsum(n)
+    flat = total.reshape(-1)
+    i = 0
+    while i < len(lat):
+        j = max(i + 1, int(np.searchsorted(ends, (ends[i - 1] if i else 0) + 2_000_000, side="right")))
+        k = n[i:j]
+        within = np.arange(int(k.sum())) - np.repeat(np.cumsum(k) - k, k)
+        key, c = np.unique(np.repeat(lrow[i:j] * shape[1], k) + rrow[np.repeat(first[lat[i:j]], k) + within], return_counts=True)
+        flat[key] += c
+        i = j
+    return total
+
+
+def _needed(m, n):
+    """Shingles that sets of m and n must share."""
+    return -(-PERCENT * (m + n) // (100 + PERCENT))
+
+
+def _opened(docs) -> tuple:
+    """id, gid, comp, n, tokens and sets of a block's documents."""
+    values = docs.values
+    numbers = [values.field(c).to_numpy(zero_copy_only=False) for c in ("id", "gid", "comp", "n")]
+    tokens = values.field("tokens")
+    ends, flat = tokens.offsets.to_numpy(), tokens.values.to_numpy(zero_copy_only=False)
+    return *numbers, [flat[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)], [np.frombuffer(x.as_buffer(), "<u8") for x in values.field("held")]
+
+
+def _spanning(left: tuple, right: tuple, same: bool, by_prefix: bool) -> list[tuple[int, int]]:
+    """Links between documents of two blocks, of all that hold as many as join the same components. With by_prefix only pairs of different groups
+    whose tokens meet as often as prefixes of linked sets must."""
+    (ids, gid, comp, n, tokens, held), (ids2, gid2, comp2, n2, tokens2, held2) = left, right
+    m, k = n[:, None].astype(np.int64), n2[None, :].astype(np.int64)
+    open_ = (comp[:, None] != comp2[None, :]) & (100 * np.minimum(m, k) >= PERCENT * np.maximum(m, k))
+    if same:
+        open_ &= np.arange(len(ids))[:, None] < np.arange(len(ids2))[None, :]
+    if by_prefix:
+        open_ &= gid[:, None] != gid2[None, :]
+        if open_.any():
+            least = np.maximum(1, _needed(m, k) - -(-PERCENT * np.maximum(m, k) // 100) + 1)
+            open_ &= overlaps(tokens, tokens2) >= least
+    x, y = np.nonzero(open_)
+    if not len(x):
+        return []
+    if len(x) > 4 * (len(ids) + len(ids2)):  # most pairs: counted together
+        holds = overlaps(held, held2)[x, y] >= _needed(n[x].astype(np.int64), n2[y].astype(np.int64))
+        x, y, sure = x[holds], y[holds], True
+    else:
+        sure = False
+    parent: dict[int, int] = {}
+
+    def root(c):
+        while parent.get(c, c) != c:
+            c = parent[c]
+        return c
+
+    out = []
+    for i, j in zip(x.tolist(), y.tolist(), strict=True):
+        a, b = root(int(comp[i])), root(int(comp2[j]))
+        if a != b and (sure or len(np.intersect1d(held[i], held2[j], assume_unique=True)) >= _needed(int(n[i]), int(n2[j]))):
+            parent[max(a, b)] = min(a, b)
+            out.append((int(ids[i]), int(ids2[j])))
+    return out
+
+
+def block_links(items: DataFrame, homes: DataFrame, by_prefix: bool) -> DataFrame:
+    """Links (a, b) between documents of the homes that meet. items: home, kind, id, gid, comp, n, tokens, held; homes: home, kind, home2, kind2, each
+    pair once. A home's documents are dealt into blocks of bounded size, and every two blocks of homes that meet go to a worker together."""
+    bytes_ = F.sum(8 * F.size("tokens") + F.length("held"))
+    splits = F.ceil(F.greatest(bytes_ / BLOCK_BYTES, F.count(F.lit(1)) / BLOCK_DOCS)).cast("int")
+    parts = materialise(items.groupBy("home", "kind").agg(splits.alias("splits")), "join-homes")
+    dealt = items.join(parts, ["home", "kind"]).withColumn("split", F.pmod(F.xxhash64("id"), F.col("splits")).cast("int"))
+    # bounded: a block has about BLOCK_BYTES
+    blocks = materialise(dealt.groupBy("home", "kind", "split").agg(F.collect_list(F.struct("id", "gid", "comp", "n", "tokens", "held")).alias("docs")), "join-blocks")
+    other = parts.select(F.col("home").alias("home2"), F.col("kind").alias("kind2"), F.col("splits").alias("splits2"))
+    upto = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+    meet = homes.join(parts, ["home", "kind"]).join(other, ["home2", "kind2"]).withColumn("split", upto("splits")).withColumn("split2", upto("splits2"))
+    same = (F.col("home") == F.col("home2")) & (F.col("kind") == F.col("kind2"))
+    meet = meet.where(~same | (F.col("split") <= F.col("split2"))).select("home", "kind", "split", "home2", "kind2", "split2", (same & (F.col("split") == F.col("split2"))).alias("same"))
+    second = blocks.toDF("home2", "kind2", "split2", "docs2")
+    joined = meet.hint("merge").join(blocks, ["home", "kind", "split"]).hint("merge").join(second, ["home2", "kind2", "split2"]).select("docs", "docs2", "same")
+
+    def run(batches):
+        for batch in batches:
+            out = []
+            for left, right, same in zip(*batch.columns, strict=True):
+                out += _spanning(_opened(left), _opened(right), same.as_py(), by_prefix)
+            yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    links = materialise(joined.mapInArrow(run, "a long, b long").distinct(), "join-links")
+    release(items.sparkSession, parts, blocks)
+    return links
+
+
 def _shared_least(m, n):
     """Shingles that two sets of m and n must share at least among the first n - ceil(t max) + 1 (m - ceil(t max) + 1) of each: where one of
     them ends first, that set has ceil(t max) - 1 shingles left, while the overlap must be t / (1 + t) (m + n)."""
@@ -203,48 +345,80 @@ def _fits(m, n):
 
 
 def join_classes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(signatures, classes): classes has f1, f2, n, rep (smallest id of the equal sets) and comp (smallest id of the component)."""
+    """(sizes, classes): sizes has id, n, f1, f2 of every row, classes f1, f2, n, rep (smallest id of the equal sets) and comp (smallest id of the
+    component)."""
     spark = docs.sparkSession
     texts = _slim(docs, id_col, text_col)
     ranks = spark.sparkContext.broadcast(count_sketch(texts))
-    sig = materialise(signatures(texts, ranks), "join-signatures")
-    classes = materialise(sig.where("n > 0").groupBy("f1", "f2", "n", "p1", "p2").agg(F.min("id").alias("rep")), "join-classes")
-    group = W.partitionBy("p1", "p2", "n")
-    members = materialise(classes.select("rep", "n", F.min("rep").over(group).alias("gid"), F.count(F.lit(1)).over(group).alias("size")), "join-members")
-    leaders = members.where("rep = gid").select(F.col("gid").alias("lead"))
-    posted = sig.select("id", "n", "prefix").join(leaders.hint("merge"), F.col("id") == F.col("lead"), "left_semi").select(F.col("id").alias("gid"), "n", F.posexplode("prefix").alias("at", "token"))
-    token = W.partitionBy("token")
-    shared_by = posted.select("token", "gid", "n", (F.col("n") - F.col("at")).alias("room"), F.count(F.lit(1)).over(token).alias("times"), F.min(F.struct("gid", "n")).over(token).alias("star")).where("times > 1")
-    postings = materialise(shared_by.select("token", "gid", "n", "room", F.col("star.gid").alias("star"), F.col("star.n").alias("star_n")), "join-postings")
+    full = materialise(signatures(texts, ranks), "join-signatures")
+    ranks.unpersist()
+    sizes = materialise(full.select("id", "n", "f1", "f2"), "join-sizes")
+    classes = full.where("n > 0").groupBy("f1", "f2", "n", "p1", "p2").agg(F.min("id").alias("rep"))
+    classes = materialise(classes, "join-classes")
+    # of equal sets one stands for all; its group is that of its prefix and size
+    groups = materialise(full.where("n > 0").groupBy("p1", "p2", "n").agg(F.min("id").alias("gid"), F.first("prefix").alias("prefix")), "join-groups")
+    release(spark, full)
+    named = groups.select("p1", "p2", "n", "gid")
+    members = materialise(classes.join(named, ["p1", "p2", "n"]).select("rep", "n", "gid"), "join-members")
+    spots = groups.select("gid", "n", F.posexplode("prefix").alias("at", "token")).select("token", "gid", "n", (F.col("n") - F.col("at")).alias("room"))
+    tokens = materialise(spots.groupBy("token").agg(F.count(F.lit(1)).alias("times"), F.min("gid").alias("star")).where("times > 1"), "join-tokens")
     release(spark)
+    postings = materialise(spots.join(tokens, "token"), "join-postings")
+    release(spark, tokens, groups)
 
     # round 1: each group to the star with which it shares most shingles, members to their group's first
-    counted = postings.where((F.col("gid") != F.col("star")) & _fits(F.col("n"), F.col("star_n"))).groupBy("gid", "star", "n", "star_n").agg(F.count(F.lit(1)).alias("shared"))
-    ties = counted.where(F.col("shared") >= _shared_least(F.col("n"), F.col("star_n"))).groupBy(F.col("gid").alias("b")).agg(F.min(F.struct(-F.col("shared"), "star"))["star"].alias("a")).select("a", "b")
+    star = members.where("rep = gid").select(F.col("gid").alias("_star"), F.col("n").alias("star_n"))
+    counted = postings.where("gid <> star").groupBy("gid", "star", "n").agg(F.count(F.lit(1)).alias("shared")).join(star, F.col("star") == F.col("_star"))
+    near = counted.where(_fits(F.col("n"), F.col("star_n")) & (F.col("shared") >= _shared_least(F.col("n"), F.col("star_n"))))
+    ties = near.groupBy(F.col("gid").alias("b")).agg(F.min(F.struct(-F.col("shared"), "star"))["star"].alias("a")).select("a", "b")
     inner = members.where("rep <> gid").select(F.col("gid").alias("a"), F.col("rep").alias("b"))
     links = verified(ties.union(inner), texts)
     comp = connected(links)
-    placed = materialise(members.join(comp, F.col("rep") == F.col("id"), "left").select("rep", "n", "gid", "size", F.coalesce("comp", "rep").alias("comp")), "join-placed")
-
-    # round 2: what shares a token across components, members expanded
-    by_token = postings.select("token", F.col("gid").alias("_g"), "room").join(placed, F.col("_g") == F.col("gid")).select("token", "rep", placed["n"], "comp", "room", F.lit(1).alias("weight"))
-    by_group = placed.where("size > 1").select(F.xxhash64("gid", F.lit("group")).alias("token"), "rep", "n", "comp", F.col("n").alias("room"), F.col("n").alias("weight"))
-    spots = by_token.union(by_group)
-    parts = spots.groupBy("token", "comp").agg(F.min("n").alias("least"), F.max("room").alias("room"))
-    open_ = materialise(parts.withColumn("parts", F.count(F.lit(1)).over(W.partitionBy("token"))).where("parts > 1").drop("parts"), "join-open")
-    other = open_.select(F.col("token").alias("token2"), F.col("comp").alias("comp2"), F.col("least").alias("least2"), F.col("room").alias("room2"))
-    near = _within("least2", "room") & _within("least", "room2")
-    across = open_.join(other, (F.col("token") == F.col("token2")) & (F.col("comp") < F.col("comp2")) & near).select(F.col("token").alias("t"), F.col("comp").alias("c1"), F.col("comp2").alias("c2"))
-    open_spots = materialise(spots.join(open_.select(F.col("token").alias("t"), F.col("comp").alias("c")), (F.col("token") == F.col("t")) & (F.col("comp") == F.col("c")), "left_semi"), "join-spots")
-    one = open_spots.select(F.col("token").alias("t1"), F.col("comp").alias("k1"), F.col("rep").alias("a"), F.col("n").alias("na"), F.col("room").alias("room_a"), "weight")
-    two = open_spots.select(F.col("token").alias("t2"), F.col("comp").alias("k2"), F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("room").alias("room_b"))
-    rest = across.join(one, (F.col("t") == F.col("t1")) & (F.col("c1") == F.col("k1"))).join(two, (F.col("t") == F.col("t2")) & (F.col("c2") == F.col("k2")) & _within("nb", "room_a") & _within("na", "room_b"))
-    # pairs of one group share all their prefix: their pseudo-shingle stands for as many as are needed
-    met = rest.groupBy("a", "b", "na", "nb").agg(F.sum("weight").alias("shared")).where(F.col("shared") >= _shared_least(F.col("na"), F.col("nb")))
-    more = verified(met.select("a", "b"), texts)
-    final = connected(links.union(more))
+    placed = materialise(members.join(comp, F.col("rep") == F.col("id"), "left").select("rep", "n", "gid", F.coalesce("comp", "rep").alias("comp")), "join-placed")
+    release(spark, members)
+
+    # round 2: shingles that stand in several components, group by group
+    spans = materialise(placed.groupBy("gid").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.min("n").alias("_n")), "join-spans")
+    placed_spots = postings.join(spans.select(F.col("gid").alias("_g"), "low", "high"), F.col("gid") == F.col("_g")).select("token", "gid", "n", "room", "times", "low", "high")
+    placed_spots = materialise(placed_spots, "join-spots")
+    release(spark, postings)
+    open_tokens = placed_spots.groupBy("token").agg(F.min("low").alias("_low"), F.max("high").alias("_high")).where("_low < _high").select(F.col("token").alias("_t"))
+    open_ = materialise(placed_spots.join(open_tokens, F.col("token") == F.col("_t"), "left_semi"), "join-open")
+    release(spark, placed_spots)
+    crowd = F.col("times") > FEW
+    # how many shingles with crowds a group has besides those counted row by row
+    crowds = open_.where(crowd).groupBy(F.col("gid").alias("_g")).agg(F.collect_list("token").alias("tokens"), F.max(F.struct("times", "token"))["token"].alias("home"))
+    crowds = materialise(crowds, "join-crowds")
+    many = crowds.select("_g", F.size("tokens").alias("many"))
+    few = open_.where(~crowd).join(many, F.col("gid") == F.col("_g"), "left").select("token", "gid", "n", "room", "low", "high", F.coalesce("many", F.lit(0)).alias("many"))
+    other = few.toDF("token2", "gid2", "n2", "room2", "low2", "high2", "many2")
+    apart = (F.least("low", "low2") < F.greatest("high", "high2")) & _fits(F.col("n"), F.col("n2")) & _within("n2", "room") & _within("n", "room2")
+    met = few.join(other, (F.col("token") == F.col("token2")) & (F.col("gid") < F.col("gid2")) & apart).groupBy("gid", "gid2", "n", "n2", "many", "many2").agg(F.count(F.lit(1)).alias("shared"))
+    met = met.where(F.col("shared") + F.least("many", "many2") >= _shared_least(F.col("n"), F.col("n2"))).select("gid", "gid2")
+    pairs = materialise(met.union(spans.where("low < high").select("gid", F.col("gid").alias("gid2"))), "join-group-pairs")
+    asked = pairs.select(F.col("gid").alias("_g")).union(pairs.select(F.col("gid2").alias("_g"))).distinct()
+    of_pairs = placed.join(asked, F.col("gid") == F.col("_g"), "left_semi").select("rep", "n", "gid", "comp", F.col("gid").alias("home"), F.lit(0).alias("kind"), F.array().cast("array<bigint>").alias("tokens"))
+    of_crowds = placed.join(crowds, F.col("gid") == F.col("_g")).select("rep", "n", "gid", "comp", "home", _size_class(F.col("n")).alias("kind"), "tokens")
+    wanted = of_pairs.select(F.col("rep").alias("want")).union(of_crowds.select(F.col("rep").alias("want")))
+    sets = wanted_sets(materialise(wanted.distinct(), "join-wanted"), texts)
+    filled = lambda x: x.join(sets, F.col("rep") == F.col("id")).select("home", "kind", "id", "gid", "comp", "n", "tokens", "held")
+    at = open_.where(crowd).join(crowds.select("_g", "home"), F.col("gid") == F.col("_g")).select("token", "home", _size_class(F.col("n")).alias("kind")).distinct()
+    at2 = at.toDF("token2", "home2", "kind2")
+    in_order = F.struct("home", "kind") <= F.struct("home2", "kind2")
+    homes = at.join(at2, (F.col("token") == F.col("token2")) & in_order & (F.abs(F.col("kind") - F.col("kind2")) <= 1)).select("home", "kind", "home2", "kind2").distinct()
+    alone = pairs.select(F.col("gid").alias("home"), F.lit(0).alias("kind"), F.col("gid2").alias("home2"), F.lit(0).alias("kind2"))
+    more = block_links(filled(of_pairs), alone, False)
+    crowded = block_links(filled(of_crowds), homes, True)
+    final = connected(links.union(more).union(crowded))
     done = placed.select("rep").join(final, F.col("rep") == F.col("id"), "left").select(F.col("rep").alias("_rep"), F.coalesce("comp", "rep").alias("comp"))
-    return sig, classes.join(done, F.col("rep") == F.col("_rep")).select("f1", "f2", "n", "rep", "comp")
+    named = materialise(classes.join(done, F.col("rep") == F.col("_rep")).select("f1", "f2", "n", "rep", "comp"), "join-named")
+    release(spark, classes, placed, spans, open_, crowds, pairs, sets, links, more, crowded)
+    return sizes, named
+
+
+def _size_class(n):
+    """A power that sets of similar size have in common or next to each other: 1.25, the largest ratio of sizes, is less than one step."""
+    return F.floor(F.log(n.cast("double")) / F.log(F.lit(1.3))).cast("int")
 
 
 def components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
