@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -17,11 +18,14 @@ _own_dir: str | None = None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (spark.checkpoint.dir); a folder of our own only where that is unset."""
+    """The cluster's shared folder (spark.checkpoint.dir); where that is unset, a folder of our own on a local master, and an error on a cluster,
+    whose executors would not see it."""
     global _own_dir
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     if _own_dir is None:
         _own_dir = "file://" + tempfile.mkdtemp(prefix="cubeblocks-")
     return _own_dir
@@ -66,6 +70,14 @@ def shielded(docs: DataFrame) -> tuple[DataFrame, dict[str, Column], list[Column
     return inner, by_name, [F.col(f"__in{i}").alias(n) for i, n in enumerate(docs.columns)]
 
 
+def free_name(name: str, taken: list[str]) -> str:
+    """name, with as many underscores in front as it takes to differ from the names taken (Spark's names ignore case)."""
+    held = {t.lower() for t in taken}
+    while name.lower() in held:
+        name = "_" + name
+    return name
+
+
 def bind(value: Column, body) -> Column:
     """body(value) with value computed once, even where body uses it inside other lambdas."""
     return F.transform(F.array(value), body)[0]

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_SEPARATORS, documents, shielded
+from .common import WORD_SEPARATORS, documents, free_name, shielded
 
 RATIO = 0.1
 MIN_PAGES = 3
@@ -46,11 +46,13 @@ def _lines(pages: DataFrame) -> DataFrame:
 
 
 def drop_boilerplate(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host=None, ratio: float = RATIO, min_pages: int = MIN_PAGES, report: bool = False) -> DataFrame:
-    """docs with the boilerplate lines of each host taken out of the text; with report, also _n_lines and _n_dropped.
+    """docs with the boilerplate lines of each host taken out of the text; with report, also _n_lines and _n_dropped (with an underscore more each
+    where docs has columns of those names).
 
     host: a function from docs' columns (by name) to the host's column; by default the column source.
     A null text stays null, a text of which nothing is left becomes empty; pages without host form a host of their own; every
-    row counts as a page, repeated rows too; other columns pass through whatever their names.
+    row counts as a page, repeated rows too; a text of any length counts whole; an empty table gives no rows; other columns pass through
+    whatever their names.
     """
     names = docs.columns
     docs, own, restored = shielded(docs)
@@ -67,7 +69,7 @@ def drop_boilerplate(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     if report:
         before = F.when(text.isNull(), F.lit(0)).otherwise(F.size(F.split(text, "\n"))).cast("long")
         after = F.when(F.col("_drop").isNull(), before).otherwise(F.size(kept).cast("long"))
-        out += [before.alias("_n_lines"), (before - after).alias("_n_dropped")]
+        out += [before.alias(free_name("_n_lines", names)), (before - after).alias(free_name("_n_dropped", names))]
     return joined.select(*out)
 
 

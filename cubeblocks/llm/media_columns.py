@@ -45,7 +45,7 @@ def clip_rows(media: DataFrame, *, id_col: str, media_col: str = "media") -> Dat
             for data in batch.column(1).to_pylist():
                 try:
                     rows.append(clips_of(Avi(data)) if data else [])
-                except (ValueError, IndexError, KeyError, struct.error):
+                except (ValueError, LookupError, ArithmeticError, StopIteration, MemoryError, struct.error):
                     rows.append([])
             kind = pa.list_(pa.struct([("clip", pa.int32()), ("first_frame", pa.int32()), ("n_frames", pa.int32()), ("start_s", pa.float64()), ("end_s", pa.float64()), ("undecoded", pa.int32())]))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(rows, kind)], names=["_id", "clips"])

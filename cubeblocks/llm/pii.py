@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import bind, documents, materialise, shielded
+from .common import bind, documents, free_name, materialise, shielded
 
 KEY = "surrogates-1"
 
@@ -183,9 +183,11 @@ def surrogate_table(entities: DataFrame) -> DataFrame:
 
 
 def replace_entities(docs: DataFrame, *, text_col: str = "text", report: bool = False) -> DataFrame:
-    """docs with every detected entity replaced by its surrogate; with report, also _n_entities.
+    """docs with every detected entity replaced by its surrogate; with report, also _n_entities (with an underscore more where docs has a column
+    of that name).
 
-    Null and empty texts stay as they are; equal rows are treated alike; other columns pass through whatever their names.
+    Null and empty texts stay as they are; texts of any length are searched whole; equal rows are treated alike; an empty table gives no rows; other
+    columns pass through whatever their names.
     """
     names = docs.columns
     docs, own, restored = shielded(docs)
@@ -204,10 +206,10 @@ def replace_entities(docs: DataFrame, *, text_col: str = "text", report: bool =
     gaps = F.split(text, ANY)
     joined = bind(gaps, lambda g: F.array_join(F.transform(g, lambda x, i: F.concat(x, F.coalesce(F.get(F.col("_news"), i), F.lit("")))), ""))
     done = marked.join(lists, F.col("_rid") == F.col("_rid2"))
-    out = done.select(*[joined.alias(n) if n == text_col else c for n, c in zip(names, restored, strict=True)], F.size("_entities").cast("long").alias("_n_entities"))
-    rest = found.where(~has).select(*restored, F.lit(0).cast("long").alias("_n_entities"))
-    all_ = rest.union(out)
-    return all_ if report else all_.drop("_n_entities")
+    counted = lambda n: [n.cast("long").alias(free_name("_n_entities", names))] if report else []
+    out = done.select(*[joined.alias(n) if n == text_col else c for n, c in zip(names, restored, strict=True)], *counted(F.size("_entities")))
+    rest = found.where(~has).select(*restored, *counted(F.lit(0)))
+    return rest.union(out)
 
 
 def op3_pii_surrogates(spark, sf_dir: str) -> DataFrame:

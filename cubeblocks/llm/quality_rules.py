@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SEPARATOR_RUN, WORD_SEPARATORS, documents, materialise, shielded
+from .common import SEPARATOR_RUN, WORD_SEPARATORS, documents, free_name, materialise, shielded
 
 #: Rule name -> cutoffs, from the mildest to the sharpest. A document is rejected when its value is above the cutoff.
 LADDERS: dict[str, tuple[float, ...]] = {
@@ -127,12 +127,8 @@ def certified_cutoffs(scored: DataFrame, labels: DataFrame, risk: float = RISK,
     return best.groupBy("_stratum").agg(F.map_from_entries(F.collect_list(F.struct("rule", "cutoff"))).alias("_cutoffs"))
 
 
-def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang", risk: float = RISK, error: float = ERROR, keep_text: bool = True) -> DataFrame:
-    """docs (without its texts if not keep_text) with the struct column _quality (counts, base_failed, kept) added.
-
-    Null text counts as empty and fails the base rules; a null stratum is a stratum of its own ("\\u0000null"); repeated rows are
-    judged alike; other columns pass through whatever their names.
-    """
+def _judged(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, stratum_col: str, risk: float, error: float, keep_text: bool) -> tuple[DataFrame, list[Column]]:
+    """docs under internal names with the struct _quality, and the columns that restore docs."""
     c, names = F.col("_c"), docs.columns
     docs, own, restored = shielded(docs)
     kept = [i for i, n in enumerate(names) if keep_text or n != text_col]
@@ -149,12 +145,24 @@ def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_co
         over = over | F.coalesce(value > F.element_at(F.col("_cutoffs"), rule), F.lit(False))
     joined = counted.join(cut, F.col("_stratum") == F.col("_cut_stratum"), "left")
     verdict = F.struct(*[c[n].alias(n) for n in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")], base_failed(c).alias("base_failed"), (~base_failed(c) & ~over).alias("kept"))
-    return joined.select(*[restored[i] for i in kept], verdict.alias("_quality"))
+    return joined.select(*[f"__in{i}" for i in kept], verdict.alias("_quality")), [restored[i] for i in kept]
+
+
+def judge(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", stratum_col: str = "lang", risk: float = RISK, error: float = ERROR, keep_text: bool = True) -> DataFrame:
+    """docs (without its texts if not keep_text) with the struct column _quality (counts, base_failed, kept) added; where docs has a column of that
+    name, the struct's has an underscore more.
+
+    Null text counts as empty and fails the base rules; a text of any length counts whole; a null stratum is a stratum of its own
+    ("\\u0000null"); repeated rows are judged alike; an empty table gives no rows; other columns pass through whatever their names.
+    """
+    out, restored = _judged(docs, labels, id_col, text_col, stratum_col, risk, error, keep_text)
+    return out.select(*restored, F.col("_quality").alias(free_name("_quality", docs.columns)))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The documents that the rules keep, with their own columns."""
-    return judge(docs, labels).where("_quality.kept").drop("_quality")
+    """The documents that the rules keep, with their own columns; the cases are those of `judge`."""
+    out, restored = _judged(docs, labels, "doc_id", "text", "lang", RISK, ERROR, True)
+    return out.where("_quality.kept").select(*restored)
 
 
 def op2_quality_rules(spark, sf_dir: str) -> DataFrame:

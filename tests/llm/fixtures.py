@@ -4,6 +4,7 @@ import random
 
 from pyspark.sql import types as T
 
+CLASHING = ["_mix", "_quality", "_n_entities", "_n_lines", "_n_dropped", "_ka", "split"]
 SCHEMA = T.StructType(
     [
         T.StructField("doc_id", T.LongType()),
@@ -15,6 +16,7 @@ SCHEMA = T.StructType(
         T.StructField("_size", T.IntegerType()),
         T.StructField("__in0", T.StringType()),
         T.StructField("token", T.StringType()),
+        *[T.StructField(c, T.StringType()) for c in CLASHING],
     ]
 )
 
@@ -39,7 +41,7 @@ def rows(seed: int = 7) -> list[tuple]:
     out = []
     for i, t in enumerate(texts):
         t = f"{line}\n{t}" if t and i % 3 == 0 and len(t) > 20 else t
-        out.append((i * 3, t, [None, "en", "fr"][i % 3], [None, "", "src1", "src2", "src1"][i % 5], None if t is None else len(t), "c", i, "in", "tok"))
+        out.append((i * 3, t, [None, "en", "fr"][i % 3], [None, "", "src1", "src2", "src1"][i % 5], None if t is None else len(t), "c", i, "in", "tok", *CLASHING))
     return out + [out[15], out[15]]
 
 
