@@ -448,3 +448,22 @@ def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text")
 
 def op1_ngram_jaccard_join(spark, sf_dir: str) -> DataFrame:
     return components(documents(spark, sf_dir))
+
+
+_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+SQL = {
+    "op1_ngram_jaccard_join": f"""
+with recursive w as (
+  select doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), '{_UPPER}', '{_UPPER.lower()}'), '[ \\t\\n\\x0B\\f\\r]+'), lambda x: x <> '') as w from documents),
+s as (
+  select doc_id, list_sort(list_distinct(case when len(w) >= {WORDS} then list_transform(range(1, len(w) - {WORDS - 2}), lambda i: array_to_string(w[i:i + {WORDS - 1}], ' '))
+    when len(w) > 0 then [array_to_string(w, ' ')] else [] end)) as s from w),
+e as (select doc_id, len(s) as n, unnest(s) as g from s),
+links as (
+  select a.doc_id as a, b.doc_id as b from e a join e b on a.g = b.g and a.doc_id <> b.doc_id
+  group by a.doc_id, b.doc_id, a.n, b.n having 100 * count(*) >= {PERCENT} * (a.n + b.n - count(*))),
+reach(id, comp) as (select doc_id, doc_id from documents union select b, comp from reach join links on id = a),
+c as (select id, min(comp) as component_id from reach group by id)
+select doc_id, len(s)::bigint as n_shingles, component_id, case when len(s) > 0 then min(doc_id) over (partition by s) else doc_id end as set_rep
+from s join c on doc_id = id"""
+}

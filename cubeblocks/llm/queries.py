@@ -23,4 +23,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {**quality_rules.SQL, **mixing.SQL, **line_dedup.SQL}
+    return {**ngram_join.SQL, **quality_rules.SQL, **mixing.SQL, **line_dedup.SQL}
