@@ -191,6 +191,30 @@ def test_streaming_blocks(spark, sf, events, tmp_path):
     assert got.select("measure", F.to_json("region")).distinct().count() == got.count()
 
 
+def test_streaming_restart_answers_each_block_once(spark, sf, events, tmp_path):
+    """Records in three runs of the same stream, some of them late; the open blocks are closed at the end."""
+    from cubeblocks.streaming import blocks
+
+    g, cf = graphs.running_example(), 24
+    raw = spark.read.parquet(f"{sf}/events.parquet")
+    days = [r[0] for r in raw.select(F.to_date("ts").alias("d")).distinct().orderBy("d").collect()]
+    cuts = [days[0], days[10], days[20], days[-1]]
+    paths = {n: str(tmp_path / n) for n in ("in", "store", "out", "cp")}
+    for i, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
+        part = raw.where(F.to_date("ts").between(a, b) if i == 2 else (F.to_date("ts") >= a) & (F.to_date("ts") < b))
+        part.coalesce(1).write.mode("append").parquet(paths["in"])
+        stream = spark.readStream.schema(raw.schema).parquet(paths["in"]).withColumn("k", F.get_json_object("props", "$.k").cast("long"))
+        blocks.measures_by_batch(stream, g, "ts", paths["store"], paths["out"], paths["cp"], cf=cf).awaitTermination()
+    blocks.close(spark, g, paths["store"], paths["out"], cf)
+    flat = lambda df: sorted((r[0], r[1], None if r[2] is None else round(r[2], 6)) for r in df.select("measure", F.to_json("region"), "value").collect())
+    assert flat(spark.read.parquet(paths["out"])) == flat(engine.run(events, g, cf=cf).tall())
+    late = raw.limit(3)
+    late.coalesce(1).write.mode("append").parquet(paths["in"])
+    stream = spark.readStream.schema(raw.schema).parquet(paths["in"]).withColumn("k", F.get_json_object("props", "$.k").cast("long"))
+    blocks.measures_by_batch(stream, g, "ts", paths["store"], paths["out"], paths["cp"], cf=cf).awaitTermination()
+    assert spark.read.parquet(f"{paths['store']}/late").count() == 3
+
+
 def test_windowed_stream(spark, sf, tmp_path):
     from cubeblocks.streaming import blocks
 
