@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -17,10 +18,13 @@ def eligible(graph: MeasureGraph) -> bool:
 
 
 def merged_sql(m: Measure) -> str:
-    """The measure from state columns v_<name>_{n,s,q,lo,hi}."""
+    """The measure from state columns v_<name>_{n,s,q,lo,hi}; q is the sum of squared distances from the state's own mean."""
     v = f"v_{m.name}"
-    n, s, q = f"sum({v}_n)", f"sum({v}_s)", f"sum({v}_q)"
-    var = f"case when {n} > 1 then greatest(0D, ({q} - {s} * {s} / {n}) / ({n} - 1)) end"
+    n, s = f"sum({v}_n)", f"sum({v}_s)"
+    # one state per task and region: merged pair by pair by counts, means and distances, which does not cancel far from 0
+    states = f"filter(collect_list(struct({v}_n as n, {v}_s / {v}_n as a, {v}_q as q)), x -> x.n > 0)"
+    merged = f"aggregate({states}, struct(0L as n, 0D as a, 0D as q), (x, y) -> struct(x.n + y.n as n, x.a + (y.a - x.a) * y.n / (x.n + y.n) as a, x.q + y.q + (y.a - x.a) * (y.a - x.a) * x.n * y.n / (x.n + y.n) as q), x -> case when x.n > 1 then x.q / (x.n - 1) end)"
+    var = f"cast({merged} as double)"
     return {
         "count": f"coalesce({n}, 0L)",
         "sum": f"cast({s} as double)",
@@ -47,12 +51,13 @@ def partial_states(rows: DataFrame, graph: MeasureGraph) -> DataFrame:
         if m.agg in ("sum", "avg", "variance", "stddev"):
             want.append((f"{v}_f", "sum", f"{v}_s", "double"))
         if m.agg in ("variance", "stddev"):
-            want.append((f"{v}_f2", "sum", f"{v}_q", "double"))
+            want.append((f"{v}_f", "variance", f"{v}_q", "double"))
         if m.agg in ("min", "bool_and"):
             want.append((v, "min", f"{v}_lo", kinds[v]))
         if m.agg in ("max", "bool_or"):
             want.append((v, "max", f"{v}_hi", kinds[v]))
-    merge = {"count": "sum", "sum": "sum", "min": "min", "max": "max"}
+    merge = {"count": "sum", "sum": "sum", "min": "min", "max": "max", "variance": "sum"}
+    spread = [w[0].removesuffix("_f") for w in want if w[1] == "variance"]
 
     def run(batches):
         import pyarrow.compute as pc
@@ -63,15 +68,40 @@ def partial_states(rows: DataFrame, graph: MeasureGraph) -> DataFrame:
 
         names = [w[2] for w in want]
         held = None
+
+        def distances(table):
+            """Variances of one batch's groups to sums of squared distances."""
+            for v in spread:
+                q = pc.fill_null(pc.multiply(table.column(f"{v}_q"), pc.cast(table.column(f"{v}_n"), pa.float64())), 0.0)
+                table = table.set_column(table.column_names.index(f"{v}_q"), f"{v}_q", q)
+            return table
+
+        def merged(table):
+            """States of equal regions: distances grow by those of the states' means from the common one."""
+            if spread:
+                codes = table.append_column("_at", pa.array(np.arange(len(table)))).select([*keys, "_at"])
+                group = np.empty(len(table), np.int64)
+                lists = codes.group_by(keys, use_threads=False).aggregate([("_at", "list")]).column("_at_list").combine_chunks() if keys else None
+                if lists is None:
+                    group[:] = 0
+                else:
+                    group[lists.flatten().to_numpy()] = np.repeat(np.arange(len(lists)), lists.value_lengths().to_numpy())
+                for v in spread:
+                    n, t, q = (pc.fill_null(pc.cast(table.column(f"{v}_{c}"), pa.float64()), 0.0).to_numpy() for c in "nsq")
+                    own = np.divide(t, n, out=np.zeros(len(n)), where=n > 0)
+                    whole = np.bincount(group, weights=n)
+                    mean = np.divide(np.bincount(group, weights=t), whole, out=np.zeros(len(whole)), where=whole > 0)
+                    table = table.set_column(table.column_names.index(f"{v}_q"), f"{v}_q", pa.array(q + n * (own - mean[group]) ** 2))
+            return grouped(table, [(n, merge[f]) for _, f, n, _ in want], names)
+
         for batch in batches:
             table = pa.Table.from_batches([batch])
             for v, _, _, _ in want:
-                base = v.removesuffix("2").removesuffix("_f") if v.endswith(("_f", "_f2")) else v
+                base = v.removesuffix("_f") if v.endswith("_f") else v
                 if v != base and v not in table.column_names:
-                    x = pc.cast(table.column(base), pa.float64())
-                    table = table.append_column(v, pc.multiply(x, x) if v.endswith("2") else x)
-            part = grouped(table, [(v, f) for v, f, _, _ in want], names)
-            held = part if held is None else grouped(pa.concat_tables([held, part]), [(n, merge[f]) for _, f, n, _ in want], names)
+                    table = table.append_column(v, pc.cast(table.column(base), pa.float64()))
+            part = distances(grouped(table, [(v, f) for v, f, _, _ in want], names))
+            held = part if held is None else merged(pa.concat_tables([held, part]))
             if len(held) >= GROUPS:
                 yield from held.to_batches()
                 held = None
@@ -83,10 +113,14 @@ def partial_states(rows: DataFrame, graph: MeasureGraph) -> DataFrame:
 
 
 def early_gain(rows: DataFrame, fraction: float = 0.05, seed: int = 1) -> float:
-    """Share of rows that early aggregation would save, estimated on a sample; near 0: not worth it."""
+    """Share of rows that early aggregation would save, estimated for a task on whole partitions' worth of rows: a sample of rows would miss the repeats
+    within a region, so regions are sampled by their hash and all their rows counted, per task as states are made. Near 0: not worth it."""
     from pyspark.sql import functions as F
 
     keys = [c for c in rows.columns if not c.startswith("v_")]
-    sample = rows.sample(fraction, seed) if fraction < 1 else rows
-    n, groups = sample.agg(F.count(F.lit(1)), F.approx_count_distinct(F.struct(*keys) if keys else F.lit(1))).first()
+    if not keys:
+        return 1.0
+    share = F.pmod(F.xxhash64(*keys, F.lit(seed)), F.lit(1_000_000)) < int(1_000_000 * fraction)
+    per_task = rows.where(share).groupBy(F.spark_partition_id().alias("_task"), *keys).agg(F.count(F.lit(1)).alias("_n"))
+    n, groups = per_task.agg(F.coalesce(F.sum("_n"), F.lit(0)), F.count(F.lit(1))).first()
     return 1.0 - min(1.0, groups / n) if n else 0.0

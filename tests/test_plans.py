@@ -104,3 +104,32 @@ def test_parts_run_apart(events):
 def test_baseline_uses_windows(spark, sf):
     plan = baselines.per_measure(tables.events(spark, sf), graphs.q5(), "q5_prev")._jdf.queryExecution().executedPlan().toString()
     assert "Window" in plan and "Join" not in plan
+
+
+def test_early_variance_far_from_zero(spark):
+    """Values around 1e9 with a spread of 1: the difference of large squares would lose all digits."""
+    graph = graphs.MeasureGraph(graphs.EV)
+    for a in ("variance", "stddev"):
+        graph.basic(f"x_{a}", graphs.Grain.of(E="type"), a, "value")
+    df = spark.range(4000).select(F.lit("2024-01-01").cast("timestamp_ntz").alias("ts"), F.concat(F.lit("t"), F.col("id") % 3).alias("event_type"), F.col("id").alias("user_id"), (F.lit(1e9) + F.col("id") % 7).alias("value"), F.lit(1).cast("long").alias("k")).repartition(5)
+    want = bag(engine.run(df, graph).measure("x_variance"))
+    for size in (10, 10_000):  # several batches a task are merged there, the tasks' states in the blocks
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+        try:
+            got = bag(engine.run(df, graph, early=True).measure("x_variance"))
+        finally:
+            spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+        assert [g[0] for g in got] == [w[0] for w in want] and [g[1] for g in got] == pytest.approx([w[1] for w in want], rel=1e-6)
+
+
+def test_gain_of_early_aggregation(events):
+    from cubeblocks.plans.early import early_gain
+
+    gain = {}
+    for level in ("day", "second"):
+        graph = graphs.parse_graph(f"a @ E:type,T:{level} = count(1)", graphs.EV)
+        rows = level_columns(events, graph, minimal_key(graph))
+        gain[level] = early_gain(rows, 0.5)
+        per_task = rows.groupBy(F.spark_partition_id(), *rows.columns[:-1]).count().count()
+        assert gain[level] == pytest.approx(1 - per_task / rows.count(), abs=0.15)
+    assert gain["day"] > 0.5 > gain["second"]
