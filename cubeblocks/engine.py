@@ -13,6 +13,7 @@ from .plans import native, scan
 from .plans.blocks import assign_blocks, block_columns, home_only, level_columns, redistribute, restore, session_conf
 from .plans.early import early_gain, eligible, partial_states
 from .plans.optimizer import BlockPlan, KeyStore, explain_plan, plan_for, split_components
+from .operators.regions import carried
 from .schema import Grain
 
 
@@ -46,6 +47,33 @@ class Answer:
         return out
 
 
+#: Ordinals of a stretch of carried totals.
+STRETCH = 64
+
+
+class CarriedAnswer:
+    """An answer whose measures over all earlier siblings are added by carried totals."""
+
+    def __init__(self, graph: MeasureGraph, inner: Answer):
+        self.graph, self.inner = graph, inner
+
+    def measure(self, name: str) -> DataFrame:
+        m = self.graph.measures[name]
+        if m.kind != "before":
+            return self.inner.measure(name)
+        a = m.offsets[0][0]
+        ordinal = f"{a}_{m.grain.level(a)}"
+        return carried(self.inner.measure(m.sources[0]), [c for c in self.graph.identity_of(m.grain) if c != ordinal], ordinal, m.agg, STRETCH)
+
+
+def _carried(df: DataFrame, graph: MeasureGraph, **options) -> CarriedAnswer:
+    last = [m.name for m in graph.topo() if m.kind == "before"]
+    if any(s in last for m in graph.topo() for s in m.sources):
+        raise ValueError("carried measures must be the last ones of their graph")
+    rest = graph.restricted([n for n in graph.measures if n not in last])
+    return CarriedAnswer(graph, run(df, rest, **options))
+
+
 class SplitAnswer:
     """The answers of unconnected parts of a graph, each with a plan of its own."""
 
@@ -76,16 +104,19 @@ def run_split(df: DataFrame, graph: MeasureGraph, *, m: int | None = None, **opt
     return SplitAnswer(graph, [run(df, p, m=m, plan="model", **options) for p in parts])
 
 
-def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = None, x: int = 2, fraction: float = 0.1, dataset: str = "default", key: BlockKey | None = None, cf: int = 1, m: int | None = None, mode: str = "native", early: bool | str = False, scan_sort: str = "merged", home_filter: str = "early", check: bool = True, bounds: dict[str, tuple[int, int]] | None = None) -> Answer:
+def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = None, x: int = 2, fraction: float = 0.1, dataset: str = "default", key: BlockKey | None = None, cf: int = 1, m: int | None = None, mode: str = "native", early: bool | str = False, scan_sort: str = "merged", home_filter: str = "early", share: bool = False, check: bool = True, bounds: dict[str, tuple[int, int]] | None = None) -> Answer:
     """Evaluate all measures of the graph over the records df with one redistribution.
 
     plan: "model", "min_blocks" (at least x blocks per reducer), "sampling" (a share `fraction` of the rows) or a KeyStore choose key, clustering factor
     and the blocks that own no region (one job for statistics); without it key and cf hold.
     key: by default the minimal one; an infeasible key is refused unless check is off. m: number of reducers (default: the session's).
-    mode: "native" (Catalyst operators) or "scan" (sort and scan in Arrow batches). early: ship partial states (True, False, "auto" by a sample).
+    mode: "native" (Catalyst operators), "scan" (sort and scan in Arrow batches) or "carry" (as native, but measures over all earlier siblings get
+    their totals from stretch to stretch, so that the attribute stays cut into blocks). share: roll coarse basic measures up from finer ones. early: ship partial states (True, False, "auto" by a sample).
     home_filter: "early"; "late" keeps copies from all blocks and removes them by a second shuffle; "off" keeps them (for tests).
     """
     graph.validate()
+    if mode == "carry":
+        return _carried(df, graph, plan=plan, x=x, fraction=fraction, dataset=dataset, key=key, cf=cf, m=m, early=early, home_filter=home_filter, share=share, check=check, bounds=bounds)
     session_conf(df.sparkSession)
     chosen = None
     if plan is not None:
@@ -108,7 +139,7 @@ def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = Non
         found = scan.evaluate(blocks, graph, key, cf, scan_sort)
         wide = {g: found.where(F.col("_grain") == i) for i, g in enumerate(grains)}
         return Answer(graph, key, cf, wide, chosen)
-    wide = native.evaluate(blocks, graph, key, states)
+    wide = native.evaluate(blocks, graph, key, states, share and not states)
     for g in grains:
         if home_filter == "early":
             wide[g] = home_only(wide[g], key, cf)

@@ -6,6 +6,7 @@ Formulas and aggregates are SQL text valid in both dialects; a formula names its
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass, field
 
 from .schema import ALL, CubeSchema, Grain, Offset
@@ -36,9 +37,22 @@ AGGREGATES: dict[str, tuple[str, str]] = {
     "bit_and": ("bit_and({x})", "bit_and({x})"),
     "bit_or": ("bit_or({x})", "bit_or({x})"),
     "bit_xor": ("bit_xor({x})", "bit_xor({x})"),
+    "mode": ("mode({x}, true)", "mode({x})"),
+    "approx_distinct": ("approx_count_distinct({x})", "approx_count_distinct({x})"),
+    "approx_median": ("approx_percentile({x}, 0.5)", "approx_quantile({x}, 0.5)"),
+    "values": ("sort_array(collect_set({x}))", "list_sort(list_distinct(list({x})))"),
+    # of two values: what both sides of "a, b" give
+    "corr": ("corr({x})", "corr({x})"),
+    "covar_pop": ("covar_pop({x})", "covar_pop({x})"),
+    "covar_samp": ("covar_samp({x})", "covar_samp({x})"),
+    "slope": ("regr_slope({x})", "regr_slope({x})"),
+    "first_by": ("min_by({x})", "min_by({x})"),
+    "last_by": ("max_by({x})", "max_by({x})"),
 }
+#: Aggregates of two values; a measure's value is then "a, b".
+PAIRS = {"corr", "covar_pop", "covar_samp", "slope", "first_by", "last_by"}
 #: Aggregates whose results are doubles.
-REAL = {"sum", "avg", "median", "p10", "p90", "p99", "stddev", "variance", "stddev_pop", "variance_pop", "skewness", "kurtosis_pop", "geo_mean"}
+REAL = {"corr", "covar_pop", "covar_samp", "slope", "sum", "avg", "median", "p10", "p90", "p99", "stddev", "variance", "stddev_pop", "variance_pop", "skewness", "kurtosis_pop", "geo_mean"}
 #: Added before rounding, so that exact halves fall to one side in every engine.
 NUDGE = "1e-9"
 #: Aggregates that Spark has over a window of ordinals.
@@ -54,7 +68,8 @@ def aggregate_sql(name: str, x: str, dialect: str) -> str:
 
 @dataclass(frozen=True)
 class Measure:
-    """kind: basic | same | children | parent | siblings | combine. inputs: (relation, source name)."""
+    """kind: basic | same | children | parent | siblings | before | combine. inputs: (relation, source name). before: over all siblings with a
+    smaller ordinal along the one attribute in offsets."""
 
     name: str
     grain: Grain
@@ -87,6 +102,7 @@ class MeasureGraph:
             ok = {
                 "same": g == m.grain,
                 "siblings": g == m.grain,
+                "before": g == m.grain,
                 "children": self.schema.is_coarser(m.grain, g) and g != m.grain,
                 "parent": self.schema.is_coarser(g, m.grain) and g != m.grain,
             }[relation]
@@ -116,10 +132,23 @@ class MeasureGraph:
     def from_siblings(self, name: str, agg: str, source: str, offsets: dict[str, Offset]) -> MeasureGraph:
         return self._add(Measure(name, self.measures[source].grain, "siblings", agg=agg, inputs=(("siblings", source),), offsets=tuple(sorted(offsets.items()))))
 
-    def combine(self, name: str, grain: Grain, expr: str, inputs: list[tuple[str, str]], agg: str = "max") -> MeasureGraph:
-        """A formula over sources in several relations; children sources enter as agg of the children."""
-        if any(r == "siblings" for r, _ in inputs):
-            raise ValueError("give siblings a measure of their own")
+    def from_before(self, name: str, agg: str, source: str, attribute: str) -> MeasureGraph:
+        """Over all earlier siblings along the attribute, the region itself left out: a range without a lower end."""
+        if agg not in ("sum", "count", "min", "max"):
+            raise ValueError("all earlier siblings: count, sum, min or max")
+        return self._add(Measure(name, self.measures[source].grain, "before", agg=agg, inputs=(("before", source),), offsets=((attribute, Offset()),)))
+
+    def combine(self, name: str, grain: Grain, expr: str, inputs: list[tuple[str, str]], agg: str = "max", offsets: dict[str, dict[str, Offset]] | None = None) -> MeasureGraph:
+        """A formula over sources in several relations; children and siblings sources enter as agg of them. offsets: the ranges of each siblings
+        source, which becomes a measure of its own, <name>__<source>."""
+        for i, (relation, s) in enumerate(inputs):
+            if relation == "siblings":
+                if s not in (offsets or {}):
+                    raise ValueError(f"{name}: siblings source {s} needs its offsets")
+                own = f"{name}__{s}"
+                self.from_siblings(own, agg, s, offsets[s])
+                inputs = [*inputs[:i], ("same", own), *inputs[i + 1 :]]
+                expr = re.sub(rf"\b{s}\b", own, expr)
         return self._add(Measure(name, grain, "combine", agg=agg, expr=expr, inputs=tuple(inputs)))
 
     # ---- structure ----
@@ -204,6 +233,16 @@ class MeasureGraph:
             return f"select {lead}{aggregate_sql(m.agg, m.value, dialect)} as value from r{group}"
         if m.kind == "children":
             return f"select {lead}{aggregate_sql(m.agg, 'value', dialect)} as value from {m.sources[0]}{group}"
+        if m.kind == "before":
+            a = m.offsets[0][0]
+            x = f"{a}_{m.grain.level(a)}"
+            on = [c for c in ids if c != x]
+            over = f"over ({f'partition by {chr(44).join(on)} ' if on else ''}order by {x} range between unbounded preceding and 1 preceding)"
+            value = aggregate_sql(m.agg, "value", dialect).removeprefix("cast(").removesuffix(" as double)")
+            framed = f"case when {x} is null then {'0' if m.agg == 'count' else 'null'} else {value} {over} end"
+            # a null ordinal has no place in the order, so it is nobody's earlier sibling
+            known = f"(select {lead}case when {x} is null then null else value end as value from {m.sources[0]}) w"
+            return f"select {lead}{f'cast({framed} as double)' if m.agg in REAL else framed} as value from {known}"
         if m.kind == "siblings":
             on = [c for c in ids if c not in {f"{a}_{m.grain.level(a)}" for a, _ in m.offsets}]
             between = " and ".join(f"s.{a}_{m.grain.level(a)} between x.{a}_{m.grain.level(a)} + ({o.lo}) and x.{a}_{m.grain.level(a)} + ({o.hi})" for a, o in m.offsets)

@@ -76,6 +76,11 @@ def measure_keys(graph: MeasureGraph) -> dict[str, BlockKey]:
     for m in graph.topo():
         parts = [BlockKey(m.grain)]
         for relation, s in m.inputs:
+            if relation == "before":  # a range without an end: the attribute goes to ALL
+                (a, _), source = m.offsets[0], out[s]
+                levels = {b: x for b, x in source.grain.levels if b != a}
+                parts.append(BlockKey(Grain.of(**levels), tuple((b, o) for b, o in source.ranges if b != a)))
+                continue
             parts.append(widen(out[s], m.grain, dict(m.offsets), graph.schema) if relation == "siblings" else out[s])
         out[m.name] = merge(graph.schema, *parts)
     return out

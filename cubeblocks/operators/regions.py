@@ -69,6 +69,56 @@ def cumulative_by_carry(df: DataFrame, by: list[str], ordinal: str, value: str,
     return out.withColumn("before", total).drop("_part", "_inner", "_carry")
 
 
+def carried(measure: DataFrame, by: list[str], ordinal: str, agg: str, width: int, value: str = "value") -> DataFrame:
+    """A measure's aggregate (count, sum, min, max) over all earlier ordinals of the group, in the measure's own form. Stretches of `width` ordinals are
+    windows of their own; each takes over what the stretches before it come to."""
+    known = F.when(F.col(ordinal).isNotNull(), F.col(value))
+    rows = measure.withColumn("_known", known).withColumn("_part", F.floor(F.col(ordinal) / width).cast("long"))
+    merge = "sum" if agg == "count" else agg
+    totals = rows.where(F.col(ordinal).isNotNull()).groupBy(*by, "_part").agg(F.expr(f"{agg}(_known)").alias("_total"))
+    earlier = W.partitionBy(*by).orderBy("_part").rowsBetween(W.unboundedPreceding, -1)
+    totals = totals.withColumn("_carry", F.expr(f"{merge}(_total)").over(earlier))
+    named = totals.select(*[F.col(c).alias(f"_c_{c}") for c in [*by, "_part"]], "_carry")
+    on = [F.col(c).eqNullSafe(F.col(f"_c_{c}")) for c in [*by, "_part"]]
+    inner = W.partitionBy(*by, "_part").orderBy(ordinal).rangeBetween(W.unboundedPreceding, -1)
+    out = rows.withColumn("_inner", F.expr(f"{agg}(_known)").over(inner)).join(named, on, "left")
+    parts = [F.col("_inner"), F.col("_carry")]
+    none = parts[0].isNull() & parts[1].isNull()
+    total = {"sum": F.coalesce(parts[0], F.lit(0)) + F.coalesce(parts[1], F.lit(0)), "count": F.coalesce(parts[0], F.lit(0)) + F.coalesce(parts[1], F.lit(0)), "min": F.least(*parts), "max": F.greatest(*parts)}[agg]
+    result = F.when(F.col(ordinal).isNull() | none, F.lit(0).cast("long") if agg == "count" else F.lit(None)).otherwise(total)
+    return out.select(*[c for c in measure.columns if c != value], (result.cast("double") if agg == "sum" else result).alias(value))
+
+
+def without_siblings(measure: DataFrame, ordinal: str, lo: int, hi: int, value: str = "value") -> DataFrame:
+    """The regions of a measure that have no other region at [x + lo, x + hi] along an ordinal (anti join, dealt out by equal keys)."""
+    return _by_siblings(measure, ordinal, lo, hi, value, "left_anti")
+
+
+def with_siblings(measure: DataFrame, ordinal: str, lo: int, hi: int, value: str = "value") -> DataFrame:
+    """The regions that have one (semi join)."""
+    return _by_siblings(measure, ordinal, lo, hi, value, "left_semi")
+
+
+def _by_siblings(measure: DataFrame, ordinal: str, lo: int, hi: int, value: str, kind: str) -> DataFrame:
+    rest = [c for c in measure.columns if c not in (ordinal, value)]
+    steps = F.array(*[F.lit(i).cast("long") for i in range(lo, hi + 1) if i])
+    # each region names the ordinals that have it as a sibling, so the join is on equal keys only
+    named = measure.select(*[F.col(c).alias(f"_s_{c}") for c in rest], F.explode(F.transform(steps, lambda i: F.col(ordinal) - i)).alias("_s")).distinct()
+    on = [F.col(c).eqNullSafe(F.col(f"_s_{c}")) for c in rest]
+    return measure.join(named, [*on, F.col(ordinal) == F.col("_s")], kind)
+
+
+def region_windows(measure: DataFrame, per: list[str], ordinal: str, value: str = "value", tiles: int = 4) -> DataFrame:
+    """Per region: the neighbours' values (lag, lead) along the ordinal and, within the group, rank, dense rank, percent rank and tile by value (largest
+    first, ties by ordinal for tiles)."""
+    along, by_value = W.partitionBy(*per).orderBy(ordinal), W.partitionBy(*per).orderBy(F.col(value).desc_nulls_last())
+    tiled = W.partitionBy(*per).orderBy(F.col(value).desc_nulls_last(), ordinal)
+    return measure.select(
+        "*", F.lag(value).over(along).alias("previous"), F.lead(value).over(along).alias("next"), F.rank().over(by_value).alias("rank"), F.dense_rank().over(by_value).alias("dense_rank"),
+        F.round(F.percent_rank().over(by_value), 6).alias("percent_rank"), F.ntile(tiles).over(tiled).alias("tile"),
+    )
+
+
 def salted_sum(df: DataFrame, by: list[str], value: str, salts: int = 16) -> DataFrame:
     """Sum and count of a hot key in two steps: by key and salt, then by key."""
     first = df.withColumn("_salt", F.pmod(F.xxhash64(*df.columns), F.lit(salts))).groupBy(*by, "_salt").agg(F.sum(value).alias("_s"), F.count(value).alias("_n"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..graph import MeasureGraph
+from ..graph import PAIRS, MeasureGraph
 from ..keys import BlockKey
 from ..schema import Grain
 
@@ -38,10 +38,31 @@ def level_columns(df: DataFrame, graph: MeasureGraph, *keys: BlockKey) -> DataFr
     for n, c in named.items():
         whole = kinds[n] in ("tinyint", "smallint", "int", "bigint")
         out.append((F.coalesce(c.cast("long"), F.lit(NULL_NUMBER)) if whole else F.coalesce(c.cast("string"), F.lit(NULL_TEXT))).alias(n))
-    values = [F.expr(m.value).alias(f"v_{m.name}") for m in graph.topo() if m.kind == "basic"]
+    values = []
+    for m in graph.topo():
+        if m.kind == "basic" and m.agg in PAIRS:
+            first, second = split_pair(m.value)
+            values += [F.expr(first).alias(f"v_{m.name}"), F.expr(second).alias(f"v_{m.name}__2")]
+        elif m.kind == "basic":
+            values.append(F.expr(m.value).alias(f"v_{m.name}"))
     return df.select(*out, *values)
 
 
+def split_pair(value: str) -> tuple[str, str]:
+    """The two values of "a, b", at the first comma outside brackets."""
+    depth = 0
+    for i, c in enumerate(value):
+        depth += (c == "(") - (c == ")")
+        if c == "," and not depth:
+            return value[:i].strip(), value[i + 1 :].strip()
+    raise ValueError(f"two values are needed: {value}")
+
+
+def shipped_value(name: str, agg: str) -> str:
+    """The shipped column or columns of a basic measure, as an aggregate's argument."""
+    return f"v_{name}, v_{name}__2" if agg in PAIRS else f"v_{name}"
+
+
 def block_columns(key: BlockKey) -> list[str]:
     return [f"b_{a}" for a, _ in key.grain.levels]
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from ..graph import AGGREGATES, Measure, MeasureGraph, aggregate_sql
 from ..keys import BlockKey
 from ..schema import Grain
-from .blocks import NULL_NUMBER, block_columns
+from .blocks import NULL_NUMBER, block_columns, shipped_value
 from .early import merged_sql
 
 
@@ -25,8 +25,24 @@ def same_columns(df: DataFrame) -> DataFrame:
     return df.where((F.rand(1) >= 0.0) | (F.hash(*df.columns) == 0))
 
 
-def evaluate(blocks: DataFrame, graph: MeasureGraph, key: BlockKey, states: bool = False) -> dict[Grain, DataFrame]:
-    """The wide table of every grain of the graph, context rows included."""
+#: How a finer region's result enters a coarser one's, for measures of the same value.
+_ROLLED = {"count": "sum", "sum": "sum", "min": "min", "max": "max", "bool_or": "bool_or", "bool_and": "bool_and", "bit_and": "bit_and", "bit_or": "bit_or", "bit_xor": "bit_xor", "count_if": "sum"}
+
+
+def finer_twins(graph: MeasureGraph, grain: Grain, basics: dict[Grain, list[Measure]]) -> tuple[Grain, dict[str, str]] | None:
+    """A finer grain whose basic measures have the same aggregates and values as all of this grain's, and which stands for which."""
+    for g, others in basics.items():
+        if g == grain or not graph.schema.is_coarser(grain, g) or not others:
+            continue
+        found = {m.name: next((o.name for o in others if (o.agg, o.value) == (m.agg, m.value)), None) for m in basics[grain]}
+        if all(found.values()) and all(m.agg in _ROLLED for m in basics[grain]):
+            return g, found
+    return None
+
+
+def evaluate(blocks: DataFrame, graph: MeasureGraph, key: BlockKey, states: bool = False, share: bool = False) -> dict[Grain, DataFrame]:
+    """The wide table of every grain of the graph, context rows included. share: coarse basic measures are rolled up from finer ones of the same
+    value, where there are, so records are aggregated once."""
     bcols = block_columns(key)
     grains = list(dict.fromkeys(m.grain for m in graph.topo()))
     basics: dict[Grain, list[Measure]] = {g: [m for m in graph.topo() if m.kind == "basic" and m.grain == g] for g in grains}
@@ -34,9 +50,15 @@ def evaluate(blocks: DataFrame, graph: MeasureGraph, key: BlockKey, states: bool
         blocks = same_columns(blocks)
     cols = {g: bcols + graph.columns_of(g, key.grain) for g in grains}
     wide: dict[Grain, DataFrame] = {}
-    for g in grains:
-        if basics[g]:
-            wide[g] = blocks.groupBy(*cols[g]).agg(*[F.expr(merged_sql(m) if states else aggregate_sql(m.agg, f"v_{m.name}", "spark")).alias(m.name) for m in basics[g]])
+    twins = {g: finer_twins(graph, g, basics) for g in grains if share and basics[g]}
+    for g in sorted(grains, key=lambda g: twins.get(g) is not None):
+        if twins.get(g) and twins[g][0] in wide:
+            finer, same = twins[g]
+            out = [F.expr(f"{_ROLLED[m.agg]}({same[m.name]})") for m in basics[g]]
+            out = [F.coalesce(v, F.lit(0).cast("long")) if m.agg in ("count", "count_if") else v for m, v in zip(basics[g], out, strict=True)]
+            wide[g] = wide[finer].groupBy(*cols[g]).agg(*[v.alias(m.name) for m, v in zip(basics[g], out, strict=True)])
+        elif basics[g]:
+            wide[g] = blocks.groupBy(*cols[g]).agg(*[F.expr(merged_sql(m) if states else aggregate_sql(m.agg, shipped_value(m.name, m.agg), "spark")).alias(m.name) for m in basics[g]])
     for g in grains:
         if g not in wide:  # its regions, from the smallest finer table there is
             finer = [w for w in wide if graph.schema.is_coarser(g, w)]
@@ -59,6 +81,13 @@ def _add(wide: dict[Grain, DataFrame], m: Measure, graph: MeasureGraph, bcols: l
     base = wide[m.grain]
     if m.kind == "siblings":
         return _siblings(base, m, bcols, cols[m.grain])
+    if m.kind == "before":
+        c = f"{m.offsets[0][0]}_{m.grain.level(m.offsets[0][0])}"
+        w = W.partitionBy(*bcols, *[x for x in graph.identity_of(m.grain) if x != c]).orderBy(c).rangeBetween(W.unboundedPreceding, -1)
+        known = base.withColumn("_known", F.when(F.col(c) != NULL_NUMBER, F.col(m.sources[0])))
+        value = F.expr(f"{m.agg}(_known)").over(w)
+        empty = F.lit(0).cast("long") if m.agg == "count" else F.lit(None)
+        return known.withColumn(m.name, F.when(F.col(c) == NULL_NUMBER, empty).otherwise(value.cast("double") if m.agg == "sum" else value)).drop("_known")
     temporary, names = [], {}
     for i, (relation, s) in enumerate(m.inputs):
         if relation == "same":

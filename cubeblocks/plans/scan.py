@@ -129,6 +129,8 @@ def evaluate_rows(rows: pd.DataFrame, graph: MeasureGraph, key: BlockKey, bcols:
     for m in graph.topo():
         if m.kind == "siblings":
             wide[m.grain][m.name] = _siblings(wide[m.grain], m, bcols)
+        elif m.kind == "before":
+            wide[m.grain][m.name] = _before(wide[m.grain], m, graph, bcols)
         elif m.kind != "basic":
             _add(wide, m, graph, bcols)
     return wide
@@ -195,6 +197,21 @@ def _siblings(base: pd.DataFrame, m: Measure, bcols: list[str]) -> np.ndarray:
     return out
 
 
+def _before(base: pd.DataFrame, m: Measure, graph: MeasureGraph, bcols: list[str]) -> np.ndarray:
+    """Running aggregate over the earlier ordinals of each group."""
+    c = f"{m.offsets[0][0]}_{m.grain.level(m.offsets[0][0])}"
+    rest = [*bcols, *[x for x in graph.identity_of(m.grain) if x != c]]
+    known = base[c] != NULL_NUMBER
+    t = base.assign(_v=base[m.sources[0]].astype("float64").where(known), _g=0)[[*rest, c, "_v", "_g"]].sort_values([*rest, c], kind="stable")
+    by = t.groupby(rest or ["_g"], sort=False)["_v"]
+    if m.agg == "count":
+        out = t["_v"].notna().groupby([t[x] for x in rest or ["_g"]], sort=False).cumsum() - t["_v"].notna()
+    else:
+        run = {"sum": lambda: by.cumsum(), "min": lambda: by.cummin(), "max": lambda: by.cummax()}[m.agg]()
+        out = run.groupby([t[x] for x in rest or ["_g"]], sort=False).ffill().groupby([t[x] for x in rest or ["_g"]], sort=False).shift(1)
+    return out.reindex(base.index).where(known, 0 if m.agg == "count" else np.nan).to_numpy(dtype="float64")
+
+
 # ---- the scan ---------------------------------------------------------------------------------------------------------
 
 

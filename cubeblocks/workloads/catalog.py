@@ -66,6 +66,10 @@ GRAPHS = [
     ("", graphs.ds_events, {}),
     ("", graphs.more_aggregates, {}),
     ("", graphs.value_bands, {}),
+    ("", graphs.pair_aggregates, {}),
+    ("", graphs.all_before, {}),
+    ("", graphs.shared, {"share": True}),
+    ("", graphs.mixed_siblings, {"plan": "model"}),
     ("", graphs.apart, {"split": True}),
 ]
 
@@ -90,6 +94,10 @@ VARIANTS = {
     "plan_min_blocks_q6_top": (graphs.q6, "q6_top", {"plan": "min_blocks", "x": 4}),
     "plan_sampling_q6_top": (graphs.q6, "q6_top", {"plan": "sampling"}),
     "plan_model_scan_ex_m4": (graphs.running_example, "m4", {"plan": "model", "mode": "scan"}),
+    "carry_total": (graphs.all_before, "ab_total", {"mode": "carry"}),
+    "carry_hours": (graphs.all_before, "ab_hours", {"mode": "carry"}),
+    "carry_peak": (graphs.all_before, "ab_peak", {"mode": "carry"}),
+    "scan_before": (graphs.all_before, "ab_total", {"mode": "scan"}),
     "scan_two_ranges": (graphs.two_ranges, "tr_near", {"mode": "scan"}),
     "scan_q5_prev": (graphs.q5, "q5_prev", {"mode": "scan", "cf": 8}),
     "home_late_ex_m4": (graphs.running_example, "m4", {"cf": 4, "home_filter": "late"}),

@@ -138,6 +138,47 @@ def more_aggregates() -> MeasureGraph:
     )
 
 
+def pair_aggregates() -> MeasureGraph:
+    """Aggregates of two values."""
+    return parse_graph(
+        """
+        pr_corr @ E:type,T:day = corr(value, k)
+        pr_covp @ E:type,T:day = covar_pop(value, k)
+        pr_covs @ E:type,T:day = covar_samp(value, k)
+        pr_slope @ E:type,T:day = slope(value, k)
+        pr_first @ E:type,T:day = first_by(event_id, ts)
+        pr_last @ E:type,T:day = last_by(event_id, ts)
+        """,
+        EV,
+    )
+
+
+def all_before() -> MeasureGraph:
+    """What came before each hour, without a lower end."""
+    g = parse_graph("ab_n @ E:type,T:hour = count(1)\nab_max @ E:type,T:hour = max(k)\n", EV)
+    return g.from_before("ab_total", "sum", "ab_n", "T").from_before("ab_hours", "count", "ab_n", "T").from_before("ab_peak", "max", "ab_max", "T")
+
+
+def shared() -> MeasureGraph:
+    """The same values at two granularities, besides one that has no finer twin."""
+    return parse_graph(
+        """
+        sh_n @ E:type,T:minute = count(1)
+        sh_max @ E:type,T:minute = max(value)
+        sh_hour_n @ E:type,T:hour = count(1)
+        sh_hour_max @ E:type,T:hour = max(value)
+        sh_day_n @ E:type,T:day = count(1)
+        """,
+        EV,
+    )
+
+
+def mixed_siblings() -> MeasureGraph:
+    """One measure over its own region, its parent and its siblings."""
+    g = parse_graph("mx_n @ E:type,T:minute = count(1)\nmx_hour @ E:type,T:hour = count(1)\n", EV)
+    return g.combine("mx_top", Grain.of(E="type", T="minute"), "mx_n / nullif(mx_hour, 0)", [("siblings", "mx_n"), ("parent", "mx_hour")], agg="sum", offsets={"mx_n": {"T": Offset(-5, 0)}})
+
+
 def value_bands() -> MeasureGraph:
     """A level of bands: records of a band per type and day, and the band's share of the day."""
     g = parse_graph("vb_n @ E:type,T:day,V:band = count(1)\nvb_all @ E:type,T:day = sum children vb_n\n", EV)

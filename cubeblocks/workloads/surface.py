@@ -65,13 +65,36 @@ def norms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tables.load(spark, sf_dir, "embeddings").groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(square) + float(NUDGE), 4).alias("mean_square"))
 
 
+def alone(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Minutes of a type without another in the ten before or after."""
+    n = engine.run(tables.events(spark, sf_dir), graphs.running_example().restricted(["m1"])).measure("m1").select("E_type", "T_minute", F.lit(1).cast("long").alias("value"))
+    return regions.without_siblings(n, "T_minute", -10, 10)
+
+
+def accompanied(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n = engine.run(tables.events(spark, sf_dir), graphs.running_example().restricted(["m1"])).measure("m1").select("E_type", "T_minute", F.lit(1).cast("long").alias("value"))
+    return regions.with_siblings(n, "T_minute", -10, 10)
+
+
+def region_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return regions.region_windows(_hours(spark, sf_dir).measure("q5_n"), ["E_type"], "T_hour")
+
+
 def queries() -> dict:
-    return {"op_cube": cube, "op_top_regions": top, "op_as_of": as_of, "op_carry": carried, "op_salted_sum": salted, "op_sql_functions": functions, "op_pages": pages, "op_norms": norms}
+    return {"op_without_siblings": alone, "op_with_siblings": accompanied, "op_region_windows": region_windows, "op_cube": cube, "op_top_regions": top, "op_as_of": as_of, "op_carry": carried, "op_salted_sum": salted, "op_sql_functions": functions, "op_pages": pages, "op_norms": norms}
 
 
 _HOUR = "cast(floor(epoch_us(ts) / 3600000000.0) as bigint)"
 _N = f"(select event_type as E_type, {_HOUR} as T_hour, count(*) as n from events group by all)"
+_MINUTES = "(select distinct event_type as E_type, cast(floor(epoch_us(ts) / 60000000.0) as bigint) as T_minute, 1::bigint as value from events)"
+_NEAR = "exists (select 1 from m s where s.E_type is not distinct from x.E_type and s.T_minute between x.T_minute - 10 and x.T_minute + 10 and s.T_minute <> x.T_minute)"
 SQL = {
+    "op_without_siblings": f"with m as {_MINUTES} select * from m x where not {_NEAR}",
+    "op_with_siblings": f"with m as {_MINUTES} select * from m x where {_NEAR}",
+    "op_region_windows": f"""
+select E_type, T_hour, n as value, lag(n) over a as previous, lead(n) over a as next, (rank() over v)::int as rank, (dense_rank() over v)::int as dense_rank,
+  round(percent_rank() over v, 6) as percent_rank, (ntile(4) over (partition by E_type order by n desc nulls last, T_hour))::int as tile
+from {_N} window a as (partition by E_type order by T_hour), v as (partition by E_type order by n desc nulls last)""",
     "op_cube": """
 with d as (select l_returnflag, l_linestatus, year(l_shipdate)::bigint as year, l_quantity from lineitem)
 select case when grouping(year) = 0 then 1 when grouping(l_returnflag) = 0 then 0 else 2 end as grain, l_returnflag, l_linestatus, year, count(*) as n, sum(l_quantity) as qty

@@ -133,3 +133,66 @@ def test_gain_of_early_aggregation(events):
         per_task = rows.groupBy(F.spark_partition_id(), *rows.columns[:-1]).count().count()
         assert gain[level] == pytest.approx(1 - per_task / rows.count(), abs=0.15)
     assert gain["day"] > 0.5 > gain["second"]
+
+
+@pytest.mark.parametrize("mode", ["carry", "scan", "native"])
+def test_everything_before(spark, mode):
+    """Totals over all earlier ordinals, with null ordinals, gaps, repeated rows and groups of one."""
+    import datetime as dt
+
+    data = [(dt.datetime(2024, 1, 1 + d, h), e, 1, float(v), v) for d, h, e, v in [(0, 0, "a", 3), (0, 0, "a", 3), (0, 5, "a", 9), (9, 1, "a", 1), (2, 2, "b", 7)]] + [(None, "a", 1, 2.0, 5), (dt.datetime(1969, 12, 31, 23), "a", 2, 1.0, 4)]
+    df = spark.createDataFrame(data, "ts timestamp_ntz, event_type string, user_id long, value double, k long")
+    graph = graphs.all_before()
+    answer = engine.run(df, graph, mode=mode)
+    hours = {}
+    for ts, e, _, _, k in data:
+        hours.setdefault((e, None if ts is None else int(ts.replace(tzinfo=dt.timezone.utc).timestamp() // 3600)), []).append(k)
+    for name, of in (("ab_total", lambda xs: float(sum(len(x) for x in xs)) if xs else None), ("ab_hours", len), ("ab_peak", lambda xs: max(max(x) for x in xs) if xs else None)):
+        got = {(r[0], r[1]): r[2] for r in answer.measure(name).collect()}
+        want = {(e, h): of([x for (f, g), x in hours.items() if f == e and None not in (g, h) and g < h]) for e, h in hours}
+        assert got == want, name
+
+
+def test_shared_roll_up_reads_records_once(events):
+    graph = graphs.shared()
+    shared, plain = engine.run(events, graph, share=True), engine.run(events, graph)
+    for name in graph.measures:
+        assert bag(shared.measure(name)) == bag(plain.measure(name))
+    rolled = shared.measure("sh_hour_n")._jdf.queryExecution().optimizedPlan().toString()
+    assert rolled.count("Aggregate") > plain.measure("sh_hour_n")._jdf.queryExecution().optimizedPlan().toString().count("Aggregate")
+
+
+def test_combine_takes_siblings(events):
+    graph = graphs.mixed_siblings()
+    assert "mx_top__mx_n" in graph.measures
+    with pytest.raises(ValueError, match="offsets"):
+        graph.combine("x", graph.measures["mx_n"].grain, "mx_n", [("siblings", "mx_n")])
+
+
+def test_more_aggregates_in_blocks(events):
+    """Those without one common answer in SQL, against brute force."""
+    graph = graphs.parse_graph("m_mode @ E:type = mode(k)\nm_near @ E:type = approx_distinct(user_id)\nm_mid @ E:type = approx_median(value)\nm_all @ E:type = values(k)\n", graphs.EV)
+    answer, data = engine.run(events, graph), {}
+    for r in events.collect():
+        data.setdefault(r["event_type"], []).append(r)
+    got = {n: {r[0]: r[1] for r in answer.measure(n).collect()} for n in graph.measures}
+    for e, own in data.items():
+        ks = [r["k"] for r in own if r["k"] is not None]
+        assert got["m_mode"][e] == min(set(ks), key=lambda k: (-ks.count(k), k))
+        users, values = {r["user_id"] for r in own}, sorted(r["value"] for r in own)
+        assert abs(got["m_near"][e] - len(users)) <= 0.15 * len(users) + 1
+        assert values[int(0.45 * len(values))] <= got["m_mid"][e] <= values[int(0.55 * len(values))]
+        assert got["m_all"][e] == sorted(set(ks))
+
+
+def test_siblings_joins_and_windows(spark):
+    from cubeblocks.operators import regions
+
+    data = [("a", 1, 5.0), ("a", 2, 7.0), ("a", 9, 1.0), ("b", 9, 2.0), (None, 3, 4.0), (None, 4, 4.0), ("a", None, 3.0)]
+    m = spark.createDataFrame(data, "g string, x long, value double")
+    rest = [r for r in data if not any(s is not r and s[0] == r[0] and None not in (s[1], r[1]) and -1 <= s[1] - r[1] <= 2 for s in data)]
+    key = lambda r: tuple(map(str, r))
+    assert sorted(map(tuple, regions.without_siblings(m, "x", -1, 2).collect()), key=key) == sorted(rest, key=key)
+    assert sorted(map(tuple, regions.with_siblings(m, "x", -1, 2).collect()), key=key) == sorted((r for r in data if r not in rest), key=key)
+    got = {(r["g"], r["x"]): r for r in regions.region_windows(m.where("x is not null"), ["g"], "x").collect()}
+    assert (got["a", 2]["previous"], got["a", 2]["next"], got["a", 2]["rank"], got[None, 3]["rank"], got[None, 4]["dense_rank"]) == (5.0, 1.0, 1, 1, 1)
