@@ -26,6 +26,7 @@ class Answer:
     cf: int
     wide: dict[Grain, DataFrame]
     plan: BlockPlan | None = None
+    bounds: dict | None = None
 
     def explain(self) -> str:
         """The plan in words."""
@@ -138,7 +139,7 @@ def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = Non
     if mode == "scan":
         found = scan.evaluate(blocks, graph, key, cf, scan_sort)
         wide = {g: found.where(F.col("_grain") == i) for i, g in enumerate(grains)}
-        return Answer(graph, key, cf, wide, chosen)
+        return Answer(graph, key, cf, wide, chosen, bounds)
     wide = native.evaluate(blocks, graph, key, states, share and not states)
     for g in grains:
         if home_filter == "early":
@@ -149,4 +150,4 @@ def run(df: DataFrame, graph: MeasureGraph, *, plan: str | KeyStore | None = Non
             homes = home_only(flagged, key, cf).select(*block_columns(key), *graph.identity_of(g), "_home")
             on = [*block_columns(key), *graph.identity_of(g)]
             wide[g] = wide[g].repartition(*(graph.identity_of(g) or [F.lit(0)])).join(homes, on, "left_semi") if owned else wide[g]
-    return Answer(graph, key, cf, wide, chosen)
+    return Answer(graph, key, cf, wide, chosen, bounds)

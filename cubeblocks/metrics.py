@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .engine import run
@@ -15,9 +15,9 @@ from .plans import cost
 from .plans.blocks import assign_blocks, block_columns, level_columns, redistribute
 
 
-def peak_load(df: DataFrame, graph: MeasureGraph, key: BlockKey, cf: int, m: int) -> int:
+def peak_load(df: DataFrame, graph: MeasureGraph, key: BlockKey, cf: int, m: int, bounds: dict | None = None) -> int:
     """Rows on the fullest reducer after the real shuffle."""
-    blocks = redistribute(assign_blocks(level_columns(df, graph, key), key, cf), key, m)
+    blocks = redistribute(assign_blocks(level_columns(df, graph, key), key, cf, bounds), key, m)
     return blocks.groupBy(F.spark_partition_id()).count().agg(F.max("count")).first()[0] or 0
 
 
@@ -40,6 +40,34 @@ def timed(df: DataFrame) -> float:
     return time.time() - began
 
 
+def rate(rows: int, seconds: float) -> float:
+    """Processing rate: records a second."""
+    return rows / seconds if seconds else 0.0
+
+
+def profile_run(df: DataFrame, graph: MeasureGraph, *, m: int, **options) -> dict:
+    """Figures of one run of the graph's last measure. Seconds: choosing the plan (of them for a sample), the whole, and its three parts by nested runs:
+    reading and block emission, the transfer, the rest; records, copies shipped, regions answered (observed while they pass), the fullest reducer."""
+    began = time.time()
+    answer = run(df, graph, m=m, **options)
+    planned = time.time() - began
+    last, seen = answer.measure(graph.topo()[-1].name), Observation()
+    began = time.time()
+    last.observe(seen, F.count(F.lit(1)).alias("answered")).write.format("noop").mode("overwrite").save()
+    total = time.time() - began
+    bounds = answer.bounds
+    emitted = assign_blocks(level_columns(df, graph, answer.key), answer.key, answer.cf, bounds)
+    copies = Observation()
+    fetch = timed(emitted.observe(copies, F.count(F.lit(1)).alias("shipped")))
+    moved = timed(redistribute(emitted, answer.key, m))
+    rows = df.count()
+    return {
+        "key": str(answer.key), "cf": answer.cf, "plan_seconds": planned, "sample_seconds": answer.plan.seconds if answer.plan else 0.0, "seconds": total, "fetch": fetch,
+        "transfer": max(0.0, moved - fetch), "reduce": max(0.0, total - moved), "rows": rows, "rows_per_second": rate(rows, total), "shipped": copies.get["shipped"],
+        "answered": seen.get["answered"], "peak": peak_load(df, graph, answer.key, answer.cf, m, bounds), "modelled_peak": answer.plan.peak if answer.plan else None,
+    }
+
+
 def breakdown(df: DataFrame, graph: MeasureGraph, cf: int, m: int) -> dict[str, float]:
     """Four nested runs: reading and block emission; and the shuffle with the group sort; and the sort inside groups; and the evaluation."""
     key = minimal_key(graph)
