@@ -2,9 +2,10 @@
 
 An entity is a kind and a normal form (digits of a phone number, lower-cased mail address, ...). Equal entities get equal surrogates in
 all documents (coreference), different ones different surrogates: surrogates are drawn from SHA-256 of key, kind, normal form and
-attempt; where two entities draw the same, or one draws what is itself an entity of the corpus, all but the first draw again until none collide.
-The surrogate is then written in the occurrence's own form: separators of numbers, letter case, script. Names behind a title
-take a name of the title's gender in the name's script.
+attempt; where two entities draw the same, or one draws what is itself an entity of the corpus, all but the first draw again until none collide; what
+is drawn grows with the attempts, so that ends. Family names and mail domains are entities of their own: a person takes the family name's surrogate
+whatever stands before it, an address its domain's. The surrogate is then written in the occurrence's own form: separators of numbers, letter
+case, script, hyphens. Names behind a title take a given name of the title's gender. Valid card numbers and IBANs stay valid.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import bind, documents, free_name, materialise, shielded
+from .common import bind, documents, free_name, materialise, release, shielded
 
 KEY = "surrogates-1"
 
@@ -45,7 +46,7 @@ DETECTORS: dict[str, str] = {
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])(?![0-9]|\.[0-9])",
     "ipv6": r"(?<![0-9A-Za-z:.])(?:(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?=[0-9A-Fa-f:]*[0-9])(?:[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){0,6})?::(?:[0-9A-Fa-f]{1,4}(?::[0-9A-Fa-f]{1,4}){0,6})?)(?![0-9A-Za-z:])",
     "card": r"(?<![0-9A-Za-z])[0-9]{4}[ -][0-9]{6}[ -][0-9]{4,5}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){4}[0-9]{3}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){3}[0-9]{1,7}(?![0-9])|(?<![0-9A-Za-z])[0-9]{13,19}(?![0-9])",
-    "person": rf"(?<!\p{{L}}){TITLES}\p{{Lu}}\p{{L}}+(?:[ -]\p{{Lu}}\p{{L}}+)?",
+    "person": rf"(?<!\p{{L}}){TITLES}\p{{Lu}}\p{{L}}+(?:-\p{{Lu}}\p{{L}}+)?(?: \p{{Lu}}\p{{L}}+(?:-\p{{Lu}}\p{{L}}+)?)?",
 }
 ANY = "|".join(f"(?:{p})" for p in DETECTORS.values())
 
@@ -118,39 +119,58 @@ def _luhn(digits: Column) -> Column:
     return F.aggregate(F.transform(rev, lambda d, i: F.when(i % 2 == 0, d).otherwise(F.when(d > 4, 2 * d - 9).otherwise(2 * d))), F.lit(0), lambda a, d: a + d) % 10
 
 
-def surrogate(kind: Column, norm: Column, attempt: Column) -> Column:
-    """The surrogate's normal form."""
+def _remainder(iban: Column) -> Column:
+    """An IBAN modulo 97, its first four characters moved to the end and letters counted from 10; 1 for a valid one."""
+    moved = _chars(F.concat(F.substring(iban, F.lit(5), F.length(iban)), F.substring(iban, 1, 4)))
+    value = lambda c: F.when(c.rlike("[0-9]"), c.cast("int")).otherwise(F.ascii(c) - 55)
+    return F.aggregate(F.transform(moved, value), F.lit(0), lambda r, v: (r * F.when(v > 9, 100).otherwise(10) + v) % 97)
+
+
+def _in_script(name: Column, like: Column) -> Column:
+    """A Latin name in the script of `like`."""
+    return F.when(like.rlike(r"\p{IsCyrillic}"), F.translate(name, LATIN, CYRILLIC)).when(like.rlike(r"\p{IsGreek}"), F.translate(name, LATIN, GREEK)).otherwise(name)
+
+
+def given_name(norm: Column) -> Column:
+    """The given name in a person's normal form, empty where there is none."""
+    return F.regexp_extract(norm, r"^[fm] ([^ ]+) ", 1)
+
+
+def family_names(norm: Column) -> Column:
+    """The family name in a person's normal form, or the two that a hyphen joins."""
+    return F.split(F.substring_index(norm, " ", -1), "-")
+
+
+def surrogate(kind: Column, norm: Column, attempt: Column, whole: Column | None = None) -> Column:
+    """The surrogate's normal form. whole: what an address's domain or a person's family name has become."""
+    whole = F.lit(None).cast("string") if whole is None else whole
     s = _stream(kind, norm, attempt)
     drawn = _letters(norm, s)
+    often = F.greatest(attempt - 7, F.lit(0))
     # numbers: the first digit stays (country, card brand); valid card numbers stay valid
     number = F.concat(F.substring(norm, 1, 1), F.substring(drawn, F.lit(2), F.length(norm) - 1))
     body = F.concat(F.substring(number, F.lit(1), F.length(norm) - 1), F.lit("0"))
     valid = F.concat(F.substring(number, F.lit(1), F.length(norm) - 1), ((10 - _luhn(body)) % 10).cast("string"))
-    local, domain = F.substring_index(norm, "@", 1), F.substring_index(norm, "@", -1)
-    host = F.regexp_replace(domain, r"\.[a-z]+$", "")
-    top = F.regexp_extract(domain, r"(\.[a-z]+)$", 1)
-    # a domain's surrogate does not depend on the address, so that addresses of one domain stay together; an address that has clashed often
-    # draws its own host and gets longer
-    often = F.greatest(attempt - 7, F.lit(0))
-    longer = F.concat(_letters(local, s), F.substring(F.translate(F.sha2(s, 256), "0123456789", "ghijklmnop"), F.lit(1), often))
-    mail = F.concat(longer, F.lit("@"), _letters(host, _stream(F.lit("domain"), domain, often)), top)
+    # what has clashed often gets longer
+    longer = F.substring(F.translate(F.sha2(s, 256), "0123456789", "ghijklmnop"), F.lit(1), often)
+    domain = F.concat(_letters(F.regexp_replace(norm, r"\.[a-z]+$", ""), s), longer, F.regexp_extract(norm, r"(\.[a-z]+)$", 1))
+    mail = F.concat(_letters(F.substring_index(norm, "@", 1), s), longer, F.lit("@"), whole)
     octets = F.concat_ws(".", (_nibble(s, F.lit(0)) % 112 + 11).cast("string"), *[(_nibble(s, F.lit(i)) % 254 + 1).cast("string") for i in (1, 2, 3)])
     hexes = F.when(norm.rlike("^akia"), F.concat(F.lit("akia"), _letters(F.substring(norm, 5, 100), s))).otherwise(F.substring(s, F.lit(1), F.length(norm)))
     # hexadecimal digits in the groups of the address, all eight groups where that has clashed often
     groups = F.array_join(F.transform(_chars(norm), lambda c, i: F.when(c == ":", c).otherwise(F.substring(s, i + 1, F.lit(1)))), "")
     ipv6 = F.when(attempt < 8, groups).otherwise(F.concat_ws(":", *[F.substring(s, 4 * i + 1, 4) for i in range(8)]))
     iban = F.concat(F.substring(norm, 1, 2), F.substring(drawn, 3, 100))
+    checked = bind(F.concat(F.substring(norm, 1, 2), F.lit("00"), F.substring(drawn, 5, 100)), lambda x: F.concat(F.substring(x, 1, 2), F.lpad((98 - _remainder(x)).cast("string"), 2, "0"), F.substring(x, 5, 100)))
     pick = lambda names: F.element_at(F.array(*map(F.lit, names)), _nibble(s, F.lit(0)) % len(names) + 1)
-    syllable = lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, F.lit(i)) % len(SYLLABLES) + 1)
-    # a syllable more at each attempt, so that the space has no end
-    more = F.when(attempt > 0, F.array_join(F.transform(F.sequence(F.lit(5), attempt + 4), lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, i) % len(SYLLABLES) + 1)), "")).otherwise(F.lit(""))
-    family = F.concat(*[syllable(i) for i in range(1, 5)], more)
-    parts = F.size(F.split(norm, "[ -]")) - 1
-    name = F.concat(F.substring(norm, 1, 2), F.when(parts > 1, F.concat(F.lower(F.when(norm.startswith("f "), pick(GIVEN["f"])).otherwise(pick(GIVEN["m"]))), F.lit(" "), family)).otherwise(family))
-    script = F.when(norm.rlike(r"\p{IsCyrillic}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, CYRILLIC))).when(norm.rlike(r"\p{IsGreek}"), F.concat(F.substring(norm, 1, 2), F.translate(F.substring(name, 3, 100), LATIN, GREEK))).otherwise(name)
+    syllables = lambda n: F.array_join(F.transform(F.sequence(F.lit(1), n), lambda i: F.element_at(F.array(*map(F.lit, SYLLABLES)), _nibble(s, i) % len(SYLLABLES) + 1)), "")
+    # a syllable more at each attempt, so that the space has no end; given names get syllables after some attempts
+    family = _in_script(syllables(attempt + 4), norm)
+    first = _in_script(F.lower(F.concat(F.when(norm.startswith("f "), pick(GIVEN["f"])).otherwise(pick(GIVEN["m"])), F.when(attempt > 3, syllables(attempt - 3)).otherwise(F.lit("")))), norm)
+    person = F.concat(F.substring(norm, 1, 2), F.when(given_name(norm) == "", whole).otherwise(F.concat(first, F.lit(" "), whole)))
     return (
-        F.when(kind == "email", mail).when(kind == "secret", hexes).when(kind == "iban", iban).when(kind == "ip", octets).when(kind == "ipv6", ipv6).when(kind == "person", script)
-        .when((kind == "card") & (_luhn(norm) == 0), valid).otherwise(number)
+        F.when(kind == "email", mail).when(kind == "domain", domain).when(kind == "secret", hexes).when((kind == "iban") & (_remainder(norm) == 1), checked).when(kind == "iban", iban)
+        .when(kind == "ip", octets).when(kind == "ipv6", ipv6).when(kind == "person", person).when(kind == "family", family).when((kind == "card") & (_luhn(norm) == 0), valid).otherwise(number)
     )
 
 
@@ -160,26 +180,52 @@ def in_form_of(kind: Column, entity: Column, core: Column) -> Column:
     digits = F.concat(F.array_join(F.transform(_chars(core), lambda c, i: F.concat(F.get(seps, i), c)), ""), F.get(seps, F.size(seps) - 1))
     spaced = F.regexp_replace(core, "(.{4})(?=.)", "$1 ")
     title = F.regexp_extract(entity, f"^({TITLES})", 1)
-    named = F.concat(title, F.initcap(F.substring(core, 3, 200)))
+    own, new = F.regexp_replace(entity, f"^{TITLES}", ""), F.substring(core, 3, 200)
+    capitals = lambda x: F.array_join(F.transform(F.split(x, "-"), F.initcap), "-")
+    named = F.concat(title, F.when((F.upper(own) == own) & (F.length(own) > 1), F.upper(new)).otherwise(capitals(new)))
     upper = (F.upper(entity) == entity) & (F.lower(entity) != entity)
-    cased = F.when(upper, F.upper(core)).otherwise(core)
+    # letter by letter where the occurrence mixes cases; what is longer stays small
+    mixed = bind(_chars(entity), lambda own: F.array_join(F.transform(_chars(core), lambda c, i: F.when(F.coalesce(F.get(own, i).rlike(r"\p{Lu}"), F.lit(False)), F.upper(c)).otherwise(c)), ""))
+    cased = F.when(upper, F.upper(core)).when(F.lower(entity) != entity, mixed).otherwise(core)
     return F.when(kind.isin("phone", "ssn", "card"), digits).when((kind == "iban") & entity.contains(" "), spaced).when(kind == "iban", core).when(kind == "person", named).otherwise(cased)
 
 
-def surrogate_table(entities: DataFrame) -> DataFrame:
-    """(kind, norm, core) for the distinct (kind, norm) of `entities`, all cores of a kind different and none of them an entity itself."""
-    todo = materialise(entities.select("kind", "norm").distinct().withColumn("attempt", F.lit(0)), "pii-entities")
+def _drawn(entities: DataFrame) -> DataFrame:
+    """(kind, norm, core) for (kind, norm, whole), all cores of a kind different and none of them an entity itself."""
+    todo = materialise(entities.select("kind", "norm", "whole").distinct().withColumn("attempt", F.lit(0)), "pii-entities")
     real = todo.select(F.col("kind").alias("_rk"), F.col("norm").alias("_rn"))
-    table = materialise(todo.withColumn("core", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"))), "pii-surrogates")
+    anew = lambda x: x.select("kind", "norm", "whole", "attempt", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"), F.col("whole")).alias("core"))
+    table = materialise(anew(todo), "pii-surrogates")
     while True:
         first = W.partitionBy("kind", "core").orderBy("attempt", "norm")
         ranked = table.withColumn("_rank", F.row_number().over(first)).join(real.withColumn("_real", F.lit(True)), (F.col("kind") == F.col("_rk")) & (F.col("core") == F.col("_rn")), "left")
-        clash = (F.col("_rank") > 1) | F.coalesce(F.col("_real"), F.lit(False))
-        checked = materialise(ranked.select("kind", "norm", "attempt", "core", clash.alias("clash")), "pii-checked")
-        if checked.where("clash").limit(1).count() == 0:
+        # a family name alone cannot be drawn again for the person: it is different already
+        clash = ((F.col("_rank") > 1) | F.coalesce(F.col("_real"), F.lit(False))) & ((F.col("kind") != "person") | (given_name(F.col("norm")) != ""))
+        checked = materialise(ranked.select("kind", "norm", "whole", "attempt", "core", clash.alias("clash")), "pii-checked")
+        release(entities.sparkSession, table)
+        if checked.where("clash").isEmpty():
+            release(entities.sparkSession, todo)
             return checked.select("kind", "norm", "core")
-        again = checked.where("clash").withColumn("attempt", F.col("attempt") + 1).select("kind", "norm", "attempt").withColumn("core", surrogate(F.col("kind"), F.col("norm"), F.col("attempt")))
-        table = materialise(checked.where("NOT clash").select("kind", "norm", "attempt", "core").unionByName(again), "pii-surrogates")
+        again = anew(checked.where("clash").withColumn("attempt", F.col("attempt") + 1))
+        table = materialise(checked.where("NOT clash").drop("clash").unionByName(again), "pii-surrogates")
+        release(entities.sparkSession, checked)
+
+
+def surrogate_table(entities: DataFrame) -> DataFrame:
+    """(kind, norm, core) for the distinct (kind, norm) of `entities`, all cores of a kind different and none of them an entity itself. First simple kinds,
+    domains and family names; then addresses and persons, which take theirs over."""
+    found = materialise(entities.select("kind", "norm").distinct(), "pii-found")
+    kind, norm = F.col("kind"), F.col("norm")
+    simple = found.where(~kind.isin("email", "person"))
+    domains = found.where(kind == "email").select(F.lit("domain").alias("kind"), F.substring_index(norm, "@", -1).alias("norm"))
+    families = found.where(kind == "person").select(F.lit("family").alias("kind"), F.explode(family_names(norm)).alias("norm"))
+    first = _drawn(simple.unionByName(domains).unionByName(families).withColumn("whole", F.lit(None).cast("string")))
+    parts = found.where(kind == "email").select("kind", "norm", F.lit("domain").alias("_pk"), F.lit(0).alias("_at"), F.substring_index(norm, "@", -1).alias("_part"))
+    parts = parts.unionByName(found.where(kind == "person").select("kind", "norm", F.lit("family").alias("_pk"), F.posexplode(family_names(norm)).alias("_at", "_part")))
+    named = first.select(F.col("kind").alias("_k"), F.col("norm").alias("_n"), F.col("core").alias("_c"))
+    joined = parts.join(named, (F.col("_pk") == F.col("_k")) & (F.col("_part") == F.col("_n"))).groupBy("kind", "norm").agg(F.sort_array(F.collect_list(F.struct("_at", "_c"))).alias("_all"))  # two at most
+    second = _drawn(joined.select("kind", "norm", F.array_join(F.transform("_all", lambda x: x["_c"]), "-").alias("whole")))
+    return first.where(~kind.isin("domain", "family")).unionByName(second)
 
 
 def replace_entities(docs: DataFrame, *, text_col: str = "text", report: bool = False) -> DataFrame:

@@ -18,6 +18,6 @@ def test_mail_of_any_script(spark):
 
 
 def test_hosts_that_clash_are_drawn_again(spark):
-    columns = [pii.F.lit("email"), pii.F.lit("王@a.co")]
-    hosts = {spark.range(1).select(pii.surrogate(*columns, pii.F.lit(n)).alias("c")).first()["c"].split("@")[1] for n in range(8, 14)}
+    columns = [pii.F.lit("domain"), pii.F.lit("a.co")]
+    hosts = {spark.range(1).select(pii.surrogate(*columns, pii.F.lit(n)).alias("c")).first()["c"] for n in range(8, 14)}
     assert len(hosts) > 1
