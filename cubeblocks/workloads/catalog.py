@@ -91,6 +91,7 @@ VARIANTS = {
     "early_ds2": (lambda: graphs.ds(2), "ds2_share", {"early": True}),
     "early_auto_ds0": (lambda: graphs.ds(0), "ds0_share", {"early": "auto"}),
     "early_ds_events": (graphs.ds_events, "dse2_share", {"early": True}),
+    "base_single_task_ex_m4": (graphs.running_example, "m4", {"key": BlockKey.of(), "mode": "scan"}),
     "plan_min_blocks_q6_top": (graphs.q6, "q6_top", {"plan": "min_blocks", "x": 4}),
     "plan_sampling_q6_top": (graphs.q6, "q6_top", {"plan": "sampling"}),
     "plan_model_scan_ex_m4": (graphs.running_example, "m4", {"plan": "model", "mode": "scan"}),

@@ -28,6 +28,15 @@ def cost_model(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(x,) for x in FACTORS], "cf long").select("cf", F.round(F.least(peak, shipped), 3).alias("peak"))
 
 
+#: Regions, reducers, range width.
+SHAPES = ((480.0, 50, 10), (10_000.0, 100, 10), (100_000.0, 100, 24), (5_000.0, 20, 3), (50_000.0, 200, 60))
+
+
+def best_factors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The clustering factor with the least modelled peak, from the root of a cubic."""
+    return spark.createDataFrame([(n, m, d, cost.best_cf(n, m, d)) for n, m, d in SHAPES], "regions double, m long, d long, cf long")
+
+
 def block_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Regions shipped and blocks of the six-day toy."""
     rows = [(edge, cf, *block_accounting(6, 0, 2, cf, edge)) for edge in ("full", "partial") for cf in (1, 2)]
@@ -92,6 +101,7 @@ def _answers(skewed: bool, options: dict):
 def queries() -> dict:
     return {f"skew_{data}_{policy}": _answers(data == "squeezed", options) for data in ("uniform", "squeezed") for policy, options in POLICIES.items()} | {
         "cost_model": cost_model,
+        "best_factors": best_factors,
         "block_counts": block_counts,
         "replication": replication,
         "home_rows": home_rows,
@@ -109,6 +119,12 @@ with c as (select sqrt(2 * ln(50)) - (ln(ln(50)) + ln(4 * pi()) - 2 * {cost.GAMM
 f as (select unnest([{", ".join(map(str, FACTORS))}])::bigint as cf),
 s as (select cf, 1e6::double * (10 + cf) / cf as shipped from f)
 select cf, round(least(greatest(shipped / 50 + c * shipped / sqrt(480.0::double / cf * 50), 1e6::double * (10 + cf) / 480), shipped), 3) as peak from s, c""",
+    "best_factors": f"""
+with s(regions, m, d) as (values {", ".join(f"({n}::double, {m}::bigint, {d}::bigint)" for n, m, d in SHAPES)}),
+c as (select *, sqrt(2 * ln(m)) - (ln(ln(m)) + ln(4 * pi()) - 2 * {cost.GAMMA}) / (2 * sqrt(2 * ln(m))) as c, unnest(range(1, 400)) as cf from s),
+p as (select *, 1e6 * (d + cf) / cf as shipped from c),
+q as (select *, least(greatest(shipped / m + c * shipped / sqrt(regions / cf * m), 1e6 * (d + cf) / regions), shipped) as peak from p)
+select regions, m, d, min_by(cf, peak) as cf from q group by all""",
     "block_counts": "select * from (values ('full', 1::bigint, 12::bigint, 4::bigint), ('full', 2, 8, 2), ('partial', 1, 15, 6), ('partial', 2, 10, 3)) v(edge, cf, regions, blocks)",
     "replication": f"""
 select cf::bigint as cf, sum(1 + case when (h - (h % cf)) <> ((h - 1) - ((h - 1) % cf)) then 1 else 0 end)::bigint as shipped

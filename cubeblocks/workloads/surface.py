@@ -8,9 +8,10 @@ from pyspark.sql import functions as F
 from .. import engine
 from ..functions import sql
 from ..graph import NUDGE
+from ..keys import minimal_key
 from ..operators import regions
 from ..sources import tables
-from . import graphs
+from . import catalog, graphs
 
 
 def cube(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -80,8 +81,32 @@ def region_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return regions.region_windows(_hours(spark, sf_dir).measure("q5_n"), ["E_type"], "T_hour")
 
 
+def union(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Regions and total of every measure in the plain union of all answers."""
+    tall = engine.run(tables.events(spark, sf_dir), graphs.q6(), plan="model").tall()
+    return tall.groupBy("measure").agg(F.count(F.lit(1)).alias("regions"), F.round(F.sum("value") + float(NUDGE), 3).alias("total"))
+
+
+#: Hours that the sliced query answers (the fourth to sixth day of the events).
+SLICE = (473400, 473471)
+
+
+def sliced(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A window measure for some hours only, from the records that those hours read."""
+    graph = graphs.q5()
+    events, key = tables.events(spark, sf_dir), minimal_key(graph)
+    rows = regions.sliced_records(events, F.expr(graph.schema["T"]["hour"].spark), *SLICE, key, "T")
+    return catalog.rounded(engine.run(rows, graph, key=key, cf=8).measure("q5_prev").where(F.col("T_hour").between(*SLICE)))
+
+
+def whole_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hours whose whole window lies in the slice, with more than two events before."""
+    n = engine.run(tables.events(spark, sf_dir), graphs.q5(), plan="model").measure("q5_prev").withColumn("value", F.col("value").cast("long"))
+    return regions.having(regions.full_windows(n, "T_hour", -6, -1, *SLICE), "value > 2").where(F.col("T_hour").between(*SLICE))
+
+
 def queries() -> dict:
-    return {"op_without_siblings": alone, "op_with_siblings": accompanied, "op_region_windows": region_windows, "op_cube": cube, "op_top_regions": top, "op_as_of": as_of, "op_carry": carried, "op_salted_sum": salted, "op_sql_functions": functions, "op_pages": pages, "op_norms": norms}
+    return {"op_union": union, "op_sliced": sliced, "op_whole_windows": whole_windows, "op_without_siblings": alone, "op_with_siblings": accompanied, "op_region_windows": region_windows, "op_cube": cube, "op_top_regions": top, "op_as_of": as_of, "op_carry": carried, "op_salted_sum": salted, "op_sql_functions": functions, "op_pages": pages, "op_norms": norms}
 
 
 _HOUR = "cast(floor(epoch_us(ts) / 3600000000.0) as bigint)"
@@ -89,6 +114,9 @@ _N = f"(select event_type as E_type, {_HOUR} as T_hour, count(*) as n from event
 _MINUTES = "(select distinct event_type as E_type, cast(floor(epoch_us(ts) / 60000000.0) as bigint) as T_minute, 1::bigint as value from events)"
 _NEAR = "exists (select 1 from m s where s.E_type is not distinct from x.E_type and s.T_minute between x.T_minute - 10 and x.T_minute + 10 and s.T_minute <> x.T_minute)"
 SQL = {
+    "op_union": " union all ".join(f"select '{n}' as measure, count(*) as regions, round(sum(value) + {NUDGE}, 3) as total from ({graphs.q6().to_sql(n, digits=None)})" for n in graphs.q6().measures),
+    "op_sliced": f"select * from ({graphs.q5().to_sql('q5_prev')}) where T_hour between {SLICE[0]} and {SLICE[1]}",
+    "op_whole_windows": f"select E_type, T_hour, value::bigint as value from ({graphs.q5().to_sql('q5_prev', digits=None)}) where T_hour - 6 >= {SLICE[0]} and T_hour - 1 <= {SLICE[1]} and T_hour <= {SLICE[1]} and value > 2",
     "op_without_siblings": f"with m as {_MINUTES} select * from m x where not {_NEAR}",
     "op_with_siblings": f"with m as {_MINUTES} select * from m x where {_NEAR}",
     "op_region_windows": f"""
