@@ -17,15 +17,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import documents, materialise
-from .tokens import PieceEncoder, slices_of, texts_of
+from .common import documents, materialise, text_chunks
+from .tokens import PieceEncoder
 
 VOCABULARY = "byte_bpe_50k.json"
 SEQUENCE = 2048
 END_ID = 0
 ROUNDS = 300
-#: Slices in which the pieces of a length are ranked on their own, so that a very common length has no task of its own.
-SLICES = 64
+#: Pieces of a length that are ranked together, about: a common length has as many slices as that takes.
+SLICE = 50_000
 
 
 def enumerate_patterns(lengths: np.ndarray, size: int) -> np.ndarray:
@@ -139,10 +139,10 @@ def cut_pieces(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
     def run(batches):
         encoder = PieceEncoder.get(vocabulary)
         for batch in batches:
-            for first, part in slices_of(texts_of(batch.column(1))):
-                flat, ends = encoder.ids(part)
+            for first, texts, offsets in text_chunks(batch.column(1)):
+                flat, ends = encoder.ids(texts, offsets)
                 doc, piece, start, length, crc = [], [], [], [], []
-                for d in range(len(part)):
+                for d in range(len(offsets) - 1):
                     data = flat[ends[d] : ends[d + 1]].astype("<u4").tobytes() + END_ID.to_bytes(4, "little")
                     n = len(data) // 4
                     a, b, p = 0, n % size or min(n, size), 0
@@ -161,15 +161,16 @@ def cut_pieces(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
 
 
 def pack(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", vocabulary: str = VOCABULARY, size: int = SEQUENCE) -> DataFrame:
-    """Per piece: id, piece, start, length, ids_crc32, sequence_id, offset. An empty table gives no rows; repeated rows are packed each."""
+    """Per piece: id, piece, start, length, ids_crc32, sequence_id, offset. Null text counts as empty; a text of any length is cut whole; an empty table
+    gives no rows; repeated rows are packed each; other columns of docs are not looked at."""
     spark = docs.sparkSession
     pieces = materialise(cut_pieces(docs, id_col=id_col, text_col=text_col, vocabulary=vocabulary, size=size), "pack-pieces")
-    hashed = F.pmod(F.xxhash64("_id", "piece", "ids_crc32"), F.lit(SLICES)).cast("int")
-    tagged = pieces.withColumn("_slice", hashed)
-    counts = materialise(tagged.groupBy("length", "_slice").agg(F.count(F.lit(1)).alias("_n")), "pack-counts")
     histogram = np.zeros(size + 1, np.int64)
-    for length, n in counts.groupBy("length").agg(F.sum("_n")).collect():  # at most `size` rows
+    for length, n in pieces.groupBy("length").agg(F.count(F.lit(1))).collect():  # at most `size` rows
         histogram[length] = n
+    slices = F.array(*[F.lit(int(x)) for x in 1 + histogram // SLICE])[F.col("length").cast("int")]
+    tagged = pieces.withColumn("_slice", F.pmod(F.xxhash64("_id", "piece", "ids_crc32"), slices))
+    counts = materialise(tagged.groupBy("length", "_slice").agg(F.count(F.lit(1)).alias("_n")), "pack-counts")
     bounds, rank0, sequence0, offset0 = slots(plan(histogram, size), size)
     shared = spark.sparkContext.broadcast((bounds, rank0, sequence0, offset0))  # slots of patterns over `size` lengths: no more with more documents
     begin = W.partitionBy("length").orderBy("_slice").rowsBetween(W.unboundedPreceding, -1)
