@@ -1,7 +1,8 @@
 """Content-addressed store of token ids.
 
 Files (Parquet, in one folder): `chunks` (digest, payload): each different chunk once; `recipes` (part, pos, doc, start, n_tokens, digests,
-sizes, root), in ascending id order; `manifest`: a Merkle root per part and document counts. A document's ids end with the end id. A chunk ends
+sizes, root), in ascending id order; `manifest` (part, n_docs, n_tokens, root): counts and the Merkle root over the roots of a part's documents, from
+which a reader sees lost or changed recipes. A document's ids end with the end id. A chunk ends
 where the rolling hash of the last WINDOW ids has its low bits zero, within [LEAST, MOST] ids; so an insertion changes
 the chunks around it only. The payload is the ids as little-endian 16-bit (vocabularies under 65,536) or 32-bit integers.
 """
@@ -18,15 +19,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import documents, mix64, table_path
+from .common import documents, mix64, table_path, text_chunks
 from .crc import combine
-from .tokens import PieceEncoder, slices_of, texts_of
+from .tokens import PieceEncoder
 
 VOCABULARY = "byte_bpe_50k.json"
 END_ID = 0
 WINDOW, BITS, LEAST, MOST = 16, 8, 64, 1024
 #: Digests that a task remembers to send a chunk's ids once.
 REMEMBERED = 500_000
+#: Children of a node of a part's tree; three levels hold 2^30 documents.
+FAN, LEVELS = 1024, 3
 
 
 def cut_points(ids: np.ndarray, ends: np.ndarray) -> list[np.ndarray]:
@@ -72,14 +75,16 @@ def _encode(docs: DataFrame, id_col: str, text_col: str, vocabulary: str, wide:
         context = TaskContext.get()
         task, row, sent = context.partitionId() if context else 0, 0, set()
         for batch in batches:
-            ids_in, texts = batch.column(0).to_pylist(), texts_of(batch.column(1))
-            for first, part in slices_of(texts):
-                flat, ends = encoder.ids(part)
+            ids_in = batch.column(0).to_pylist()
+            for first, texts, offsets in text_chunks(batch.column(1)):
+                flat, ends = encoder.ids(texts, offsets)
                 ends = ends + np.arange(len(ends))
                 ids = np.full(int(ends[-1]), END_ID, np.uint32)
                 keep = np.ones(len(ids), bool)
                 keep[ends[1:] - 1] = False
                 ids[keep] = flat
+                if not wide and len(ids) and ids.max() > 0xFFFF:
+                    raise ValueError("token store: ids beyond 16 bits need wide=True")
                 data = ids.astype("<u4" if wide else "<u2").tobytes()
                 unit = 4 if wide else 2
                 keys, docs_, n, digests, sizes, roots, payloads = [], [], [], [], [], [], []
@@ -130,22 +135,41 @@ def write_store(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col:
     recipes = placed.join(begins, F.col("part") == F.col("_part")).withColumn("pos", F.row_number().over(before)).withColumn("start", F.col("_begin") + F.coalesce(F.sum("n_tokens").over(before.rowsBetween(W.unboundedPreceding, -1)), F.lit(0).cast("long")))
     recipes = recipes.select("part", "pos", "doc", "start", "n_tokens", "digests", "sizes", "root")
     recipes.write.option("compression", "zstd").parquet(f"{path}/recipes")
-    made = spark.read.schema(recipes.schema).parquet(f"{path}/recipes")
-    ordered = F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("pos", "root"))), lambda x: F.hex(x["root"])), "")
-    made.groupBy("part").agg(F.count(F.lit(1)).alias("n_docs"), F.sum("n_tokens").alias("n_tokens"), F.sha2(ordered, 256).alias("root")).write.parquet(f"{path}/manifest")
+    manifest_of(spark.read.schema(recipes.schema).parquet(f"{path}/recipes")).write.parquet(f"{path}/manifest")
     return path
 
 
+def manifest_of(recipes: DataFrame) -> DataFrame:
+    """Per part: n_docs, n_tokens and the root of a tree over its documents' roots in their order, FAN children to a node."""
+    level = recipes.select("part", F.col("pos").cast("long").alias("at"), F.lit(1).cast("long").alias("n_docs"), "n_tokens", F.hex("root").alias("root"))
+    for _ in range(LEVELS):
+        children = F.transform(F.sort_array(F.collect_list(F.struct("at", "root"))), lambda x: x["root"])  # FAN at most
+        level = level.groupBy("part", F.expr(f"(at - 1) div {FAN} + 1").alias("up")).agg(F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"), F.sha2(F.array_join(children, "."), 256).alias("root"))
+        level = level.withColumnRenamed("up", "at")
+    return level.drop("at")
+
+
+def check_manifest(spark: SparkSession, path: str) -> None:
+    """Raises where the recipes are not those that the manifest lists."""
+    stored, made = spark.read.parquet(f"{path}/manifest"), manifest_of(spark.read.parquet(f"{path}/recipes"))
+    named = [F.col(c).alias(f"_{c}") for c in made.columns]
+    wrong = stored.join(made.select(*named), F.col("part") == F.col("_part"), "full").where(~F.struct("part", "n_docs", "n_tokens", "root").eqNullSafe(F.struct("_part", "_n_docs", "_n_tokens", "_root")))
+    if not wrong.isEmpty():
+        raise ValueError("token store: the recipes do not match the manifest")
+
+
 def chunk_files(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.schema("key binary, payload binary, kind string").parquet(f"{path}/parts").where("kind = 'chunk'").select(F.col("key").alias("digest"), "payload")
 
 
 def read_store(spark: SparkSession, path: str, *, wide: bool = False) -> DataFrame:
-    """Per document: doc, start, n_tokens, ids_crc32, from the stored bytes. Raises where bytes, recipe and Merkle root do not agree.
+    """Per document: doc, start, n_tokens, ids_crc32, from the stored bytes. Raises where the recipes are not those of the manifest, or where bytes, recipe
+    and Merkle root do not agree.
 
     The chunks are read where they lie: each one's digest and CRC-32 are made anew from its bytes, the recipes take those, and a
     document's CRC-32 is composed of its chunks'. Ids themselves do not move.
     """
+    check_manifest(spark, path)
     recipes = spark.read.parquet(f"{path}/recipes")
 
     def summed(batches):
