@@ -95,7 +95,7 @@ def test_keep_one(spark):
 
 
 def test_quality_counts(spark):
-    got = {r["doc_id"]: r["_quality"] for r in quality_rules.judge(frame(spark), labels(spark)).collect()}
+    got = {r["doc_id"]: r["__quality"] for r in quality_rules.judge(frame(spark), labels(spark)).collect()}
     for d in rows():
         t, w, q = d[1] or "", words(d[1]), got[d[0]]
         lines = [x for x in t.split("\n") if words(x)]
@@ -156,7 +156,7 @@ def test_host_of(spark):
 def test_mixing(spark):
     data = rows()
     got = mixing.mix(frame(spark), labels(spark))
-    assert got.columns == [*frame(spark).columns, "_mix"]
+    assert got.columns == [*frame(spark).columns, "__mix"]
     got = got.collect()
     assert len(got) == len(data)
     size = defaultdict(int)
@@ -177,7 +177,7 @@ def test_mixing(spark):
         open_ -= over
     taken, most = defaultdict(int), defaultdict(int)
     for r in got:
-        m = r["_mix"]
+        m = r["__mix"]
         assert m["size"] == len(words(r["text"])) and m["source_size"] == size[r["source"]]
         assert m["target"] == pytest.approx(want[r["source"]])
         assert m["taken"] <= 3 * m["size"] and (m["size"] == 0 or m["taken"] % m["size"] == 0)
@@ -186,7 +186,7 @@ def test_mixing(spark):
     for s in order:
         assert abs(taken[s] - want[s]) <= most[s] / 2 + 1
     again = mixing.mix(frame(spark).repartition(7), labels(spark)).collect()
-    assert bag((r["doc_id"], r["_mix"]["taken"]) for r in got) == bag((r["doc_id"], r["_mix"]["taken"]) for r in again)
+    assert bag((r["doc_id"], r["__mix"]["taken"]) for r in got) == bag((r["doc_id"], r["__mix"]["taken"]) for r in again)
     assert mixing.mixed(frame(spark), labels(spark)).columns == frame(spark).columns
 
 
@@ -233,10 +233,43 @@ def test_token_store_detects_damage(spark):
     other = table_path(spark, "t")
     chunks.select(F.col("digest").alias("key"), "payload", F.lit("chunk").alias("kind")).write.partitionBy("kind").parquet(f"{other}/parts")
     spark.read.parquet(f"{path}/recipes").write.parquet(f"{other}/recipes")
+    spark.read.parquet(f"{path}/manifest").write.parquet(f"{other}/manifest")
     with pytest.raises(Exception, match="recipe"):
         token_store.read_store(spark, other).collect()
 
 
+def test_token_store_detects_lost_and_changed_recipes(spark):
+    path = token_store.write_store(frame(spark), table_path(spark, "t"))
+    recipes = spark.read.parquet(f"{path}/recipes")
+    first = recipes.agg(F.min("part")).first()[0]
+    for damaged in (recipes.where("pos <> 2"), recipes.where(F.col("part") != first), recipes.withColumn("root", F.when(F.col("pos") == 1, F.lit(b"0" * 16)).otherwise(F.col("root")))):
+        other = table_path(spark, "t")
+        token_store.chunk_files(spark, path).select(F.col("digest").alias("key"), "payload", F.lit("chunk").alias("kind")).write.partitionBy("kind").parquet(f"{other}/parts")
+        damaged.write.parquet(f"{other}/recipes")
+        spark.read.parquet(f"{path}/manifest").write.parquet(f"{other}/manifest")
+        with pytest.raises(ValueError, match="manifest"):
+            token_store.read_store(spark, other)
+
+
+def test_token_store_refuses_ids_beyond_its_width(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "a b")], "doc_id long, text string")
+    with pytest.raises(Exception, match="16 bits"):
+        token_store.write_store(docs.where("doc_id = 1"), table_path(spark, "t"), vocabulary=_wide_vocabulary())
+
+
+def _wide_vocabulary() -> str:
+    """A tokenizer file with one id beyond 16 bits."""
+    import tempfile
+
+    from tokenizers import models, pre_tokenizers
+
+    t = Tokenizer(models.WordLevel({"a": 1, "b": 70000, "?": 0}, unk_token="?"))
+    t.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+    path = tempfile.mkdtemp() + "/t.json"
+    t.save(path)
+    return path
+
+
 def test_packing(spark):
     encode = ids_of(packing.VOCABULARY)
     got = packing.pack(frame(spark)).collect()
@@ -370,7 +403,7 @@ def test_surrogates(spark):
     for secret in ("Jane", "JANE", "555-3824", "4785380592391139", "152.143", "123-45", "24be64", "Schmidt", "Smith", "Иванова"):
         assert secret not in text
     mails = re.findall(r"[\w.]+@[\w.]+", text)
-    assert mails[0].lower() == mails[1].lower() and mails[1].isupper() and re.fullmatch(r"[a-z]{4}\.[a-z]{3}\d\d@[a-z]{4}\d\.[a-z]{7}\.com", mails[0])
+    assert mails[0].lower() == mails[1].lower() and mails[1].isupper() and re.fullmatch(r"[A-Z][a-z]{3}\.[A-Z][a-z]{2}\d\d@[a-z]{4}\d\.[a-z]{7}\.com", mails[0])
     phones = re.findall(r"\+1[ (\d)-]+\d", text)
     assert len(phones) == 2 and re.sub(r"\D", "", phones[0]) == re.sub(r"\D", "", phones[1])
     assert re.fullmatch(r"\+1 \(\d{3}\) \d{3}-\d{4}", phones[0])
@@ -401,3 +434,101 @@ def test_empty_tables(spark):
     assert media_columns.carried_digests(media_columns.text_to_avi(docs)).count() == 0
     assert lm_scoring.score(docs).count() == 0
     assert pii.replace_entities(docs).count() == 0
+
+
+# ---- joins in blocks, names, long words -----------------------------------------------------------------------------
+
+
+@pytest.mark.parametrize("few,docs_in_block", [(2, 3), (1, 1), (4, 1024)])
+def test_join_in_blocks_matches_brute_force(spark, monkeypatch, few, docs_in_block):
+    """Crowded shingles, groups of equal prefix and size whose members differ, chains over several blocks."""
+    import random
+
+    monkeypatch.setattr(ngram_join, "FEW", few)
+    monkeypatch.setattr(ngram_join, "BLOCK_DOCS", docs_in_block)
+    r = random.Random(few)
+    base, other = [f"b{i}" for i in range(60)], [f"c{i}" for i in range(90)]
+    docs = []
+    for k in range(70):
+        w = list(base if k % 3 else other)
+        for _ in range(r.randint(0, 4)):
+            w[r.randrange(len(w))] = f"x{r.randrange(30)}"
+        docs.append((k, " ".join(w)))
+    tails = [" ".join(f"t{j}_{i}" for i in range(40)) for j in range(6)]
+    for k in range(24):  # one rare head, tails that many documents have
+        docs.append((100 + k, " ".join(f"head{k // 12}_{i}" for i in range(16)) + " " + tails[k % 6] + (" extra" if k % 5 == 0 else "")))
+    docs += [(200 + k, t) for k, t in enumerate(tails * 4)]
+    got = ngram_join.components(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in got} == brute_components(docs)
+
+
+def test_overlaps():
+    import numpy as np
+
+    r = np.random.default_rng(1)
+    left, right = ([np.unique(r.integers(0, m, n)).astype(np.uint64) for n, m in ((0, 5), (3, 5), (40, 60), (500, 700), (80, 10**6))] for _ in range(2))
+    want = [[len(np.intersect1d(a, b)) for b in right] for a in left]
+    assert ngram_join.overlaps(left, right).astype(int).tolist() == want
+
+
+def test_clashing_columns_pass_through(spark):
+    docs, marks = frame(spark), labels(spark)
+    names = docs.columns
+    for out in (mixing.mixed(docs, marks), quality_rules.keep_good(docs, marks), pii.replace_entities(docs), line_dedup.drop_boilerplate(docs), ngram_join.keep_one(docs)):
+        assert out.columns == names
+        for row in out.collect():
+            assert row["_mix"] == "_mix" and row["_quality"] == "_quality" and row["_n_entities"] == "_n_entities" and row["split"] == "split"
+    assert pii.replace_entities(docs, report=True).columns == [*names, "__n_entities"]
+    assert line_dedup.drop_boilerplate(docs, report=True).columns == [*names, "__n_lines", "__n_dropped"]
+
+
+def test_long_single_words(spark):
+    """A word of a megabyte, alone and among others."""
+    long = "é" * 500_000
+    docs = spark.createDataFrame([(1, long), (2, f"a {long} b"), (3, "a b"), (4, long)], "doc_id long, text string")
+    encode = ids_of(token_counts.VOCABULARY)
+    got = {r["doc_id"]: r for r in token_counts.count_tokens(docs).collect()}
+    n = len(encode("é" * 1000)) and len(encode(long))
+    assert [got[i]["n_tokens"] for i in (1, 2, 3, 4)] == [n, n + 2, 2, n] and got[1]["n_bytes"] == 1_000_000
+    joined = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.components(docs).collect()}
+    assert joined == {1: (1, 1), 2: (1, 2), 3: (1, 3), 4: (1, 1)}
+
+
+def test_token_counts_ask_once(spark, monkeypatch):
+    """Small blocks and ranges: the same counts, and every pre-token is in one range."""
+    monkeypatch.setattr(token_counts, "BLOCK_DOCS", 7)
+    want = {r["doc_id"]: r["n_tokens"] for r in token_counts.count_tokens(frame(spark)).collect()}
+    encode = ids_of(token_counts.VOCABULARY)
+    assert want == {d[0]: len(encode(d[1])) for d in rows()}
+    words_ = [w for d in rows() for w in (d[1] or "").encode().split()]
+    assert len({(w, int(x)) for w, x in zip(words_, token_counts._ranges_of(words_, 64), strict=True)}) == len(set(words_))
+
+
+def test_mix_with_repeated_rows(spark):
+    """Equal rows at the border are taken as often as the budget says, the same in any order."""
+    docs = spark.createDataFrame([(7, "a b c d e", "s")] * 9 + [(8, "x y", "s"), (9, "z", "t"), (None, None, None), (None, "q", "t")], "doc_id long, text string, source string")
+    got = mixing.mix(docs)
+    rows_ = got.collect()
+    assert len(rows_) == 13
+    for s in ("s", "t"):
+        own = [r["_mix"] for r in rows_ if r["source"] == s]
+        assert abs(sum(m["taken"] for m in own) - own[0]["target"]) <= max(m["size"] for m in own)
+    assert bag(rows_) == bag(mixing.mix(docs.repartition(5)).collect())
+
+
+def test_piece_encoder_on_hostile_texts():
+    import random
+
+    import pyarrow as pa
+
+    from cubeblocks.llm.common import text_chunks
+    from cubeblocks.llm.tokens import PieceEncoder
+
+    r = random.Random(11)
+    signs = [*"abXY09 '.,-\t\n\r\x0b\x0c\x1c\x85\xa0​　́éß語🙂", "<|endoftext|>", "'ll", " \n ", "  ", " ", "\0"]
+    texts = [None if r.random() < 0.02 else "".join(r.choice(signs) for _ in range(r.randint(0, 30))) for _ in range(3000)]
+    encoder, encode = PieceEncoder.get("byte_bpe_50k.json"), ids_of("byte_bpe_50k.json")
+    for first, data, offsets in text_chunks(pa.array(texts), 3000):
+        flat, ends = encoder.ids(data, offsets)
+        for d in range(len(offsets) - 1):
+            assert flat[ends[d] : ends[d + 1]].tolist() == encode(texts[first + d])
