@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import drop, materialise
 
 
 def connected(edges: DataFrame) -> DataFrame:
@@ -24,7 +24,8 @@ def connected(edges: DataFrame) -> DataFrame:
         least2 = large.groupBy(F.col("a").alias("u")).agg(F.min("b").alias("m"))
         joined = large.join(least2, F.col("a") == F.col("u"))
         small = joined.select(F.col("b").alias("a"), F.col("m").alias("b")).union(joined.select(F.col("a"), F.col("m").alias("b"))).where("a <> b").distinct()
-        e = materialise(small, "cc-edges")
+        last, e = e, materialise(small, "cc-edges")
+        drop(e.sparkSession, last)
         now = e.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first()
         if tuple(now) == mark:
             break

@@ -30,6 +30,8 @@ FILTER_BITS = 28
 _CHUNK = 1 << 16
 #: Most groups of a shingle whose pairs are emitted as rows; beyond it blocks meet.
 FEW = 32
+#: Parts of a star's pairs.
+SALTS = 64
 #: Bytes and documents of a block, about.
 BLOCK_BYTES, BLOCK_DOCS = 1 << 20, 1024
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
@@ -180,7 +182,7 @@ def wanted_sets(ids: DataFrame, texts: DataFrame) -> DataFrame:
 def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The pairs (a, b) of ids whose sets reach the similarity; a is an id of many pairs, b of few."""
     spark = pairs.sparkSession
-    pairs = materialise(pairs, "join-pairs")
+    pairs = materialise(pairs.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(SALTS)).cast("int")), "join-pairs")
     made = wanted_sets(pairs.select(F.col("a").alias("want")).union(pairs.select(F.col("b").alias("want"))), texts)
 
     def check(batches):
@@ -193,9 +195,9 @@ def verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     left, right = made.select(F.col("id").alias("a"), F.col("held").alias("ha")), made.select(F.col("id").alias("b"), F.col("held").alias("hb"))
-    # the sets of all meet their pairs first, then the few stars' sets come to those
-    stars = left.join(pairs.select(F.col("a").alias("_a")).distinct().hint("merge"), F.col("a") == F.col("_a"), "left_semi")
-    joined = pairs.hint("merge").join(right, "b").hint("merge").join(stars, "a").select("a", "b", "ha", "hb")
+    # the sets of all meet their pairs first, then the few stars' sets come to those, to each salt that a star has
+    stars = left.join(pairs.select(F.col("a").alias("_a"), "salt").distinct().hint("merge"), F.col("a") == F.col("_a")).drop("_a")
+    joined = pairs.hint("merge").join(right, "b").hint("merge").join(stars, ["a", "salt"]).select("a", "b", "ha", "hb")
     found = materialise(joined.mapInArrow(check, "a long, b long").distinct(), "join-links")
     release(spark, pairs, made)
     return found
