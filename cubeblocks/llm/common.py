@@ -42,18 +42,23 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession, *tables: DataFrame) -> None:
-    """Delete materialised tables that nothing needs any more, and let Spark drop the shuffle files of finished steps (it does so when the
-    objects that stand for them are collected)."""
-    import gc
-
+def drop(spark: SparkSession, *tables: DataFrame) -> None:
+    """Delete materialised tables that nothing needs any more."""
     jvm = spark.sparkContext._jvm
     for t in tables:
         for name in {f.rsplit("/", 1)[0] for f in t.inputFiles()}:
             path = jvm.org.apache.hadoop.fs.Path(name)
             path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def release(spark: SparkSession, *tables: DataFrame) -> None:
+    """Delete materialised tables and let Spark drop the shuffle files of finished steps: it does so only when the driver's objects that stand for
+    them are collected, which it asks for by itself every half hour."""
+    import gc
+
+    drop(spark, *tables)
     gc.collect()
-    jvm.System.gc()
+    spark.sparkContext._jvm.System.gc()
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -92,6 +97,12 @@ def n_words_of(text: Column) -> Column:
     return F.size(words_of(text)).cast("long")
 
 
+def by_block(left: DataFrame, right: DataFrame, n: int):
+    """The two frames' rows of each block together; n blocks in as many partitions, so that a task has about one however many there are."""
+    n = max(1, n)
+    return left.repartition(n, "block").groupBy("block").cogroup(right.repartition(n, "block").groupBy("block"))
+
+
 # ---- vectorised hashing of words -------------------------------------------------------------------------------
 
 _U = np.uint64

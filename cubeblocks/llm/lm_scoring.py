@@ -22,14 +22,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, hash_words, materialise, mix64, release, text_chunks
+from .common import by_block, documents, hash_words, materialise, mix64, release, text_chunks
 
 #: No least share of the training tokens: every training word is a state, every training pair an arc.
 STATE_SHARE = ARC_SHARE = 0.0
 DISCOUNT = 0.75
 FOLDS, HELD_OUT = 5, 1
 #: Text bytes and documents of a block.
-BLOCK_BYTES, BLOCK_DOCS = 24 << 20, 16_384
+BLOCK_BYTES, BLOCK_DOCS = 16 << 20, 16_384
 END, START = np.uint64(0xE17D_0000_0000_E17D), np.uint64(0x57A7_0000_0000_57A7)
 #: Hash ranges: about so many tokens in each, so many at least.
 RANGE_TOKENS, RANGES = 1 << 21, 64
@@ -186,8 +186,8 @@ def _answer(replies: pa.Table, kind: int) -> list[np.ndarray]:
 
 def learn(blocks: DataFrame) -> DataFrame:
     """Rows of _REPLY: kind 0 answers the blocks' pairs, kind 1 their words and, as the last of them, the start."""
-    size = blocks.agg(F.coalesce(F.sum(F.length("small")), F.lit(0))).first()[0] // 2
-    ranges = max(RANGES, -(-size // RANGE_TOKENS))
+    size, n = blocks.agg(F.coalesce(F.sum(F.length("small")), F.lit(0)), F.count(F.lit(1))).first()
+    ranges = max(RANGES, -(-size // 2 // RANGE_TOKENS))
 
     def pairs(batches):
         for batch in batches:
@@ -206,9 +206,11 @@ def learn(blocks: DataFrame) -> DataFrame:
         return _sent(left.column("block")[0].as_py(), hashes[order], np.append(train, 0)[order], arcs[order], ranges)
 
     spark, slim = blocks.sparkSession, blocks.select("block", *_BLOCK)
-    of_pairs = materialise(slim.mapInArrow(pairs, _SENT).groupBy("range").applyInArrow(_replies(0), _REPLY), "lm-pairs")
+    # as many partitions as there are ranges and blocks, so that a task stays small however many there are
+    of_pairs = materialise(slim.mapInArrow(pairs, _SENT).repartition(ranges, "range").groupBy("range").applyInArrow(_replies(0), _REPLY), "lm-pairs")
     release(spark)
-    of_words = materialise(slim.groupBy("block").cogroup(of_pairs.groupBy("block")).applyInArrow(words_of, _SENT).groupBy("range").applyInArrow(_replies(1), _REPLY), "lm-words")
+    of_words = by_block(slim, of_pairs, n).applyInArrow(words_of, _SENT).repartition(ranges, "range").groupBy("range").applyInArrow(_replies(1), _REPLY)
+    of_words = materialise(of_words, "lm-words")
     release(spark)
     return of_pairs.unionAll(of_words)
 
@@ -251,7 +253,7 @@ def score(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
             }
         )
 
-    out = blocks.select("block", *_BLOCK).groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(scored, f"_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    out = by_block(blocks.select("block", *_BLOCK), replies, blocks.count()).applyInArrow(scored, f"_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
     return out.withColumnRenamed("_id", id_col)
 
 
