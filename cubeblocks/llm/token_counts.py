@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, materialise
+from .common import by_block, documents, materialise
 
 VOCABULARY = "word_bpe_49k.json"
 LIMIT = 2048
@@ -57,18 +57,35 @@ class PieceCounter:
 
 
 def _small(x: np.ndarray, kind: str) -> tuple[bytes, bytes]:
-    """Whole numbers in the small unsigned kind, those that do not fit apart."""
-    most = np.iinfo(kind).max
+    """Whole numbers in the small unsigned kind, compressed in planes of bytes, and those that do not fit apart."""
+    most, width = np.iinfo(kind).max, np.dtype(kind).itemsize
     large = x >= most
-    return np.where(large, most, x).astype(kind).tobytes(), x[large].astype("<u4").tobytes()
+    small = np.where(large, most, x).astype(kind)
+    return zlib.compress(np.ascontiguousarray(small.view(np.uint8).reshape(-1, width).T).tobytes(), 1), x[large].astype("<u4").tobytes()
 
 
 def _whole(small: bytes, large: bytes, kind: str) -> np.ndarray:
-    out = np.frombuffer(small, kind).astype(np.int64)
+    planes = np.frombuffer(zlib.decompress(small), np.uint8).reshape(np.dtype(kind).itemsize, -1)
+    out = np.ascontiguousarray(planes.T).view(kind).reshape(-1).astype(np.int64)
     out[out == np.iinfo(kind).max] = np.frombuffer(large, "<u4")
     return out
 
 
+def _steps(x: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Differences within each document's rising numbers (documents end at `ends`), its first number as it is."""
+    steps = np.diff(x, prepend=0)
+    starts = np.concatenate([[0], ends[:-1]])[np.diff(ends, prepend=0) > 0]
+    steps[starts] = x[starts]
+    return steps
+
+
+def _walked(steps: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    total, n = np.cumsum(steps), np.diff(ends, prepend=0)
+    starts = np.concatenate([[0], ends[:-1]])
+    before = np.concatenate([[0], total])[starts]
+    return total - np.repeat(before, n)
+
+
 _BLOCK = ["ids", "sizes", "ends", "words", "at", "at_large", "times", "times_large"]
 _ASKED = "range int, block long, words binary"
 _REPLY = "range int, block long, counts binary, counts_large binary"
@@ -83,8 +100,8 @@ class _Numbers(dict):
 
 
 def blocks_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """Rows (block, n_words, and _BLOCK): ids and text bytes of the documents, the different pre-tokens by falling use, and per document the numbers and
-    times of its own, document after document up to `ends`."""
+    """Rows (block, n_words, and _BLOCK): ids and text bytes of the documents, the different pre-tokens by falling use, and per document the rising numbers
+    (as steps) and times of its own, document after document up to `ends`."""
 
     def run(batches):
         context = TaskContext.get()
@@ -100,7 +117,7 @@ def blocks_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
             ends = np.cumsum(np.bincount(pair >> 32, minlength=len(ids)))
             words = list(known)
             packed = zlib.compress(b"\n".join([words[i] for i in order.tolist()]), 1)
-            values = [task << 20 | made, len(words), ids, np.asarray(sizes, "<i8").tobytes(), ends.astype("<i8").tobytes(), packed, *_small(pair & 0xFFFFFFFF, "<u2"), *_small(times, "u1")]
+            values = [task << 20 | made, len(words), ids, np.asarray(sizes, "<i8").tobytes(), ends.astype("<i8").tobytes(), packed, *_small(_steps(pair & 0xFFFFFFFF, ends), "<u2"), *_small(times, "u1")]
             return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(values, kinds, strict=True)], names=["block", "n_words", *_BLOCK])
 
         for batch in batches:
@@ -154,7 +171,7 @@ def piece_counts(blocks: DataFrame, vocabulary: str, ranges: int) -> DataFrame:
         counts = [_small(np.fromiter(map(known.__getitem__, words), np.int64, len(words)), "u1") for words in lists]
         return pa.Table.from_arrays([table.column("range"), table.column("block"), *[pa.array([c[k] for c in counts], pa.binary()) for k in (0, 1)]], names=["range", "block", "counts", "counts_large"])
 
-    return blocks.select("block", "words").mapInArrow(ask, _ASKED).groupBy("range").applyInArrow(reply, _REPLY)
+    return blocks.select("block", "words").mapInArrow(ask, _ASKED).repartition(ranges, "range").groupBy("range").applyInArrow(reply, _REPLY)
 
 
 def count_tokens(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", vocabulary: str = VOCABULARY, limit: int = LIMIT) -> DataFrame:
@@ -164,14 +181,14 @@ def count_tokens(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     other columns of docs are not looked at.
     """
     blocks = materialise(blocks_of(docs, id_col, text_col), "count-blocks")
-    asked = blocks.agg(F.coalesce(F.sum("n_words"), F.lit(0))).first()[0]
+    asked, n_blocks = blocks.agg(F.coalesce(F.sum("n_words"), F.lit(0)), F.count(F.lit(1))).first()
     ranges = max(RANGES, -(-asked // RANGE_WORDS))
     replies = piece_counts(blocks, vocabulary, ranges)
 
     def summed(left: pa.Table, right: pa.Table) -> pa.Table:
         ids, *packed = (left.column(c)[0].as_py() for c in _BLOCK)
         sizes, ends = (np.frombuffer(x, "<i8") for x in packed[:2])
-        words, at, times = _listed(packed[2]), _whole(packed[3], packed[4], "<u2"), _whole(packed[5], packed[6], "u1")
+        words, at, times = _listed(packed[2]), _walked(_whole(packed[3], packed[4], "<u2"), ends), _whole(packed[5], packed[6], "u1")
         right = right.sort_by("range")
         counts = np.zeros(len(words), np.int64)
         if len(right):
@@ -182,7 +199,7 @@ def count_tokens(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
         return pa.table({"_id": pa.array(ids, left.schema.field("ids").type.value_type), "n_bytes": pa.array(sizes), "n_tokens": pa.array(n), "over_limit": pa.array(n > limit)})
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = blocks.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(summed, f"_id {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    out = by_block(blocks, replies, n_blocks).applyInArrow(summed, f"_id {kind}, n_bytes long, n_tokens long, over_limit boolean")
     return out.withColumnRenamed("_id", id_col)
 
 
