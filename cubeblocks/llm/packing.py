@@ -25,7 +25,7 @@ SEQUENCE = 2048
 END_ID = 0
 ROUNDS = 300
 #: Pieces of a length that are ranked together, about: a common length has as many slices as that takes.
-SLICE = 50_000
+SLICE = 500
 
 
 def enumerate_patterns(lengths: np.ndarray, size: int) -> np.ndarray:
