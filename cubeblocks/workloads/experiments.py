@@ -66,7 +66,7 @@ def machine_scaling(spark: SparkSession, rows: int, m: int) -> Iterator[dict]:
     """Each number of cores in a process of its own."""
     for cores in (1, 2, 4, 8):
         if cores <= (os.cpu_count() or 1):
-            found = subprocess.run([sys.executable, "-m", __name__, "--rows", str(rows), "--cores", str(cores), "_rates"], capture_output=True, text=True, check=True).stdout
+            found = subprocess.run([sys.executable, "-m", f"{__package__}.experiments", "--rows", str(rows), "--cores", str(cores), "_rates"], capture_output=True, text=True, check=True).stdout
             yield from (json.loads(line) | {"cores": cores} for line in found.splitlines() if line.startswith("{"))
 
 
