@@ -36,8 +36,8 @@ LOCAL = "|".join(f"[{r}0-9._%+-]*[{r}0-9_%+-]" for r, _ in [*SCRIPTS.values(), (
 TITLES = r"(?:(?:Mrs|Mr|Ms|Miss|Dr|Prof|Herr|Frau|Señora|Señor|Srta|Sra|Sr|Monsieur|Madame|Mme|Mlle|Господин|Госпожа|Κύριος|Κυρία)\.? |M\. )+"
 #: The detectors, tried in this order at each place of a text.
 DETECTORS: dict[str, str] = {
-    # the local part ends where the script changes
-    "email": rf"(?:{LOCAL})" + r"@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
+    # the local part ends where the script changes; tried only where an @ ends the run of characters
+    "email": rf"(?=[^\s@]++@)(?:{LOCAL})" + r"@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
     "secret": r"(?<![0-9A-Za-z])(?:AKIA[0-9A-Z]{16}|(?:[0-9a-f]{32,64}|[0-9A-F]{32,64}))(?![0-9A-Za-z])",
     "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])",
     # 7 to 15 digits after a plus in any groups; an area code in brackets; 3-3-4; a leading 0 with groups, but no dates and no SSN
