@@ -30,14 +30,16 @@ SCRIPTS = {
     "arabic": ("ؠ-يٱ-ۓ", "ابتثجحخدذرزسشصضطظعغفقكلمنهوي"),
     "hebrew": ("א-ת", "אבגדהוזחטיכלמנסעפצקרשת"),
 }
-REST = r"\p{L}&&[^" + "".join(r for r, _ in SCRIPTS.values()) + "]"
-LOCAL = "|".join(f"[{r}0-9._%+-]*[{r}0-9_%+-]" for r, _ in [*SCRIPTS.values(), ("", "")][:-1]) + f"|(?:[{REST}]|[0-9._%+-])*(?:[{REST}]|[0-9_%+-])"
+#: The characters of local parts by script, all other letters last.
+RUNS = [f"{r}0-9._%+-" for r, _ in SCRIPTS.values()] + [r"\p{L}0-9._%+\-&&[^" + "".join(r for r, _ in SCRIPTS.values()) + "]"]
+LOCAL = "|".join(rf"[{r}]++(?<!\.)" for r in RUNS)
+DOMAIN = r"@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}"
 #: Titles before a name; M only with its point.
 TITLES = r"(?:(?:Mrs|Mr|Ms|Miss|Dr|Prof|Herr|Frau|Señora|Señor|Srta|Sra|Sr|Monsieur|Madame|Mme|Mlle|Господин|Госпожа|Κύριος|Κυρία)\.? |M\. )+"
-#: The detectors, tried in this order at each place of a text.
+#: The detectors, tried in this order at each place of a text. They define the entities; ANY and UNMAILED find the same in fewer steps.
 DETECTORS: dict[str, str] = {
     # the local part ends where the script changes; tried only where an @ ends the run of characters
-    "email": rf"(?=[^\s@]++@)(?:{LOCAL})" + r"@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}",
+    "email": rf"(?=[^\s@]++@)(?:{LOCAL}){DOMAIN}",
     "secret": r"(?<![0-9A-Za-z])(?:AKIA[0-9A-Z]{16}|(?:[0-9a-f]{32,64}|[0-9A-F]{32,64}))(?![0-9A-Za-z])",
     "iban": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])",
     # 7 to 15 digits after a plus in any groups; an area code in brackets; 3-3-4; a leading 0 with groups, but no dates and no SSN
@@ -48,7 +50,25 @@ DETECTORS: dict[str, str] = {
     "card": r"(?<![0-9A-Za-z])[0-9]{4}[ -][0-9]{6}[ -][0-9]{4,5}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){4}[0-9]{3}(?![0-9])|(?<![0-9A-Za-z])(?:[0-9]{4}[ -]){3}[0-9]{1,7}(?![0-9])|(?<![0-9A-Za-z])[0-9]{13,19}(?![0-9])",
     "person": rf"(?<!\p{{L}}){TITLES}\p{{Lu}}\p{{L}}+(?:-\p{{Lu}}\p{{L}}+)?(?: \p{{Lu}}\p{{L}}+(?:-\p{{Lu}}\p{{L}}+)?)?",
 }
-ANY = "|".join(f"(?:{p})" for p in DETECTORS.values())
+
+
+def _either(*kinds: str) -> str:
+    return "|".join(f"(?:{DETECTORS[k]})" for k in kinds)
+
+
+def _mail() -> str:
+    """The mail detector, tried once for each run of characters that a local part may have, in the script at hand: where the run starts or the last entity
+    ended (further inside, the place before would have matched). Runs are taken whole, so long ones cost as many steps as they have characters."""
+    tries = [rf"(?=[{r}])(?:\G|(?<![{r}]))[{r}]++" for r in RUNS]
+    return rf"(?:(?=[A-Za-z]){tries[0]}|(?=[0-9._%+\-{chr(0x80)}-{chr(0x10FFFF)}])(?:{'|'.join(tries)}))(?<!\.){DOMAIN}"
+
+
+#: All detectors but mail, by the first character; all but ip's need a place without a letter of A-Z before.
+UNMAILED = (
+    rf"(?=[0-9A-Za-f+(:ГΚ])(?:(?<![A-Za-z])(?:(?=[0-9+(:])(?:{_either('secret', 'phone', 'ssn', 'ip', 'ipv6', 'card')})"
+    rf"|(?=[A-Fa-f])(?:{_either('secret', 'iban', 'ipv6')})|(?=[A-Z])(?:{_either('iban', 'person')})|(?=[ГΚ])(?:{_either('person')}))|(?=[0-9])(?:{_either('ip')}))"
+)
+ANY = f"(?:{_mail()})|{UNMAILED}"
 
 #: Titles of women, and given names by gender.
 WOMEN = r"^(?:Mrs|Ms|Miss|Frau|Señora|Srta|Sra|Madame|Mme|Mlle|Госпожа|Κυρία)"
@@ -64,6 +84,11 @@ CYRILLIC = "абдефгхиклмнопрстувзцйксив"
 GREEK = "αβδεφγχικλμνοπρστυβζκιξυωκ"
 
 
+def entities_of(text: Column) -> Column:
+    """The entities of a text in their order; the mail detector is left out where there is no @."""
+    return F.when(text.contains("@"), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(F.regexp_extract_all(text, F.lit(UNMAILED), F.lit(0)))
+
+
 def kind_of(entity: Column) -> Column:
     """The first detector that matches the whole entity."""
     out = F.lit(None).cast("string")
@@ -238,7 +263,7 @@ def replace_entities(docs: DataFrame, *, text_col: str = "text", report: bool =
     names = docs.columns
     docs, own, restored = shielded(docs)
     text = own[text_col]
-    found = docs.withColumn("_entities", F.when(text.isNull(), F.array().cast("array<string>")).otherwise(F.regexp_extract_all(text, F.lit(ANY), F.lit(0))))
+    found = docs.withColumn("_entities", F.when(text.isNull(), F.array().cast("array<string>")).otherwise(entities_of(text)))
     has = F.size("_entities") > 0
     # only texts with entities are written; the row number becomes fixed by that
     marked = materialise(found.where(has).withColumn("_rid", F.monotonically_increasing_id()), "pii-texts")
